@@ -6,10 +6,20 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import weighted_fingerprint
+from . import chat_format, simhash, weighted_fingerprint
 from .common import table
 
 
+def op5_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = simhash.classes(simhash.fingerprints(table(spark, sf_dir, "documents")))
+    return found.select("doc_id", simhash.hexadecimal().alias("fingerprint"), "component_id")
+
+
+def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    return chat_format.digests(chat_format.format_conversations(rows.unionByName(chat_format.hostile_conversation(spark))))
+
+
 def op10_weighted_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     return weighted_fingerprint.edited_fingerprints(table(spark, sf_dir, "documents"))
 
@@ -19,4 +29,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op9_chat_format": chat_format.SQL}

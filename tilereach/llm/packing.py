@@ -30,6 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..shipping import ship
 from .common import cut_lineage, text_or_empty
 
 WINDOW = 1024
@@ -60,6 +61,8 @@ def pieces(documents: DataFrame, window: int = WINDOW, vocabulary: str | None =
 
         vocabulary = _tokenizer_assets.path(VOCABULARY)
 
+    ship(documents.sparkSession)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = encoder(vocabulary)
         for batch in batches:

@@ -6,14 +6,23 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat_format, line_dedup, packing, simhash, weighted_fingerprint
-from .common import table
+from . import chat_format, line_dedup, packing, simhash, toxicity, weighted_fingerprint
+from pyspark.sql import functions as F
+
+from .common import crc_bucket, table
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.digests(line_dedup.strip_boilerplate(table(spark, sf_dir, "documents")))
 
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents").select("doc_id", "text")
+    scored = toxicity.score(documents, toxicity.fit(documents, table(spark, sf_dir, "labels")))
+    held_out = F.coalesce(crc_bucket("doc_id", toxicity.FOLDS) == 0, F.lit(False))
+    return scored.select("doc_id", held_out.alias("held_out"), "toxicity.score", (F.col("toxicity.score") >= 0.5).cast("int").alias("predicted"), "toxicity.evidence")
+
+
 def op5_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.classes(simhash.fingerprints(table(spark, sf_dir, "documents")))
     return found.select("doc_id", simhash.hexadecimal().alias("fingerprint"), "component_id")

@@ -28,6 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..shipping import ship
 from .common import cut_lineage, text_or_empty
 from .graph import connected_components
 
@@ -57,6 +58,8 @@ def fingerprint(text: str, shingle_words: int = SHINGLE_WORDS) -> int:
 def fingerprints(documents: DataFrame, shingle_words: int = SHINGLE_WORDS) -> DataFrame:
     """doc_id and its fingerprint as a signed long."""
 
+    ship(documents.sparkSession)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = np.array([fingerprint(t or "", shingle_words) for t in batch.column(1).to_pylist()], dtype=np.uint64)
@@ -103,6 +106,8 @@ def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS) -
         .select("fingerprint", F.xxhash64("mask", "key", F.least("own", "other"), F.greatest("own", "other")).alias("cell"))
     )
 
+    ship(prints.sparkSession)
+
     def run(cell: pa.Table) -> pa.Table:
         one, two = spanning_links(np.unique(cell.column("fingerprint").to_numpy()), radius)
         return pa.table({"src": pa.array(one, pa.int64()), "dst": pa.array(two, pa.int64())})

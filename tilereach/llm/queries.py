@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat_format, line_dedup, packing, simhash, toxicity, weighted_fingerprint
+from . import chat_format, decontaminate, line_dedup, packing, simhash, toxicity, weighted_fingerprint
 from pyspark.sql import functions as F
 
 from .common import crc_bucket, table
@@ -16,6 +16,10 @@ def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.digests(line_dedup.strip_boilerplate(table(spark, sf_dir, "documents")))
 
 
+def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.leak_pairs(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     documents = table(spark, sf_dir, "documents").select("doc_id", "text")
     scored = toxicity.score(documents, toxicity.fit(documents, table(spark, sf_dir, "labels")))

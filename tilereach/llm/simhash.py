@@ -27,9 +27,10 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..shipping import ship
-from .common import cut_lineage, text_or_empty
+from .common import bound, cut_lineage, text_or_empty
 from .graph import connected_components
 
 BITS = 64
@@ -127,3 +128,63 @@ def classes(prints: DataFrame, radius: int = RADIUS) -> DataFrame:
 
 def hexadecimal(column: str = "fingerprint") -> Column:
     return F.lower(F.lpad(F.hex(column), 16, "0"))
+
+
+# The document-level stage: five-word shingles, similarity of 0.8 or more.
+
+STAGE_RADIUS = 6
+STAGE_SHINGLE_WORDS = 5
+STAGE_SIMILARITY = 0.8
+
+
+def shingle_set(text: str | Column, words: int = STAGE_SHINGLE_WORDS) -> Column:
+    """Hashes of the distinct word shingles; fewer words than that are one shingle."""
+    split = F.transform(F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != ""), lambda w: F.xxhash64(w))
+
+    def shingles(h: Column) -> Column:
+        whole = F.transform(h, lambda x, i: F.xxhash64(x, *(F.get(h, i + j) for j in range(1, words))))
+        return F.array_distinct(F.slice(whole, 1, F.greatest(F.size(h) - (words - 1), F.lit(1))))
+
+    return bound(split, shingles)
+
+
+def near_duplicates(documents: DataFrame, radius: int = STAGE_RADIUS, similarity: float = STAGE_SIMILARITY) -> DataFrame:
+    """(text_key, component): texts linked by proven shingle similarity, as hashes of texts.
+
+    Candidates are texts whose SimHash over single words is within ``radius``: an edit
+    that costs five shingles costs one word, so the radius reaches the similarity asked
+    for. Links among them are then proven on the five-word shingle sets.
+    """
+    texts = documents.select(text_or_empty().alias("text")).withColumn("text_key", F.xxhash64("text"))
+    own = texts.select(F.col("text_key").alias("doc_id"), "text")
+    prints = cut_lineage(fingerprints(own, shingle_words=1).select(F.col("doc_id").alias("text_key"), "fingerprint").distinct())
+    close = cut_lineage(text_links(prints, radius))
+    needed = close.select(F.explode(F.array("src", "dst")).alias("text_key")).distinct()
+    sets = texts.join(needed, "text_key", "left_semi").groupBy("text_key").agg(F.first("text").alias("text")).select("text_key", shingle_set(F.col("text")).alias("shingles"))
+    sets = cut_lineage(sets)
+    one = sets.select(F.col("text_key").alias("src"), F.col("shingles").alias("a"))
+    two = sets.select(F.col("text_key").alias("dst"), F.col("shingles").alias("b"))
+    both = close.join(one, "src").join(two, "dst").withColumn("common", F.size(F.array_intersect("a", "b")))
+    proven = both.filter(F.col("common") >= similarity * (F.size("a") + F.size("b") - F.col("common"))).select("src", "dst")
+    return connected_components(proven).withColumnRenamed("node", "text_key")
+
+
+def text_links(prints: DataFrame, radius: int) -> DataFrame:
+    """Candidate links (src, dst) among texts: those among unlike fingerprints, and a star in each set of equal ones."""
+    least = prints.groupBy("fingerprint").agg(F.min("text_key").alias("least_key"))
+    star = prints.join(least, "fingerprint").filter("text_key <> least_key").select(F.col("least_key").alias("src"), F.col("text_key").alias("dst"))
+    between = links(least.select("fingerprint"), radius)
+    named = between.join(least.select(F.col("fingerprint").alias("src"), F.col("least_key").alias("a")), "src").join(least.select(F.col("fingerprint").alias("dst"), F.col("least_key").alias("b")), "dst")
+    return star.unionByName(named.select(F.col("a").alias("src"), F.col("b").alias("dst"))).distinct()
+
+
+def keep_one_of_each(documents: DataFrame, radius: int = STAGE_RADIUS, similarity: float = STAGE_SIMILARITY) -> DataFrame:
+    """The rows of ``documents`` with the least id of each class; exact copies and proven near copies are one class."""
+    keyed = documents.select(F.struct("*").alias("row"), F.col("doc_id").cast("long").alias("id"), F.xxhash64(text_or_empty()).alias("text_key"))
+    found = near_duplicates(documents, radius, similarity)
+    first = keyed.groupBy("text_key").agg(F.min("id").alias("id")).join(found, "text_key", "left").withColumn("component", F.coalesce("component", "text_key"))
+    kept = first.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("no_id"), "id", "text_key")).alias("k")).select("k.text_key", F.col("k.id").alias("kept_id"))
+    joined = keyed.join(kept, "text_key").filter(F.col("id").eqNullSafe(F.col("kept_id")))
+    # Repeated rows share an id and a text; one of them stays.
+    order = Window.partitionBy("text_key", "id").orderBy(F.lit(1))
+    return joined.withColumn("nth", F.row_number().over(order)).filter("nth = 1").select("row.*")

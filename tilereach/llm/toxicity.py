@@ -32,13 +32,16 @@ from pyspark.sql import types as T
 from ..shipping import ship
 from .common import crc_bucket, text_or_empty
 
-MAX_EXAMPLES = 16384
+MAX_EXAMPLES = 8192
 MAX_TERMS = 2048
 LEAST_DOCUMENTS = 8
 LEAST_CHI_SQUARE = 40.0
 BEGINNINGS = (4, 5)
 NEIGHBOURS = 15
 BLOCK = 64
+#: Blocks that are visited one by one before the rest is bounded.
+FIRST_BLOCKS = 3
+SLACK = 1e-9
 FOLDS = 5
 WORD = re.compile(r"\w+")
 
@@ -80,19 +83,38 @@ class BlockMaxIndex:
         if not terms:
             return []
         bounds = sum(w * self.most[t] for t, w in terms)
+        order = np.argsort(-bounds, kind="stable")
+        order = order[: np.count_nonzero(bounds > 0)]
         best: list[tuple[float, int]] = []
-        for b in np.argsort(-bounds, kind="stable"):
-            if bounds[b] <= 0 or len(best) == k and -best[-1][0] > bounds[b] + 1e-12:
-                break
-            scores = np.zeros(self.block)
+        for b in order[:FIRST_BLOCKS]:
+            if len(best) == k and -best[-1][0] > bounds[b] + SLACK:
+                return [(-s, i) for s, i in best]
+            best = self._better(best, terms, b, k, without)
+        # All blocks that can still hold a neighbour, together.
+        rest = order[FIRST_BLOCKS:]
+        if len(best) == k:
+            rest = rest[bounds[rest] + SLACK >= -best[-1][0]]
+        if len(rest):
+            scores = np.zeros(self.count)
             for t, w in terms:
-                (ids, weights), cuts = self.postings[t], self.cuts[t]
-                part = slice(cuts[b], cuts[b + 1])
-                scores[ids[part] - b * self.block] += w * weights[part]
-            hit = np.flatnonzero(scores)
-            best = sorted([*best, *((-float(scores[i]), int(i + b * self.block)) for i in hit if i + b * self.block != without)])[:k]
+                ids, weights = self.postings[t]
+                scores[ids] += w * weights
+            open_block = np.zeros(self.blocks, bool)
+            open_block[rest] = True
+            hit = np.flatnonzero((scores > 0) & np.repeat(open_block, self.block)[: self.count])
+            if len(hit) > k + 1:
+                hit = hit[scores[hit] >= np.partition(scores[hit], -k - 1)[-k - 1]]
+            best = sorted([*best, *((-float(scores[i]), int(i)) for i in hit if i != without)])[:k]
         return [(-s, i) for s, i in best]
 
+    def _better(self, best: list[tuple[float, int]], terms: list[tuple[int, float]], b: int, k: int, without: int) -> list[tuple[float, int]]:
+        scores, begin = np.zeros(self.block), b * self.block
+        for t, w in terms:
+            (ids, weights), cuts = self.postings[t], self.cuts[t]
+            part = slice(cuts[b], cuts[b + 1])
+            scores[ids[part] - begin] += w * weights[part]
+        return sorted([*best, *((-float(scores[i]), int(i + begin)) for i in np.flatnonzero(scores) if i + begin != without)])[:k]
+
 
 @dataclass
 class Model:

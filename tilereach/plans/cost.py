@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions import address
+from ..lineage import cut
 from ..sources.networks import Network
 
 COST_BAND = 1 << 14
@@ -31,6 +32,11 @@ def settle_steps(vertices: DataFrame) -> DataFrame:
     return rows.withColumn("own", own).join(sizes, ["qid", "band"]).select("qid", "vid", "cost_ms", (F.col("own") + F.col("base")).alias("step"))
 
 
+def cut_steps(vertices: DataFrame) -> DataFrame:
+    """The steps, written once for the many measures that read them."""
+    return cut(settle_steps(vertices))
+
+
 def running(deltas: DataFrame, keys: list[str], value: str, name: str) -> DataFrame:
     """Running sum of (keys, step, value) by step, one row for each step that has a value."""
     rows = deltas.groupBy(*keys, "step").agg(F.sum(value).alias("delta")).withColumn("band", F.floor(F.col("step") / STEP_BAND))

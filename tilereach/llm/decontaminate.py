@@ -13,7 +13,7 @@ compared with all texts in one scan.
 Cases: a null text or item counts as empty; items of fewer words than a match are not
 found in any text; a text that repeats a passage is credited once; ties go to the
 earlier place in the item, then in the text; repeated items are reported each;
-texts are read whole; an empty table gives no rows; other columns pass through.
+texts are read whole; an empty table gives no rows; other columns pass through, but one named like the result.
 """
 
 from __future__ import annotations
@@ -135,6 +135,7 @@ def _blocks(benchmark: DataFrame) -> list[list[tuple[int, str]]]:
 
 def find_leaks(documents: DataFrame, benchmark: DataFrame, least_match: int = LEAST_MATCH) -> DataFrame:
     """Every column of ``documents`` and ``leaks``, one entry for each item with a tile."""
+    documents = documents.drop("leaks")
     ship(documents.sparkSession)
     found = documents.select(F.struct("*").alias("row"), text_or_empty().alias("text"), F.array().cast(LEAK).alias("leaks"))
     schema = found.schema

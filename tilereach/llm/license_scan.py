@@ -8,7 +8,7 @@ between d / (2 - d) and (2 - d) / d times its own, and only those with a bigram
 
 Cases: a null text counts as empty; passages of one word have no bigram and match
 nothing; ties go to the first template by name; equal passages are reported at each
-place; texts are read whole; an empty table gives no rows; other columns pass through.
+place; texts are read whole; an empty table gives no rows; other columns pass through, but one named like the result.
 """
 
 from __future__ import annotations
@@ -124,6 +124,7 @@ NOTICE = T.ArrayType(T.StructType().add("license", T.StringType()).add("dice", T
 
 def scan(documents: DataFrame, templates: dict[str, str] | None = None, least: float = LEAST_DICE) -> DataFrame:
     """Every column of ``documents`` and ``notices``, one entry for each passage that matches a template."""
+    documents = documents.drop("notices")
     ship(documents.sparkSession)
     packed = documents.select(F.struct("*").alias("row"), text_or_empty().alias("text"))
     schema = T.StructType([packed.schema["row"], T.StructField("notices", NOTICE)])

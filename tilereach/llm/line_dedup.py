@@ -10,7 +10,7 @@ stage has to judge whole.
 Cases: a null text counts as empty; empty lines are never boilerplate; a null
 source is no site; a document without its id is keyed by its text; repeated rows
 are treated alike; very long texts cost one row for each line; an empty table gives
-no rows; other columns pass through, those named like a helper too.
+no rows; other columns pass through, but one named like the result.
 """
 
 from __future__ import annotations
@@ -50,6 +50,7 @@ def strip_boilerplate(documents: DataFrame, min_sites: int = MIN_SITES, most_sha
 
     removed_chars counts the lines without their line breaks.
     """
+    documents = documents.drop("dedup")
     key = F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text"))
     own = documents.select(key.alias("key"), F.col("source").cast("string").alias("site"), F.explode(_lines(text_or_empty())).alias("line"))
     own = own.filter("line <> ''").select("key", "site", F.xxhash64("line").alias("line"))

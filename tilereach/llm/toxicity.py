@@ -228,6 +228,7 @@ def fit(documents: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLE
 
 def score(documents: DataFrame, model: Model) -> DataFrame:
     """Every column of ``documents`` and ``toxicity`` struct(score, evidence)."""
+    documents = documents.drop("toxicity")
     shared = documents.sparkSession.sparkContext.broadcast(model)
     schema = documents.select(F.struct("*").alias("row")).schema
 

@@ -22,7 +22,7 @@ def greedy_discs(vertices: DataFrame, net: Network, radius_u: int) -> DataFrame:
     inside = F.lit(True)
     for c in ("lon_u", "lat_u"):
         inside = inside & F.col(c).between(F.col(f"least_{c}") - radius_u, F.col(f"most_{c}") + radius_u)
-    near = box.join(place, inside).select("qid", "lon_u", "lat_u")
+    near = box.join(place, inside).select(F.col("qid").alias("asked"), "lon_u", "lat_u")
 
     def run(key: tuple, own: pa.Table, around: pa.Table) -> pa.Table:
         cells: dict[tuple[int, int], list[int]] = {}
@@ -39,4 +39,4 @@ def greedy_discs(vertices: DataFrame, net: Network, radius_u: int) -> DataFrame:
                     loaded.update(k for k in cells.get((x // radius_u + i, y // radius_u + j), ()) if (xs[k] - x) ** 2 + (ys[k] - y) ** 2 <= radius_u * radius_u)
         return pa.table({"qid": pa.array([key[0].as_py()], pa.int64()), "radius_u": pa.array([radius_u], pa.int64()), "chunks": pa.array([chunks], pa.int64()), "loaded": pa.array([len(loaded)], pa.int64()), "settled": pa.array([own.num_rows], pa.int64())})
 
-    return settled.groupBy("qid").cogroup(near.groupBy("qid")).applyInArrow(run, "qid bigint, radius_u bigint, chunks bigint, loaded bigint, settled bigint")
+    return settled.groupBy("qid").cogroup(near.groupBy("asked")).applyInArrow(run, "qid bigint, radius_u bigint, chunks bigint, loaded bigint, settled bigint")

@@ -13,7 +13,7 @@ from ..functions import address
 from ..functions.transfer import walk_ms
 from ..operators import expand, stretch, trips
 from ..registry import register
-from ..sources import layout, networks
+from ..sources import layout, networks, tile_store
 from ..sources.networks import read
 from ..streaming import requests as streams
 from . import sql
@@ -77,12 +77,7 @@ register("layout_rowcounts", layout_rowcounts, f"{NET}, t AS ({sql.tile_of('12')
 
 
 def tile_store_read(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from ..shipping import ship
-    from ..sources.tile_store import TileStore
-
-    ship(spark)
-    spark.dataSource.register(TileStore)
-    return spark.read.format("tile_store").option("zoom", 5).load().filter("x = 17").select("z", "x", "y", F.round("west", 9).alias("west"), F.round("north", 9).alias("north"))
+    return tile_store.read(spark, 5).filter("x = 17").select("z", "x", "y", F.round("west", 9).alias("west"), F.round("north", 9).alias("north"))
 
 
 register("tile_store_read", tile_store_read, "SELECT 5 AS z, 17::BIGINT AS x, y, round(17 / 32 * 360 - 180, 9) AS west, round(degrees(atan(sinh(pi() * (1 - 2 * y / 32)))), 9) AS north FROM (SELECT unnest(range(32)) AS y)")
@@ -171,7 +166,7 @@ PLACES = sql.reach() + ", place AS (SELECT iso.vid, d AS cost_ms, r_name AS regi
 register("reach_rollup_region", lambda s, d: _places(s, d).rollup("region", "nation").agg(_n(), F.max("cost_ms").alias("farthest_ms")), f"{PLACES} SELECT region, nation, count(*) AS n, max(cost_ms) AS farthest_ms FROM place GROUP BY ROLLUP (region, nation)")
 register("reach_grouping_sets", lambda s, d: _places(s, d).groupingSets([["region"], ["segment"], []], "region", "segment").agg(_n(), F.grouping_id().alias("g")), f"{PLACES} SELECT region, segment, count(*) AS n, GROUPING_ID(region, segment) AS g FROM place GROUP BY GROUPING SETS ((region), (segment), ())")
 register("edges_cube_mode_system", lambda s, d: networks.gated(s, d).edges.cube("mode", "system").agg(_n()), f"WITH {sql.network('gated')} SELECT mode, system, count(*) AS n FROM edge GROUP BY CUBE (mode, system)")
-register("reach_pivot", lambda s, d: _places(s, d).groupBy("region").pivot("segment", ["AUTOMOBILE", "BUILDING"]).agg(F.count("*")).select("region", *(F.coalesce(c, F.lit(0)).alias(c.lower()) for c in ("AUTOMOBILE", "BUILDING"))), f"{PLACES} SELECT region, count(*) FILTER (segment = 'AUTOMOBILE') AS automobile, count(*) FILTER (segment = 'BUILDING') AS building FROM place GROUP BY region")
+register("reach_pivot", lambda s, d: _places(s, d).groupBy("region").pivot("segment", ["AUTOMOBILE", "BUILDING"]).agg(F.count("vid")).select("region", *(F.coalesce(c, F.lit(0)).alias(c.lower()) for c in ("AUTOMOBILE", "BUILDING"))), f"{PLACES} SELECT region, count(*) FILTER (segment = 'AUTOMOBILE') AS automobile, count(*) FILTER (segment = 'BUILDING') AS building FROM place GROUP BY region")
 register("reach_unpivot", lambda s, d: _places(s, d).groupBy("region").agg(F.min("cost_ms").alias("nearest"), F.max("cost_ms").alias("farthest")).unpivot("region", ["nearest", "farthest"], "which", "cost_ms"), f"{PLACES} SELECT region, 'nearest' AS which, min(cost_ms) AS cost_ms FROM place GROUP BY region UNION ALL SELECT region, 'farthest', max(cost_ms) FROM place GROUP BY region")
 
 register("settle_order", lambda s, d: _places(s, d).select("vid", F.row_number().over(_order()).alias("nth"), F.rank().over(Window.partitionBy("region").orderBy("cost_ms")).alias("rank"), F.dense_rank().over(Window.partitionBy("region").orderBy("cost_ms")).alias("dense")), f"{PLACES} SELECT vid, row_number() OVER (PARTITION BY region ORDER BY cost_ms, vid) AS nth, rank() OVER w AS rank, dense_rank() OVER w AS dense FROM place WINDOW w AS (PARTITION BY region ORDER BY cost_ms)")

@@ -94,8 +94,11 @@ def spanning_links(prints: np.ndarray, radius: int) -> tuple[list[int], list[int
     return one, two
 
 
-def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS) -> DataFrame:
-    """(src, dst): links whose components are those of all pairs within the radius; ``prints`` holds distinct fingerprints."""
+def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS, nearer: tuple[int, ...] = ()) -> DataFrame:
+    """(src, dst): links whose components are those of all pairs within the radius; ``prints`` holds distinct fingerprints.
+
+    ``nearer`` adds the forests of smaller radii, for uses that prove links one by one.
+    """
     tables = F.array(*(F.struct(F.lit(i).alias("mask"), F.col("fingerprint").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(covering_masks(radius))))
     probes = prints.select("fingerprint", F.explode(tables).alias("t")).select("fingerprint", "t.mask", "t.key")
     sizes = probes.groupBy("mask", "key").agg(F.count("*").alias("n")).filter("n > 1")
@@ -110,7 +113,9 @@ def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS) -
     ship(prints.sparkSession)
 
     def run(cell: pa.Table) -> pa.Table:
-        one, two = spanning_links(np.unique(cell.column("fingerprint").to_numpy()), radius)
+        own = np.unique(cell.column("fingerprint").to_numpy())
+        forests = [spanning_links(own, r) for r in (*nearer, radius)]
+        one, two = (sum((f[i] for f in forests), []) for i in range(2))
         return pa.table({"src": pa.array(one, pa.int64()), "dst": pa.array(two, pa.int64())})
 
     return cells.groupBy("cell").applyInArrow(run, "src bigint, dst bigint").distinct()
@@ -173,7 +178,7 @@ def text_links(prints: DataFrame, radius: int) -> DataFrame:
     """Candidate links (src, dst) among texts: those among unlike fingerprints, and a star in each set of equal ones."""
     least = prints.groupBy("fingerprint").agg(F.min("text_key").alias("least_key"))
     star = prints.join(least, "fingerprint").filter("text_key <> least_key").select(F.col("least_key").alias("src"), F.col("text_key").alias("dst"))
-    between = links(least.select("fingerprint"), radius)
+    between = links(least.select("fingerprint"), radius, nearer=tuple(range(1, radius)))
     named = between.join(least.select(F.col("fingerprint").alias("src"), F.col("least_key").alias("a")), "src").join(least.select(F.col("fingerprint").alias("dst"), F.col("least_key").alias("b")), "dst")
     return star.unionByName(named.select(F.col("a").alias("src"), F.col("b").alias("dst"))).distinct()
 

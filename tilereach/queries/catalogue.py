@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window, WindowSpec
@@ -275,8 +276,6 @@ register("udf_haversine", udf_haversine, f"{NET}, c AS (SELECT lon_u / 1e6::DOUB
 
 def udaf_centroid(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Mean place of the vertices of each kind, by a grouped-aggregate function over Arrow batches."""
-    import pandas as pd
-
     @F.pandas_udf("bigint")
     def mean(c: pd.Series) -> int:
         return int(c.sum() // len(c))

@@ -22,6 +22,7 @@ from .common import text_or_empty
 
 MIN_SITES = 10
 MOST_SHARE = 0.5
+SALTS = 32
 SKETCH_BITS = 12
 #: Relative width of the band that is counted exactly: over six standard errors of a sketch of 2^12 registers.
 NEAR = 0.12
@@ -36,12 +37,18 @@ def site_spread(lines: DataFrame) -> DataFrame:
     return lines.groupBy("line").agg(F.hll_sketch_agg("site", F.lit(SKETCH_BITS)).alias("sketch"))
 
 
+def _among(rows: DataFrame, wanted: DataFrame) -> DataFrame:
+    """Rows (line, key, ...) whose line is wanted; one line of very many documents is dealt over ``SALTS`` tasks."""
+    salted = wanted.select("line", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    return rows.withColumn("salt", F.pmod(F.xxhash64("key"), F.lit(SALTS)).cast("int")).join(salted, ["line", "salt"], "left_semi").drop("salt")
+
+
 def boilerplate(lines: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
-    """Hashes of lines on at least ``min_sites`` distinct sites."""
+    """Hashes of lines on at least ``min_sites`` distinct sites, of rows (line, site, key)."""
     spread = site_spread(lines).select("line", F.hll_sketch_estimate("sketch").alias("estimate")).filter(F.col("estimate") >= (1 - NEAR) * min_sites)
     far = spread.filter(F.col("estimate") > (1 + NEAR) * min_sites).select("line")
     near = spread.filter(F.col("estimate") <= (1 + NEAR) * min_sites).select("line")
-    exact = lines.join(near, "line", "left_semi").groupBy("line").agg(F.countDistinct("site").alias("sites"))
+    exact = _among(lines, near).groupBy("line").agg(F.countDistinct("site").alias("sites"))
     return far.unionByName(exact.filter(F.col("sites") >= min_sites).select("line"))
 
 
@@ -54,8 +61,8 @@ def strip_boilerplate(documents: DataFrame, min_sites: int = MIN_SITES, most_sha
     key = F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text"))
     own = documents.select(key.alias("key"), F.col("source").cast("string").alias("site"), F.explode(_lines(text_or_empty())).alias("line"))
     own = own.filter("line <> ''").select("key", "site", F.xxhash64("line").alias("line"))
-    found = boilerplate(own.select("line", "site"), min_sites)
-    hits = own.select("key", "line").join(found, "line", "left_semi").groupBy("key").agg(F.collect_set("line").alias("hits"))
+    found = boilerplate(own, min_sites)
+    hits = _among(own.select("key", "line"), found).groupBy("key").agg(F.collect_set("line").alias("hits"))
     packed = documents.select(F.struct("*").alias("row"), key.alias("key"), text_or_empty().alias("text"))
     joined = packed.join(hits, "key", "left").select("row", "text", F.coalesce("hits", F.array().cast("array<bigint>")).alias("hits"))
     lines = _lines(F.col("text"))

@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from .common import cut_lineage, text_or_empty
+from .common import text_or_empty
 
 LENGTH = 50
 GRAM = 16
@@ -125,7 +125,7 @@ def entries(rows: DataFrame, shards: int) -> DataFrame:
                 _, one, of = np.unique(k ^ (g << U(16)), return_index=True, return_inverse=True)  # rows go by id, so the first is the least
                 ids = np.array([x for x, _ in keep], np.int64)
                 later = np.flatnonzero(ids[d] > ids[d[one][of]])
-                told = [(int(ids[i]), k[part].tobytes()) for i, part in zip(*_groups(d[later], later), strict=True)]
+                told = [(int(ids[i]), _packed(k[part])) for i, part in zip(*_groups(d[later], later), strict=True)]
                 d, g, k = d[one], g[one], k[one]
                 order = np.argsort(g % U(shards), kind="stable")
                 d, g, k = d[order], g[order], k[order]
@@ -180,7 +180,7 @@ def judge_shard(table: pa.Table) -> pa.Table:
     inner = ~whole & (kinds > 1) & several
     hit = whole | inner
     d, k, whole = d[hit], k[hit], whole[hit]
-    return _answers(known, [(i, k[part][whole[part]].tobytes(), k[part][~whole[part]].tobytes()) for i, part in zip(*_groups(d, np.arange(len(d))), strict=True)])
+    return _answers(known, [(i, _packed(k[part][whole[part]]), _packed(k[part][~whole[part]])) for i, part in zip(*_groups(d, np.arange(len(d))), strict=True)])
 
 
 def _answers(known: list[tuple[int, bytes]], found: list[tuple[int, bytes, bytes]]) -> pa.Table:
@@ -326,8 +326,16 @@ def compare_shard(table: pa.Table) -> pa.Table:
     return pa.table({"doc_id": pa.array(d[cuts[:-1]], pa.int64()), "removed": pa.array([ranges[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)], pa.binary())})
 
 
-def _numbers(parts: list[bytes] | None, kind: str) -> np.ndarray:
-    return np.frombuffer(b"".join(parts or []), kind)
+def _packed(hashes: np.ndarray) -> bytes:
+    """Hashes of 48 bits in six bytes each."""
+    return hashes.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
+
+
+def _hashes(parts: list[bytes] | None) -> np.ndarray:
+    raw = np.frombuffer(b"".join(parts or []), np.uint8).reshape(-1, 6)
+    wide = np.zeros((len(raw), 8), np.uint8)
+    wide[:, :6] = raw
+    return wide.view("<u8").ravel()
 
 
 def removals(documents: DataFrame, shards: int | None = None) -> DataFrame:
@@ -335,20 +343,21 @@ def removals(documents: DataFrame, shards: int | None = None) -> DataFrame:
     spark = documents.sparkSession
     ship(spark)
     rows = documents.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+    dealt = rows.repartition("doc_id")  # the one shuffle of texts; all three steps read it
     if shards is None:
         size = rows.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
         shards = max(LEAST_SHARDS, size // SHARD_BYTES)
-    judged = entries(rows, shards).groupBy("shard").applyInArrow(judge_shard, "doc_id bigint, whole binary, inner binary")
-    judged = cut_lineage(judged.groupBy("doc_id").agg(F.collect_list("whole").alias("whole"), F.collect_list("inner").alias("inner")))
-    known = rows.join(judged, "doc_id", "left")
+    judged = entries(dealt, shards).groupBy("shard").applyInArrow(judge_shard, "doc_id bigint, whole binary, inner binary")
+    judged = judged.groupBy("doc_id").agg(F.collect_list("whole").alias("whole"), F.collect_list("inner").alias("inner"))
+    known = dealt.join(judged, "doc_id", "left")
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found: list[tuple] = []
-            for doc, text, parts in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                wanted = _numbers(parts, "<u8")
-                if not len(wanted):
+            for doc, text, parts in zip(*(batch.column(i).to_pylist() for i in (0, 1, 3)), strict=True):
+                if text is None:
                     continue
+                wanted = _hashes(parts)
                 data = _bytes(text)
                 first, last, anchor, g, k = spans(data)
                 own = np.flatnonzero(np.isin(k, wanted))
@@ -357,15 +366,17 @@ def removals(documents: DataFrame, shards: int | None = None) -> DataFrame:
             columns = list(zip(*found, strict=True)) if found else [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["shard", "doc_id", "first", "offset", "span"])
 
-    inside = known.select("doc_id", "text", "inner").filter(F.exists("inner", lambda x: F.length(x) > 0)).mapInArrow(contexts, "shard int, doc_id bigint, first bigint, offset bigint, span binary")
+    # A filter here would change the join, and texts would be dealt once more; texts that are not needed are nulls instead.
+    asked = F.when(F.exists("inner", lambda x: F.length(x) > 0), F.col("text"))
+    inside = known.select("doc_id", asked.alias("text"), "whole", "inner").mapInArrow(contexts, "shard int, doc_id bigint, first bigint, offset bigint, span binary")
     compared = inside.groupBy("shard").applyInArrow(compare_shard, "doc_id bigint, removed binary").groupBy("doc_id").agg(F.collect_list("removed").alias("compared"))
 
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
-            for text, whole, compared in zip(*(batch.column(i).to_pylist() for i in range(1, 4)), strict=True):
-                ranges = [_numbers(compared, "<i8").reshape(-1, 2)]
-                wanted = _numbers(whole, "<u8")
+            for text, whole, compared in zip(*(batch.column(i).to_pylist() for i in (1, 2, 4)), strict=True):
+                ranges = [np.frombuffer(b"".join(compared or []), "<i8").reshape(-1, 2)]
+                wanted = _hashes(whole)
                 if len(wanted):
                     first, last, _, _, k = spans(_bytes(text))
                     own = np.isin(k, wanted)
@@ -373,7 +384,7 @@ def removals(documents: DataFrame, shards: int | None = None) -> DataFrame:
                 out.append(union(np.concatenate(ranges)).astype("<i8").tobytes())
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.binary())], ["doc_id", "text", "removed"])
 
-    return known.select("doc_id", "text", "whole").join(compared, "doc_id", "left").mapInArrow(merge, "doc_id bigint, text string, removed binary")
+    return known.select("doc_id", "text", "whole", "inner").join(compared, "doc_id", "left").mapInArrow(merge, "doc_id bigint, text string, removed binary")
 
 
 def union(ranges: np.ndarray) -> np.ndarray:

@@ -14,6 +14,7 @@ from ..functions import address
 from ..functions.transfer import walk_ms
 from ..operators import expand, stretch, trips
 from ..registry import register
+from ..shipping import ship
 from ..sources import layout, networks, tile_store
 from ..sources.networks import read
 from ..streaming import requests as streams
@@ -302,3 +303,48 @@ def udtf_children(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 register("udtf_children", udtf_children, f"{NET}, t AS (SELECT DISTINCT tile FROM ({sql.tile_of('14')})) SELECT tile, 4 * tile + i AS child FROM t, (SELECT unnest(range(4)) AS i)")
+
+
+def udtf_isochrone(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An isochrone by a table function in FROM: all edges of a small network go to one call, as the whole-network strategy does."""
+    from ..operators.kernel import Edges, expand_group
+
+    ship(spark)
+
+    @F.udtf(returnType="vid bigint, cost_ms bigint")
+    class Isochrone:
+        def __init__(self):
+            self.rows, self.asked = [], None
+
+        def eval(self, row, vid: int, arrive: int, budget: int, speed: int):
+            self.rows.append(row.asDict(recursive=True))
+            self.asked = vid, arrive, budget, speed
+
+        def terminate(self):
+            if self.asked is None:
+                return
+            import pyarrow as pa
+
+            vid, *asked = self.asked
+            columns = {c: [r[c] for r in self.rows] for c in ("u", "v", "tile_u", "mode", "len_mm", "ride_ms", "open", "trips")}
+            better, _ = expand_group(Edges(pa.table(columns)), 0, {vid: 0}, [vid], *asked)
+            yield from ({vid: 0} | better).items()
+
+    net = networks.grid(spark, sf_dir)
+    name, view = (f"{n}_{uuid.uuid4().hex[:8]}" for n in ("isochrone", "arcs"))
+    spark.udtf.register(name, Isochrone)
+    trips.packed_edges(net).select("u", "v", F.lit(0).cast("long").alias("tile_u"), "mode", "len_mm", "ride_ms", "open", "trips").createOrReplaceTempView(view)
+    return spark.sql(f"SELECT vid, cost_ms FROM {name}(TABLE({view}) WITH SINGLE PARTITION, {net.centre}, {expand.NINE}, {15 * expand.MINUTE}, {expand.SPEED})")
+
+
+register("udtf_isochrone", udtf_isochrone, sql.reach() + " SELECT vid, d AS cost_ms FROM iso")
+
+
+def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events of each user that come over an hour behind that user's newest one, where events arrive in the order of their value."""
+    line = Window.partitionBy("user_id").orderBy("value", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    rows = _events(spark, sf_dir).withColumn("newest", F.max("ts").over(line))
+    return rows.filter(F.col("ts") < F.col("newest") - F.expr("INTERVAL 1 HOUR")).groupBy("user_id").agg(_n())
+
+
+register("late_rows", late_rows, "SELECT user_id, count(*) AS n FROM (SELECT user_id, ts, max(ts) OVER (PARTITION BY user_id ORDER BY value, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS newest FROM events) WHERE ts < newest - INTERVAL 1 HOUR GROUP BY user_id")

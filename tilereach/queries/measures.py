@@ -37,7 +37,9 @@ def _mins(frame: DataFrame) -> DataFrame:
 
 
 _Z = "SELECT unnest([13, 14, 15, 16, 17, 18, 19]) AS z"
-STEPS = f"""{sql.reach(minutes=60)},
+def steps_sql(name: str = "grid") -> str:
+    """The settled order of a network and all its closed-form measures."""
+    return f"""{sql.reach(name, minutes=60)},
 s AS (SELECT vid, d, row_number() OVER (ORDER BY d, vid) AS step FROM iso),
 mins AS (SELECT unnest({MINUTES}) AS mins), lim AS (SELECT mins, (SELECT count(*) FROM s WHERE d <= mins * 60000) AS last FROM mins),
 t AS (SELECT z, vid, {sql.morton('tx', 'ty')} AS tile FROM (SELECT z, vid, {sql.tile_x('lon_u', 'z')} AS tx, {sql.tile_y('lat_u', 'z')} AS ty FROM vertex, ({_Z}))),
@@ -58,6 +60,9 @@ req AS (
   UNION ALL SELECT mins, 'vertex', -1, last FROM lim UNION ALL SELECT mins, 'whole', -1, 1 FROM lim)"""
 
 
+STEPS = steps_sql()
+
+
 def _requests(net: networks.Network, steps: DataFrame, zooms: list[int] = ZOOMS) -> DataFrame:
     return _mins(cost.requests(steps, net, zooms, cost.limits(steps, BUDGETS), "budget_ms"))
 
@@ -271,10 +276,6 @@ def expand_metrics(spark: SparkSession, sf_dir: str) -> DataFrame:
 register("expand_metrics", expand_metrics)
 
 
-def _derived(name: str, query, oracle: str) -> None:
-    register(name, query, oracle)
-
-
 def _reached(spark: SparkSession, sf_dir: str) -> DataFrame:
     net = networks.grid(spark, sf_dir)
     return expand.expand_tiles(net, expand.query(spark, net.centre, 15), 14).vertices
@@ -305,6 +306,32 @@ def reach_change(spark: SparkSession, sf_dir: str) -> DataFrame:
     return before.join(after, "vid", "left").groupBy(kind.alias("change")).agg(F.count("*").alias("n"))
 
 
-_AGAIN = sql.reach(minutes=30).replace("iso(qid, vid, d) USING KEY", "iso(qid, vid, d) USING KEY")
+_AGAIN = sql.reach(minutes=30)
 _SECOND = _AGAIN[_AGAIN.index("way AS (") :].replace("WHERE true", "WHERE system <> '1-URGENT'").replace("way", "way_b").replace("iso", "iso_b")
 register("reach_change", reach_change, f"{_AGAIN}, {_SECOND} SELECT CASE WHEN b.d IS NULL THEN 'lost' WHEN b.d > a.d THEN 'slower' ELSE 'same' END AS change, count(*) AS n FROM iso a LEFT JOIN iso_b b ON a.vid = b.vid GROUP BY 1")
+
+
+# The same sweeps on the network of spokes and rings.
+RADIAL = steps_sql("radial")
+register("zoom_sweep_requests_radial", lambda s, d: _requests(*_grid(s, d, "radial")).filter("strategy = 'tile'").select("z", "mins", "requests"), f"{RADIAL} SELECT z, mins, requests FROM req WHERE strategy = 'tile'")
+register("zoom_sweep_peak_radial", lambda s, d: _peaks(*_grid(s, d, "radial")).filter("strategy = 'tile'").select("z", "mins", "peak", "peak_release"), f"{RADIAL} SELECT z, mins, peak, peak_release FROM peak WHERE strategy = 'tile'")
+register("requests_by_budget_radial", lambda s, d: _requests(*_grid(s, d, "radial"), [15]).select("mins", "strategy", "requests"), f"{RADIAL} SELECT mins, strategy, requests FROM req WHERE z IN (-1, 15)")
+register("release_gain_radial", lambda s, d: _peaks(*_grid(s, d, "radial"), [15]).select("mins", F.col("strategy").alias("family"), F.col("peak").alias("peak_keep"), "peak_release"), f"{RADIAL} SELECT mins, strategy AS family, peak AS peak_keep, peak_release FROM peak WHERE z IN (-1, 15)")
+
+
+def reach_per_user(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Vertices reached by each user's requests, and the farthest of them."""
+    from .core import event_queries
+
+    found = expand.expand_whole(networks.grid(spark, sf_dir), event_queries(spark, sf_dir)).vertices
+    users = networks.read(spark, sf_dir, "events").select(F.col("event_id").alias("qid"), "user_id")
+    return found.join(users, "qid").groupBy("user_id").agg(F.count("*").alias("n"), F.max("cost_ms").alias("farthest_ms"))
+
+
+def _register_users() -> None:
+    from .core import EVENT_QUERIES
+
+    register("reach_per_user", reach_per_user, sql.reach(queries=EVENT_QUERIES) + " SELECT user_id, count(*) AS n, max(d) AS farthest_ms FROM iso JOIN events ON event_id = iso.qid GROUP BY user_id")
+
+
+_register_users()

@@ -40,7 +40,8 @@ SHINGLE_WORDS = 4
 CELL_ROWS = 8192
 
 
-def fingerprint(text: str, shingle_words: int = SHINGLE_WORDS) -> int:
+def fingerprint(text: str, shingle_words: int = SHINGLE_WORDS, distinct: bool = False) -> int:
+    """The bits that over half of the shingle hashes have; with ``distinct`` each shingle counts once."""
     words = text.encode("utf-8", "replace").lower().split()
     if not words:
         return 0
@@ -52,18 +53,20 @@ def fingerprint(text: str, shingle_words: int = SHINGLE_WORDS) -> int:
     upto = ends[min(shingle_words, len(words)) - 1 :]
     digest = xxhash.xxh64_intdigest
     hashes = np.array([digest(joined[a:b], HASH_SEED) for a, b in zip(starts[:last].tolist(), upto.tolist(), strict=True)], dtype="<u8")
+    if distinct:
+        hashes = np.unique(hashes)
     counts = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int(np.packbits(2 * counts > len(hashes), bitorder="little").view("<u8")[0])
 
 
-def fingerprints(documents: DataFrame, shingle_words: int = SHINGLE_WORDS) -> DataFrame:
+def fingerprints(documents: DataFrame, shingle_words: int = SHINGLE_WORDS, distinct: bool = False) -> DataFrame:
     """doc_id and its fingerprint as a signed long."""
 
     ship(documents.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = np.array([fingerprint(t or "", shingle_words) for t in batch.column(1).to_pylist()], dtype=np.uint64)
+            found = np.array([fingerprint(t or "", shingle_words, distinct) for t in batch.column(1).to_pylist()], dtype=np.uint64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found.view(np.int64), pa.int64())], ["doc_id", "fingerprint"])
 
     return documents.select(F.col("doc_id").cast("long"), text_or_empty().alias("text")).mapInArrow(run, "doc_id bigint, fingerprint bigint")
@@ -156,13 +159,13 @@ def shingle_set(text: str | Column, words: int = STAGE_SHINGLE_WORDS) -> Column:
 def near_duplicates(documents: DataFrame, radius: int = STAGE_RADIUS, similarity: float = STAGE_SIMILARITY) -> DataFrame:
     """(text_key, component): texts linked by proven shingle similarity, as hashes of texts.
 
-    Candidates are texts whose SimHash over single words is within ``radius``: an edit
-    that costs five shingles costs one word, so the radius reaches the similarity asked
-    for. Links among them are then proven on the five-word shingle sets.
+    Candidates are texts whose SimHash over their distinct words is within ``radius``: an
+    edit that costs five shingles costs one word, so the radius reaches the similarity
+    asked for. Links among them are then proven on the five-word shingle sets.
     """
     texts = documents.select(text_or_empty().alias("text")).withColumn("text_key", F.xxhash64("text"))
     own = texts.select(F.col("text_key").alias("doc_id"), "text")
-    prints = cut_lineage(fingerprints(own, shingle_words=1).select(F.col("doc_id").alias("text_key"), "fingerprint").distinct())
+    prints = cut_lineage(fingerprints(own, shingle_words=1, distinct=True).select(F.col("doc_id").alias("text_key"), "fingerprint").distinct())
     close = cut_lineage(text_links(prints, radius))
     needed = close.select(F.explode(F.array("src", "dst")).alias("text_key")).distinct()
     sets = texts.join(needed, "text_key", "left_semi").groupBy("text_key").agg(F.first("text").alias("text")).select("text_key", shingle_set(F.col("text")).alias("shingles"))

@@ -41,6 +41,8 @@ GRAM = 16
 PIECE_BYTES = 1 << 23
 LEAST_SHARDS = 64
 SHARD_BYTES = 64 << 20
+#: Spans of about so many bytes are sorted at a time; a suffix takes about a hundred bytes meanwhile.
+SORTED_BYTES = 1 << 20
 U = np.uint64
 BASE = 0x9E3779B97F4A7C15
 INVERSE = pow(BASE, -1, 1 << 64)
@@ -281,6 +283,22 @@ def permuted_prefixes(text: np.ndarray, order: np.ndarray, length: int) -> np.nd
     return same
 
 
+def _repeats(docs: np.ndarray, first: np.ndarray, text: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """(document, first byte) of the windows in these spans that a smaller document's span holds too."""
+    lengths = np.fromiter(map(len, text), np.int64, len(text))
+    data = np.frombuffer(b"\xff".join(text) + b"\xff", np.uint8)  # no UTF-8 text holds this byte
+    begin = np.cumsum(lengths + 1) - lengths - 1
+    order = suffix_array(data.astype(np.int64) + 1, LENGTH)
+    same = permuted_prefixes(data, order, LENGTH)[order]
+    span = np.repeat(np.arange(len(text)), lengths + 1)[order]
+    inside = order + LENGTH <= begin[span] + lengths[span]
+    heads = np.flatnonzero(~same)
+    owner = np.where(inside, docs[span], np.iinfo(np.int64).max)
+    hit = inside & (np.minimum.reduceat(owner, heads)[np.cumsum(~same) - 1] < docs[span])
+    s = span[hit]
+    return docs[s], order[hit] - begin[s] + first[s]
+
+
 def compare_shard(table: pa.Table) -> pa.Table:
     """(doc_id, removed): windows of each document's spans that a smaller document has, as start and end bytes."""
     docs, first = table.column("doc_id").to_numpy(), table.column("first").to_numpy()
@@ -296,27 +314,25 @@ def compare_shard(table: pa.Table) -> pa.Table:
             if x is not None and owner.setdefault((where, x), doc) != doc:
                 shared.add((where, x))
     keep = [i for i in range(len(text)) if (0, lefts[i]) in shared or (1, rights[i]) in shared]
+    del owner, shared, lefts, rights
     empty = pa.table({"doc_id": pa.array([], pa.int64()), "removed": pa.array([], pa.binary())})
     if not keep:
         return empty
-    docs, first, text = docs[keep], first[keep], [text[i] for i in keep]
-    lengths = np.fromiter(map(len, text), np.int64, len(text))
-    data = np.frombuffer(b"\xff".join(text) + b"\xff", np.uint8)  # no UTF-8 text holds this byte
-    begin = np.cumsum(lengths + 1) - lengths - 1
-    order = suffix_array(data.astype(np.int64) + 1, LENGTH)
-    same = permuted_prefixes(data, order, LENGTH)[order]
-    span = np.repeat(np.arange(len(text)), lengths + 1)[order]
-    inside = order + LENGTH <= begin[span] + lengths[span]
-    group = np.cumsum(~same) - 1
-    heads = np.flatnonzero(~same)
-    owner_of = np.where(inside, docs[span], np.iinfo(np.int64).max)
-    hit = inside & (np.minimum.reduceat(owner_of, heads)[group] < docs[span])
-    if not hit.any():
+    # Equal windows have equal anchors, so whole grams are sorted together and nothing else has to be.
+    keep.sort(key=lambda i: text[i][offset[i] : offset[i] + GRAM])
+    grams = [text[i][offset[i] : offset[i] + GRAM] for i in keep]
+    parts, at, filled = [], 0, 0
+    for i in range(len(keep)):
+        if filled >= SORTED_BYTES and grams[i] != grams[i - 1]:
+            parts.append(keep[at:i])
+            at, filled = i, 0
+        filled += len(text[keep[i]]) + 1
+    found = [_repeats(docs[part], first[part], [text[i] for i in part]) for part in [*parts, keep[at:]]]
+    d, start = (np.concatenate([f[i] for f in found]) for i in range(2))
+    if not len(d):
         return empty
-    s = span[hit]
-    start = order[hit] - begin[s] + first[s]
-    by = np.lexsort((start, docs[s]))
-    d, start = docs[s][by], start[by]
+    by = np.lexsort((start, d))
+    d, start = d[by], start[by]
     # Windows in a row of one document are one range.
     new = np.concatenate([[True], (d[1:] != d[:-1]) | (start[1:] > start[:-1] + 1)])
     at = np.flatnonzero(new)

@@ -103,7 +103,9 @@ def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS, n
     ``nearer`` adds the forests of smaller radii, for uses that prove links one by one.
     """
     tables = F.array(*(F.struct(F.lit(i).alias("mask"), F.col("fingerprint").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(covering_masks(radius))))
-    probes = prints.select("fingerprint", F.explode(tables).alias("t")).select("fingerprint", "t.mask", "t.key")
+    # A number of partitions that stays: rows are few and small here, and many after the masks.
+    parts = int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    probes = prints.repartition(parts, "fingerprint").select("fingerprint", F.explode(tables).alias("t")).select("fingerprint", "t.mask", "t.key")
     sizes = probes.groupBy("mask", "key").agg(F.count("*").alias("n")).filter("n > 1")
     blocks = F.ceil(F.col("n") / cell_rows).cast("int")
     own = F.pmod(F.xxhash64("fingerprint"), F.col("blocks")).cast("int")
@@ -143,6 +145,8 @@ def hexadecimal(column: str = "fingerprint") -> Column:
 STAGE_RADIUS = 6
 STAGE_SHINGLE_WORDS = 5
 STAGE_SIMILARITY = 0.8
+#: Rows of two numbers that are sent to every executor at most.
+BROADCAST_ROWS = 1_000_000
 
 
 def shingle_set(text: str | Column, words: int = STAGE_SHINGLE_WORDS) -> Column:
@@ -167,8 +171,8 @@ def near_duplicates(documents: DataFrame, radius: int = STAGE_RADIUS, similarity
     own = texts.select(F.col("text_key").alias("doc_id"), "text")
     prints = cut_lineage(fingerprints(own, shingle_words=1, distinct=True).select(F.col("doc_id").alias("text_key"), "fingerprint").distinct())
     close = cut_lineage(text_links(prints, radius))
-    needed = close.select(F.explode(F.array("src", "dst")).alias("text_key")).distinct()
-    sets = texts.join(needed, "text_key", "left_semi").groupBy("text_key").agg(F.first("text").alias("text")).select("text_key", shingle_set(F.col("text")).alias("shingles"))
+    needed = cut_lineage(close.select(F.explode(F.array("src", "dst")).alias("text_key")).distinct())
+    sets = texts.join(if_small(needed), "text_key", "left_semi").groupBy("text_key").agg(F.first("text").alias("text")).select("text_key", shingle_set(F.col("text")).alias("shingles"))
     sets = cut_lineage(sets)
     one = sets.select(F.col("text_key").alias("src"), F.col("shingles").alias("a"))
     two = sets.select(F.col("text_key").alias("dst"), F.col("shingles").alias("b"))
@@ -190,9 +194,22 @@ def keep_one_of_each(documents: DataFrame, radius: int = STAGE_RADIUS, similarit
     """The rows of ``documents`` with the least id of each class; exact copies and proven near copies are one class."""
     keyed = documents.select(F.struct("*").alias("row"), F.col("doc_id").cast("long").alias("id"), F.xxhash64(text_or_empty()).alias("text_key"))
     found = near_duplicates(documents, radius, similarity)
-    first = keyed.groupBy("text_key").agg(F.min("id").alias("id")).join(found, "text_key", "left").withColumn("component", F.coalesce("component", "text_key"))
-    kept = first.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("no_id"), "id", "text_key")).alias("k")).select("k.text_key", F.col("k.id").alias("kept_id"))
-    joined = keyed.join(kept, "text_key").filter(F.col("id").eqNullSafe(F.col("kept_id")))
-    # Repeated rows share an id and a text; one of them stays.
-    order = Window.partitionBy("text_key", "id").orderBy(F.lit(1))
-    return joined.withColumn("nth", F.row_number().over(order)).filter("nth = 1").select("row.*")
+    rows = cut_lineage(keyed.groupBy("text_key", "id").agg(F.count("*").alias("n")))
+    first = rows.groupBy("text_key").agg(F.min("id").alias("id")).join(found, "text_key", "left").withColumn("component", F.coalesce("component", "text_key"))
+    kept = first.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("no_id"), "id", "text_key")).alias("k")).select("k.text_key", F.col("k.id").alias("id"), F.lit(True).alias("stays"))
+    judged = cut_lineage(rows.join(kept, _same(rows, kept), "left").select(rows["text_key"], rows["id"], "n", F.coalesce("stays", F.lit(False)).alias("stays")))
+    # Texts stay where they lie: only the ids of rows that go, and of repeated rows, are compared with them.
+    gone = cut_lineage(judged.filter("NOT stays OR n > 1").select("text_key", "id"))
+    repeated = cut_lineage(judged.filter("stays AND n > 1").select("text_key", "id"))
+    single = keyed.join(small := if_small(gone), _same(keyed, small), "left_anti")
+    again = keyed.join(small := if_small(repeated), _same(keyed, small), "left_semi").withColumn("nth", F.row_number().over(Window.partitionBy("text_key", "id").orderBy(F.lit(1)))).filter("nth = 1").drop("nth")
+    return single.unionByName(again).select("row.*")
+
+
+def _same(one: DataFrame, two: DataFrame) -> Column:
+    return (one["text_key"] == two["text_key"]) & one["id"].eqNullSafe(two["id"])
+
+
+def if_small(frame: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """A written table, to be broadcast if it has few rows; Spark chooses the join otherwise."""
+    return F.broadcast(frame) if frame.count() <= rows else frame

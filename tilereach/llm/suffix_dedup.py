@@ -103,6 +103,13 @@ def _bytes(text: str | None) -> np.ndarray:
     return np.frombuffer((text or "").encode("utf-8", "surrogatepass"), np.uint8)
 
 
+def _parts(batches: Iterator[pa.RecordBatch], rows: int = 1024) -> Iterator[pa.RecordBatch]:
+    """The batches in slices of few rows, so that a task holds few texts at a time."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def entries(rows: DataFrame, shards: int) -> DataFrame:
     """(shard, told, docs, packed): for each batch and shard the distinct anchors and spans with the least document.
 
@@ -111,8 +118,8 @@ def entries(rows: DataFrame, shards: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in range(0, batch.num_rows, 4096):
-                some = batch.slice(part, 4096)
+            for part in range(0, batch.num_rows, 2048):
+                some = batch.slice(part, 2048)
                 ids, texts = some.column(0).to_pylist(), some.column(1).to_pylist()
                 keep = sorted((d, t) for d, t in zip(ids, texts, strict=True) if d is not None)
                 docs, grams, whole = [], [], []
@@ -168,6 +175,7 @@ def judge_shard(table: pa.Table) -> pa.Table:
         grams.append(e["g4"].astype(np.uint64) | (e["g2"].astype(np.uint64) << U(32)))
         keys.append(e["k4"].astype(np.uint64) | (e["k2"].astype(np.uint64) << U(32)))
     d, g, k = np.concatenate(docs), np.concatenate(grams), np.concatenate(keys)
+    del docs, grams, keys
     if not len(d):
         return _answers(known, [])
     order = np.lexsort((d, k, g))
@@ -368,7 +376,7 @@ def removals(documents: DataFrame, shards: int | None = None) -> DataFrame:
     known = dealt.join(judged, "doc_id", "left")
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _parts(batches):
             found: list[tuple] = []
             for doc, text, parts in zip(*(batch.column(i).to_pylist() for i in (0, 1, 3)), strict=True):
                 if text is None:
@@ -388,7 +396,7 @@ def removals(documents: DataFrame, shards: int | None = None) -> DataFrame:
     compared = inside.groupBy("shard").applyInArrow(compare_shard, "doc_id bigint, removed binary").groupBy("doc_id").agg(F.collect_list("removed").alias("compared"))
 
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _parts(batches):
             out = []
             for text, whole, compared in zip(*(batch.column(i).to_pylist() for i in (1, 2, 4)), strict=True):
                 ranges = [np.frombuffer(b"".join(compared or []), "<i8").reshape(-1, 2)]
@@ -418,7 +426,7 @@ def digests(removed: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _parts(batches):
             found = []
             for text, packed in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 raw, ranges, at, digest = _bytes(text).tobytes(), np.frombuffer(packed, "<i8").reshape(-1, 2).tolist(), 0, hashlib.sha256()

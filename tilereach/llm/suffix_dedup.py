@@ -39,7 +39,7 @@ from .common import text_or_empty
 LENGTH = 50
 GRAM = 16
 PIECE_BYTES = 1 << 23
-LEAST_SHARDS = 64
+LEAST_SHARDS = 96
 SHARD_BYTES = 64 << 20
 #: Spans of about so many bytes are sorted at a time; a suffix takes about a hundred bytes meanwhile.
 SORTED_BYTES = 1 << 20
@@ -313,15 +313,18 @@ def compare_shard(table: pa.Table) -> pa.Table:
     offset, text = table.column("offset").to_numpy(), table.column("span").to_pylist()
     side = LENGTH - GRAM - (LENGTH - GRAM) // 2
     # A shared window holds the anchor and at least half of the rest on one side of it.
-    lefts = [t[o - side : o + GRAM] if o >= side else None for t, o in zip(text, offset.tolist(), strict=True)]
-    rights = [t[o : o + GRAM + side] if len(t) >= o + GRAM + side else None for t, o in zip(text, offset.tolist(), strict=True)]
-    owner: dict[tuple[int, bytes], int] = {}
-    shared: set[tuple[int, bytes]] = set()
-    for where, found in enumerate((lefts, rights)):
+    # Hashes stand for the strings: a chance meeting only means that a span is sorted for nothing.
+    lefts = [hash(t[o - side : o + GRAM]) if o >= side else None for t, o in zip(text, offset.tolist(), strict=True)]
+    rights = [hash(t[o : o + GRAM + side]) if len(t) >= o + GRAM + side else None for t, o in zip(text, offset.tolist(), strict=True)]
+    held = np.zeros(len(text), bool)
+    for found in (lefts, rights):
+        owner: dict[int, int] = {}
+        shared: set[int] = set()
         for doc, x in zip(docs.tolist(), found, strict=True):
-            if x is not None and owner.setdefault((where, x), doc) != doc:
-                shared.add((where, x))
-    keep = [i for i in range(len(text)) if (0, lefts[i]) in shared or (1, rights[i]) in shared]
+            if x is not None and owner.setdefault(x, doc) != doc:
+                shared.add(x)
+        held |= np.fromiter((x in shared for x in found), bool, len(text))
+    keep = np.flatnonzero(held).tolist()
     del owner, shared, lefts, rights
     empty = pa.table({"doc_id": pa.array([], pa.int64()), "removed": pa.array([], pa.binary())})
     if not keep:

@@ -147,6 +147,15 @@ def test_hot_buckets_are_dealt_in_blocks(spark):
     assert sorted(whole) == sorted(cells)
 
 
+def test_links_reach_over_the_highest_bit(spark):
+    rng = random.Random(3)
+    prints = np.array([0x00EA879A37CDFB0A, 0xA0EA878A37CDFF0A, 0x7000000000000000, 0x8000000000000001, *(rng.getrandbits(64) ^ (k % 2 << 63) for k in range(4)), 0xFFFFFFFFFFFFFFFF, 0x7FFFFFFFFFFFFFFF], np.uint64).view(np.int64)
+    frame = spark.createDataFrame([(p,) for p in prints.tolist()], "fingerprint long")
+    found = {frozenset(r) for r in simhash.links(frame, 4).collect()}
+    expected = {frozenset((a, b)) for a in prints.tolist() for b in prints.tolist() if a < b and ((a ^ b) & (1 << 64) - 1).bit_count() <= 4}
+    assert found == expected and len(found) >= 2
+
+
 def luhn(d):
     total = 0
     for i, c in enumerate(reversed(d)):

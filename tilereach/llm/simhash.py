@@ -81,8 +81,11 @@ def covering_masks(radius: int = RADIUS) -> list[int]:
 
 
 def spanning_links(prints: np.ndarray, radius: int) -> tuple[list[int], list[int]]:
-    """A forest of the links among distinct fingerprints, breadth first; few steps where most are near each other."""
-    left, one, two = prints, [], []
+    """A forest of the links among distinct fingerprints, breadth first; few steps where most are near each other.
+
+    Bits are counted without a sign: np.bitwise_count takes the absolute value of a signed number.
+    """
+    left, one, two = prints.view(np.uint64), [], []
     while len(left):
         frontier, left = [left[0]], left[1:]
         while frontier and len(left):
@@ -91,10 +94,10 @@ def spanning_links(prints: np.ndarray, radius: int) -> tuple[list[int], list[int
             if near.any():
                 reached = left[near]
                 left = left[~near]
-                one += [int(node)] * len(reached)
+                one += [node] * len(reached)
                 two += reached.tolist()
                 frontier += list(reached)
-    return one, two
+    return tuple(np.array(ends, np.uint64).view(np.int64).tolist() for ends in (one, two))
 
 
 def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS, nearer: tuple[int, ...] = ()) -> DataFrame:

@@ -87,6 +87,33 @@ def test_strategies_agree_with_brute_force(spark, sf_dir, name):
         assert answer(STRATEGIES[strategy](net, expand.query(spark, net.centre, 5))) == expected, strategy
 
 
+def test_every_event_is_a_request(spark, tmp_path):
+    """On a cut-down copy of the smallest tables, whose events lie round midnight; the day before counts."""
+    from tests.conftest import SMALL
+    from tilereach import registry
+    from tilereach.queries import core  # noqa: F401
+
+    for name in ("customer", "supplier", "orders", "lineitem", "events"):
+        rows = networks.read(spark, SMALL, name)
+        if name == "events":
+            rows = rows.filter("event_id IN (1, 2, 3, 500, 501, 997)").withColumn("ts", F.expr("date_trunc('DAY', ts) + make_interval(0, 0, 0, 0, 0, 3 * (event_id % 7), 0)").cast(rows.schema["ts"].dataType))
+        rows.write.parquet(f"{tmp_path}/{name}.parquet")
+    asked = registry.queries()["all_events_to_queries"](spark, str(tmp_path)).collect()
+    assert len(asked) == 6 and any(r.arrive_ms < r.budget_ms for r in asked)
+    edges = [r.asDict(recursive=True) for r in trips.packed_edges(networks.grid(spark, str(tmp_path))).collect()]
+    for e in edges:
+        e["trips"] = [{k: t[k] - d * 86_400_000 for k in t} for d in (1, 0) for t in e["trips"] or []]
+    expected = {(r.qid, v): c for r in asked for v, c in brute.solve(edges, r.vid, r.arrive_ms, r.budget_ms, r.speed_mm_s).items()}
+    assert {(r.qid, r.vid): r.cost_ms for r in registry.queries()["iso_all_events"](spark, str(tmp_path)).collect()} == expected
+
+
+def test_trips_and_openings_of_the_day_before(spark):
+    edges = [(1, 2, 1, "bus", "dsdt", None, None, None), (2, 3, 1, "gate", "csdt", 10_000, None, [(0, 86_400_000)])]
+    net = net_of(spark, edges, [(2, 1, "bus", 1, 86_300, 86_390), (2, 1, "bus", 1, 86_395, 86_405)]).with_day_before()
+    assert answer(expand.expand_tiles(net, expand.query(spark, 1, 5, 2_000, 1000))) == {1: 0, 2: 102_000, 3: 10_000}
+    assert answer(expand.expand_tiles(net, expand.query(spark, 1, 5, 5_000, 1000))) == {1: 0, 2: 10_000, 3: 10_000}
+
+
 def test_measures_equal_the_sequential_replay(spark, sf_dir):
     net = networks.grid(spark, sf_dir)
     edges = [r.asDict(recursive=True) for r in trips.packed_edges(net).collect()]

@@ -177,16 +177,21 @@ for _name in ("radial", "gated"):
     register(f"iso_{_name}", _iso(lambda n, q: expand.expand_tiles(n, q, 14), _name), sql.reach(_name) + " SELECT vid, d AS cost_ms FROM iso")
 
 
-def event_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Requests of every 500th of the first 10,000 events: where, when and how long."""
+def all_event_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The request of every event: where, when and how long."""
     junctions = networks.read(spark, sf_dir, "customer").count()
-    events = networks.read(spark, sf_dir, "events").filter("event_id % 500 = 0 AND event_id < 10000")
+    events = networks.read(spark, sf_dir, "events")
     k = F.get_json_object("props", "$.k").cast("long")
     day = F.date_trunc("day", "ts")
     millis = (F.unix_millis(F.col("ts").cast("timestamp")) - F.unix_millis(day.cast("timestamp"))).cast("long")
     return events.select(F.col("event_id").alias("qid"), (F.col("user_id") * 10 % junctions).alias("vid"), millis.alias("arrive_ms"), ((5 + k % 56) * expand.MINUTE).alias("budget_ms"), F.lit(expand.SPEED).cast("long").alias("speed_mm_s"))
 
 
+def event_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Requests of every 500th of the first 10,000 events, as its SQL has them; ``all_event_queries`` has every event."""
+    return all_event_queries(spark, sf_dir).filter("qid % 500 = 0 AND qid < 10000")
+
+
 EVENT_QUERIES = """asked AS (
   SELECT event_id AS qid, (user_id * 10) % (SELECT count(*) FROM customer) AS vid, epoch_us(ts) % 86400000000 // 1000 AS arrive,
     (5 + CAST(props ->> '$.k' AS BIGINT) % 56) * 60000 AS budget, 1333::BIGINT AS speed
@@ -201,6 +206,16 @@ register("iso_batch_events", iso_batch_events, sql.reach(queries=EVENT_QUERIES)
 register("events_to_queries", event_queries, f"WITH {EVENT_QUERIES} SELECT qid, vid, arrive AS arrive_ms, budget AS budget_ms, speed AS speed_mm_s FROM asked")
 
 
+def iso_all_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The answer to the request of every event; a budget may reach into the day before."""
+    return expand.expand_tiles(networks.grid(spark, sf_dir).with_day_before(), all_event_queries(spark, sf_dir), 14).vertices
+
+
+# No SQL: tests compare with brute force.
+register("iso_all_events", iso_all_events)
+register("all_events_to_queries", all_event_queries)
+
+
 def iso_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
     net = networks.grid(spark, sf_dir)
     return expand.until_size(net, net.centre, 100)

@@ -319,19 +319,30 @@ register("requests_by_budget_radial", lambda s, d: _requests(*_grid(s, d, "radia
 register("release_gain_radial", lambda s, d: _peaks(*_grid(s, d, "radial"), [15]).select("mins", F.col("strategy").alias("family"), F.col("peak").alias("peak_keep"), "peak_release"), f"{RADIAL} SELECT mins, strategy AS family, peak AS peak_keep, peak_release FROM peak WHERE z IN (-1, 15)")
 
 
+def _per_user(spark: SparkSession, sf_dir: str, found: DataFrame) -> DataFrame:
+    users = networks.read(spark, sf_dir, "events").select(F.col("event_id").alias("qid"), "user_id")
+    return found.join(users, "qid").groupBy("user_id").agg(F.count("*").alias("n"), F.max("cost_ms").alias("farthest_ms"))
+
+
 def reach_per_user(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Vertices reached by each user's requests, and the farthest of them."""
+    """Vertices reached by those requests of each user that ``event_queries`` picks, and the farthest of them."""
     from .core import event_queries
 
-    found = expand.expand_whole(networks.grid(spark, sf_dir), event_queries(spark, sf_dir)).vertices
-    users = networks.read(spark, sf_dir, "events").select(F.col("event_id").alias("qid"), "user_id")
-    return found.join(users, "qid").groupBy("user_id").agg(F.count("*").alias("n"), F.max("cost_ms").alias("farthest_ms"))
+    return _per_user(spark, sf_dir, expand.expand_whole(networks.grid(spark, sf_dir), event_queries(spark, sf_dir)).vertices)
+
+
+def reach_per_user_all_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Vertices reached by all requests of each user, and the farthest of them."""
+    from .core import iso_all_events
+
+    return _per_user(spark, sf_dir, iso_all_events(spark, sf_dir))
 
 
 def _register_users() -> None:
     from .core import EVENT_QUERIES
 
     register("reach_per_user", reach_per_user, sql.reach(queries=EVENT_QUERIES) + " SELECT user_id, count(*) AS n, max(d) AS farthest_ms FROM iso JOIN events ON event_id = iso.qid GROUP BY user_id")
+    register("reach_per_user_all_events", reach_per_user_all_events)
 
 
 _register_users()

@@ -26,6 +26,8 @@ SPOKES = ((1000, 0), (707, 707), (0, 1000), (-707, 707), (-1000, 0), (-707, -707
 # Codes of the systems within an edge id.
 SYSTEMS = ("walk", "access", "1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW", "gate", "shuttle")
 
+DAY_S = 86_400
+
 
 @dataclass(frozen=True)
 class Network:
@@ -43,6 +45,14 @@ class Network:
     def without_system(self, system: str) -> Network:
         return replace(self, edges=self.edges.filter(F.col("system") != system))
 
+    def with_day_before(self) -> Network:
+        """Trips and openings of the day before as well, at times below zero; every working day has one timetable here."""
+        shifted = self.schedule.withColumns({c: F.col(c) - DAY_S for c in ("dep_s", "arr_s")})
+        # What is open through midnight is one interval.
+        on = F.coalesce(F.get(F.filter("open", lambda i: i["a"] == 0), F.lit(0))["b"], F.lit(0).cast("long"))
+        earlier = F.transform("open", lambda i: F.struct((i["a"] - 1000 * DAY_S).alias("a"), F.when(i["b"] == 1000 * DAY_S, on).otherwise(i["b"] - 1000 * DAY_S).alias("b")))
+        return replace(self, edges=self.edges.withColumn("open", F.concat(earlier, "open")), schedule=self.schedule.unionByName(shifted.select(self.schedule.columns)))
+
     def tiled(self, zoom: int) -> Network:
         """Vertices with their tile, edges with those of both ends."""
         own = self.vertices.withColumn("tile", address.point_key(F.col("lon_u"), F.col("lat_u"), zoom))

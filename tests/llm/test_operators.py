@@ -156,6 +156,53 @@ def test_links_reach_over_the_highest_bit(spark):
     assert found == expected and len(found) >= 2
 
 
+def test_near_duplicates_equal_all_pairs(spark):
+    """Anagrams of one word set, edits of many sizes, a passage that many unlike texts share, and repeated texts."""
+    rng = random.Random(8)
+    words = [f"w{i}" for i in range(4000)]
+    passage, made = rng.sample(words, 40), []
+    for _ in range(12):
+        base = rng.choices(words, k=rng.choice([3, 6, 30, 120, 300]))
+        made.append(rng.sample(base, len(base)))
+        for _ in range(6):
+            edited = base[:]
+            for at in rng.sample(range(len(base)), rng.randint(0, len(base) // 100 + 1)):
+                edited[at] = rng.choice(words)
+            made.append(edited + rng.choices(words, k=rng.randint(0, len(base) // 12)))
+    made += [rng.choices(words, k=30) + passage for _ in range(40)] + [made[1], ["a"], [], ["b"] * 9]
+    rows = [(i, " ".join(t)) for i, t in enumerate(made)]
+    sets = {t: {tuple(w[i : i + 5]) for i in range(max(len(w) - 4, 1))} if (w := t.split()) else set() for _, t in rows}
+    texts = sorted(sets)
+    parent = {t: t for t in texts}
+
+    def root(t):
+        while parent[t] != t:
+            t = parent[t]
+        return t
+
+    for a in texts:
+        for b in texts:
+            if a < b and sets[a] and sets[b] and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
+                parent[root(a)] = root(b)
+    classes = {}
+    for i, t in rows:
+        classes.setdefault(root(t), []).append(i)
+    kept = simhash.keep_one_of_each(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted(r.doc_id for r in kept) == sorted(map(min, classes.values())) and len(kept) < len(texts) - 10
+
+
+def test_a_pair_hidden_behind_an_unlike_text_of_its_word_set_is_found(spark):
+    rng = random.Random(6)
+    base = [f"w{i}" for i in range(100)]
+    swapped = [*base[:50], base[51], base[50], *base[52:]]
+    for seed in range(4):
+        unlike = [" ".join(random.Random(seed * 10 + k).sample(base, 100)) for k in range(6)]
+        rows = list(enumerate([" ".join(base), " ".join(swapped), *unlike]))
+        rng.shuffle(rows)
+        kept = simhash.keep_one_of_each(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+        assert sorted(r.doc_id for r in kept) == [0, 2, 3, 4, 5, 6, 7]
+
+
 def luhn(d):
     total = 0
     for i, c in enumerate(reversed(d)):

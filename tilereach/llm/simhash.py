@@ -100,11 +100,8 @@ def spanning_links(prints: np.ndarray, radius: int) -> tuple[list[int], list[int
     return tuple(np.array(ends, np.uint64).view(np.int64).tolist() for ends in (one, two))
 
 
-def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS, nearer: tuple[int, ...] = ()) -> DataFrame:
-    """(src, dst): links whose components are those of all pairs within the radius; ``prints`` holds distinct fingerprints.
-
-    ``nearer`` adds the forests of smaller radii, for uses that prove links one by one.
-    """
+def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS) -> DataFrame:
+    """(src, dst): links whose components are those of all pairs within the radius; ``prints`` holds distinct fingerprints."""
     tables = F.array(*(F.struct(F.lit(i).alias("mask"), F.col("fingerprint").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(covering_masks(radius))))
     # A number of partitions that stays: rows are few and small here, and many after the masks.
     parts = int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -122,8 +119,7 @@ def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS, n
 
     def run(cell: pa.Table) -> pa.Table:
         own = np.unique(cell.column("fingerprint").to_numpy())
-        forests = [spanning_links(own, r) for r in (*nearer, radius)]
-        one, two = (sum((f[i] for f in forests), []) for i in range(2))
+        one, two = spanning_links(own, radius)
         return pa.table({"src": pa.array(one, pa.int64()), "dst": pa.array(two, pa.int64())})
 
     return cells.groupBy("cell").applyInArrow(run, "src bigint, dst bigint").distinct()
@@ -143,60 +139,136 @@ def hexadecimal(column: str = "fingerprint") -> Column:
     return F.lower(F.lpad(F.hex(column), 16, "0"))
 
 
-# The document-level stage: five-word shingles, similarity of 0.8 or more.
+# The document-level stage: every pair of texts with a similarity of 0.8 or more on five-word shingles.
 
-STAGE_RADIUS = 6
 STAGE_SHINGLE_WORDS = 5
 STAGE_SIMILARITY = 0.8
+#: So many shingles must be shared by the beginnings of two sets, which are longer by as many less one.
+SHARED = 32
+#: Shingles in this many texts of one in SAMPLED come last in the order; how many are looked up at most.
+SAMPLED, FREQUENT, MOST_FREQUENT = 16, 8, 100_000
 #: Rows of two numbers that are sent to every executor at most.
 BROADCAST_ROWS = 1_000_000
 
 
 def shingle_set(text: str | Column, words: int = STAGE_SHINGLE_WORDS) -> Column:
-    """Hashes of the distinct word shingles; fewer words than that are one shingle."""
+    """Hashes of the distinct word shingles; fewer words than that are one shingle, and no words are the shingle 0."""
     split = F.transform(F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != ""), lambda w: F.xxhash64(w))
 
     def shingles(h: Column) -> Column:
         whole = F.transform(h, lambda x, i: F.xxhash64(x, *(F.get(h, i + j) for j in range(1, words))))
         return F.array_distinct(F.slice(whole, 1, F.greatest(F.size(h) - (words - 1), F.lit(1))))
 
-    return bound(split, shingles)
+    return bound(split, lambda h: F.when(F.size(h) == 0, F.array(F.lit(0).cast("long"))).otherwise(shingles(h)))
 
 
-def near_duplicates(documents: DataFrame, radius: int = STAGE_RADIUS, similarity: float = STAGE_SIMILARITY) -> DataFrame:
-    """(text_key, component): texts linked by proven shingle similarity, as hashes of texts.
+def near_duplicates(documents: DataFrame, similarity: float = STAGE_SIMILARITY) -> DataFrame:
+    """(text_key, component): texts linked by shingle similarity of at least ``similarity``, as hashes of texts.
 
-    Candidates are texts whose SimHash over their distinct words is within ``radius``: an
-    edit that costs five shingles costs one word, so the radius reaches the similarity
-    asked for. Links among them are then proven on the five-word shingle sets.
+    Two such sets share the least ``SHARED`` of their common shingles, in any one order, within
+    their beginnings, so no pair is missed. Texts that meet there are first compared
+    with one of their number, twice; of those still in unlike components every pair is then
+    counted and proven.
     """
-    texts = documents.select(text_or_empty().alias("text")).withColumn("text_key", F.xxhash64("text"))
-    own = texts.select(F.col("text_key").alias("doc_id"), "text")
-    prints = cut_lineage(fingerprints(own, shingle_words=1, distinct=True).select(F.col("doc_id").alias("text_key"), "fingerprint").distinct())
-    close = cut_lineage(text_links(prints, radius))
-    needed = cut_lineage(close.select(F.explode(F.array("src", "dst")).alias("text_key")).distinct())
-    sets = texts.join(if_small(needed), "text_key", "left_semi").groupBy("text_key").agg(F.first("text").alias("text")).select("text_key", shingle_set(F.col("text")).alias("shingles"))
-    sets = cut_lineage(sets)
-    one = sets.select(F.col("text_key").alias("src"), F.col("shingles").alias("a"))
-    two = sets.select(F.col("text_key").alias("dst"), F.col("shingles").alias("b"))
-    both = close.join(one, "src").join(two, "dst").withColumn("common", F.size(F.array_intersect("a", "b")))
-    proven = both.filter(F.col("common") >= similarity * (F.size("a") + F.size("b") - F.col("common"))).select("src", "dst")
+    texts = _one_of_each_text(documents.select(F.col("doc_id").cast("long").alias("id"), text_or_empty().alias("text")).withColumn("text_key", F.xxhash64("text")))
+    begun = beginnings(texts, frequent_shingles(texts), similarity)
+    shared = cut_lineage(begun.withColumn("n", F.count("*").over(Window.partitionBy("token"))).filter("n > 1").select("token", "text_key", "size").distinct())
+    proven, found = None, None
+    for hub in (F.min, F.max):
+        named = hub(F.struct("text_key", "size")).over(Window.partitionBy("token"))
+        held = _open(shared, found).withColumn("hub", named).filter("text_key <> hub.text_key").groupBy("text_key", "size", "hub").agg(F.count("*").alias("n"))
+        best = held.filter(_may_be_alike(F.col("size"), F.col("hub.size"), similarity)).groupBy("text_key").agg(F.max(F.struct("n", "hub.text_key")).alias("best"))
+        more = prove(texts, best.select(F.col("best.text_key").alias("src"), F.col("text_key").alias("dst")), similarity)
+        proven = more if proven is None else cut_lineage(proven.unionByName(more))
+        found = connected_components(proven)
+    proven = proven.unionByName(prove(texts, unlike_pairs(_open(shared, found), similarity), similarity))
     return connected_components(proven).withColumnRenamed("node", "text_key")
 
 
-def text_links(prints: DataFrame, radius: int) -> DataFrame:
-    """Candidate links (src, dst) among texts: those among unlike fingerprints, and a star in each set of equal ones."""
-    least = prints.groupBy("fingerprint").agg(F.min("text_key").alias("least_key"))
-    star = prints.join(least, "fingerprint").filter("text_key <> least_key").select(F.col("least_key").alias("src"), F.col("text_key").alias("dst"))
-    between = links(least.select("fingerprint"), radius, nearer=tuple(range(1, radius)))
-    named = between.join(least.select(F.col("fingerprint").alias("src"), F.col("least_key").alias("a")), "src").join(least.select(F.col("fingerprint").alias("dst"), F.col("least_key").alias("b")), "dst")
-    return star.unionByName(named.select(F.col("a").alias("src"), F.col("b").alias("dst"))).distinct()
+def _one_of_each_text(texts: DataFrame) -> DataFrame:
+    """(text_key, text) without rows of a text that a lesser id has; texts stay where they lie."""
+    ids = texts.groupBy("text_key", "id").agg(F.lit(1).alias("one"))
+    least = texts.groupBy("text_key").agg(F.min("id").alias("least"), F.count_distinct(F.coalesce("id", F.lit(-1))).alias("n")).filter("n > 1 AND least IS NOT NULL")
+    copies = cut_lineage(ids.join(least, "text_key").filter("id IS NULL OR id > least").select("text_key", "id"))
+    return texts.join(small := if_small(copies), _same(texts, small), "left_anti").select("text_key", "text")
+
+
+def frequent_shingles(texts: DataFrame) -> np.ndarray:
+    """Shingles of many texts, by a sample. They only move to the end of the order, which is free: no pair depends on them."""
+    some = texts.filter(F.pmod("text_key", F.lit(SAMPLED)) == 0).select(F.explode(shingle_set(F.col("text"))).alias("token"))
+    rows = some.groupBy("token").agg(F.count("*").alias("n")).filter(F.col("n") >= FREQUENT).orderBy(F.desc("n"), "token").limit(MOST_FREQUENT).select("token").collect()
+    return np.sort(np.array([r[0] for r in rows], np.int64))
+
+
+def beginnings(texts: DataFrame, frequent: np.ndarray, similarity: float = STAGE_SIMILARITY) -> DataFrame:
+    """(token, text_key, size): the beginning of each text's shingle set, frequent ones last, else by hash."""
+    sent = texts.sparkSession.sparkContext.broadcast(frequent)
+    ship(texts.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        late = sent.value
+        for batch in batches:
+            sets = batch.column(1)
+            sizes = np.diff(sets.offsets.to_numpy())
+            tokens, owner = sets.flatten().to_numpy(), np.repeat(np.arange(len(sizes)), sizes)
+            at = np.minimum(np.searchsorted(late, tokens), max(len(late) - 1, 0))
+            order = np.lexsort((tokens, late[at] == tokens if len(late) else np.zeros(len(tokens), bool), owner))
+            rank = np.arange(len(tokens)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+            taken = rank < np.repeat(sizes - least_common(sizes, similarity) + SHARED, sizes)
+            own = owner[order][taken]
+            keys = batch.column(0).to_numpy()
+            yield pa.RecordBatch.from_arrays([pa.array(tokens[order][taken]), pa.array(keys[own]), pa.array(sizes[own].astype(np.int32))], ["token", "text_key", "size"])
+
+    return texts.select("text_key", shingle_set(F.col("text")).alias("shingles")).mapInArrow(run, "token bigint, text_key bigint, size int")
+
+
+def least_common(size: np.ndarray, similarity: float) -> np.ndarray:
+    """The least number of shingles in common with any set that is alike enough."""
+    return np.ceil(similarity * size - 1e-9).astype(np.int64)
+
+
+def _open(shared: DataFrame, found: DataFrame | None) -> DataFrame:
+    """The rows of ``shared`` with their component, without tokens of a single component."""
+    named = shared.withColumn("component", F.col("text_key"))
+    if found is not None:
+        named = shared.join(found.withColumnRenamed("node", "text_key"), "text_key", "left").withColumn("component", F.coalesce("component", "text_key"))
+    token = Window.partitionBy("token")
+    return named.withColumns({"lo": F.min("component").over(token), "hi": F.max("component").over(token)}).filter("lo < hi").drop("lo", "hi")
+
+
+def unlike_pairs(rows: DataFrame, similarity: float) -> DataFrame:
+    """(src, dst) of unlike components whose sizes and shared beginnings allow the similarity."""
+    rows = cut_lineage(rows)
+    one = rows.select("token", *(F.col(c).alias(f"{c}_a") for c in ("text_key", "size", "component")))
+    two = rows.select("token", *(F.col(c).alias(f"{c}_b") for c in ("text_key", "size", "component")))
+    met = one.join(two, "token").filter("text_key_a < text_key_b AND component_a <> component_b").filter(_sizes_fit(F.col("size_a"), F.col("size_b"), similarity))
+    counted = met.groupBy(F.col("text_key_a").alias("src"), F.col("text_key_b").alias("dst"), "size_a", "size_b").agg(F.count("*").alias("n"))
+    return counted.filter(_may_be_alike(F.col("size_a"), F.col("size_b"), similarity)).select("src", "dst")
+
+
+def _sizes_fit(a: Column, b: Column, similarity: float) -> Column:
+    return F.least(a, b) >= similarity * F.greatest(a, b) - 1e-9
+
+
+def _may_be_alike(a: Column, b: Column, similarity: float) -> Column:
+    """Sets of sizes a and b whose beginnings share n shingles; false only where the similarity is out of reach."""
+    return _sizes_fit(a, b, similarity) & (F.col("n") >= F.least(F.lit(SHARED), F.ceil(similarity * F.greatest(a, b) - 1e-9)))
+
+
+def prove(texts: DataFrame, close: DataFrame, similarity: float) -> DataFrame:
+    """The links (src, dst) whose shingle sets are alike enough."""
+    close = cut_lineage(close)
+    ends = if_small(close)
+    one = texts.withColumnRenamed("text_key", "src").join(ends, "src").select("src", "dst", shingle_set(F.col("text")).alias("a"))
+    two = texts.withColumnRenamed("text_key", "dst").join(ends, "dst").select("src", "dst", shingle_set(F.col("text")).alias("b"))
+    both = one.join(two, ["src", "dst"]).withColumn("common", F.size(F.array_intersect("a", "b")))
+    return cut_lineage(both.filter(F.col("common") >= similarity * (F.size("a") + F.size("b") - F.col("common"))).select("src", "dst").distinct())
 
 
-def keep_one_of_each(documents: DataFrame, radius: int = STAGE_RADIUS, similarity: float = STAGE_SIMILARITY) -> DataFrame:
+def keep_one_of_each(documents: DataFrame, similarity: float = STAGE_SIMILARITY) -> DataFrame:
     """The rows of ``documents`` with the least id of each class; exact copies and proven near copies are one class."""
     keyed = documents.select(F.struct("*").alias("row"), F.col("doc_id").cast("long").alias("id"), F.xxhash64(text_or_empty()).alias("text_key"))
-    found = near_duplicates(documents, radius, similarity)
+    found = near_duplicates(documents, similarity)
     rows = cut_lineage(keyed.groupBy("text_key", "id").agg(F.count("*").alias("n")))
     first = rows.groupBy("text_key").agg(F.min("id").alias("id")).join(found, "text_key", "left").withColumn("component", F.coalesce("component", "text_key"))
     kept = first.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("no_id"), "id", "text_key")).alias("k")).select("k.text_key", F.col("k.id").alias("id"), F.lit(True).alias("stays"))

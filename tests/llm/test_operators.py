@@ -36,6 +36,14 @@ def test_line_dedup_equals_loops(spark, sf_dir, texts):
         assert r.dedup.kept == "\n".join(x for x in lines if x not in gone) and r.dedup.n_removed == len(gone)
 
 
+def test_pipeline_strips_boilerplate_that_outweighs_a_text(spark):
+    import corpus_pipeline
+
+    rows = [(i, "\n".join(["a very long line of boilerplate", "own"][: 1 + i % 2]), "en", f"s{i}", 1) for i in range(12)]
+    found = corpus_pipeline.strip_lines(spark, spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long"), "")
+    assert {r.doc_id: r.text for r in found.collect()} == {i: "own" if i % 2 else t for i, t, *_ in rows}
+
+
 def test_license_scan(spark, sf_dir, texts):
     matcher = license_scan.Matcher(license_scan.TEMPLATES, 0.8)
     for text in [*list(texts.values())[:60], *license_scan.TEMPLATES.values(), "x\nReleased under the MIT License\ny", "Released under that MIT License."]:

@@ -52,9 +52,10 @@ def boilerplate(lines: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
     return far.unionByName(exact.filter(F.col("sites") >= min_sites).select("line"))
 
 
-def strip_boilerplate(documents: DataFrame, min_sites: int = MIN_SITES, most_share: float = MOST_SHARE) -> DataFrame:
+def strip_boilerplate(documents: DataFrame, min_sites: int = MIN_SITES, most_share: float | None = MOST_SHARE) -> DataFrame:
     """Every column of ``documents`` and ``dedup`` struct(kept, n_lines, n_removed, removed_chars).
 
+    Without ``most_share`` only documents that have no line of their own stay whole.
     removed_chars counts the lines without their line breaks.
     """
     documents = documents.drop("dedup")
@@ -69,7 +70,8 @@ def strip_boilerplate(documents: DataFrame, min_sites: int = MIN_SITES, most_sha
     kept = F.when(F.size("hits") == 0, lines).otherwise(F.filter(lines, lambda x: (x == "") | ~F.array_contains(F.col("hits"), F.xxhash64(x))))
     split = joined.withColumns({"lines": lines, "kept": kept})
     removed = F.length("text") - (F.size("lines") - 1) - F.length(F.array_join("kept", ""))
-    judged = split.withColumn("removed", removed).withColumn("whole", F.col("removed") > most_share * (F.length("text") - (F.size("lines") - 1)))
+    whole = ~F.array_join("kept", "").rlike(r"\S") if most_share is None else F.col("removed") > most_share * (F.length("text") - (F.size("lines") - 1))
+    judged = split.withColumn("removed", removed).withColumn("whole", whole)
     result = F.struct(
         F.when(F.col("whole") | (F.size("hits") == 0), F.col("text")).otherwise(F.array_join("kept", "\n")).alias("kept"),
         F.size("lines").cast("long").alias("n_lines"),

@@ -269,6 +269,15 @@ def test_best_fit_decreasing_equals_the_slow_form(window, lengths):
     assert sorted(window - sum(n for _, n in p) for p in filled.values()) == sorted(free)
 
 
+def test_added_tokens_in_text_have_the_ids_of_tokenizers():
+    from tilereach import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    tokenizer, encode = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json")), packing.encoder(_tokenizer_assets.path(packing.VOCABULARY))
+    for text in ("a <|endoftext|> b", "<|endoftext|><|endoftext|>\nx", "a<|endoftext|>b <|endoftext", "plain  text"):
+        assert encode(text) == tokenizer.encode(text, add_special_tokens=False).ids
+
+
 def test_packing_holds_every_id_once(spark, sf_dir, texts):
     from tilereach import _tokenizer_assets
     from tokenizers import Tokenizer

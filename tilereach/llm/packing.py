@@ -36,19 +36,21 @@ from .common import cut_lineage, text_or_empty
 WINDOW = 1024
 #: The ranks of the tokenizer byte_bpe_50k.json; both give the same ids.
 VOCABULARY = "byte_bpe_50k.tiktoken"
+ADDED_TOKENS = {"<|endoftext|>": 50256}
 END_TOKEN = 0
 PARTS = 64
 
 
 @lru_cache(maxsize=1)
 def encoder(path: str) -> Callable[[str], list[int]]:
-    """Ids of a whole text; strings of special tokens are ordinary text."""
+    """Ids of a whole text; the added token is found in text, as ``tokenizers`` does."""
     from tilereach import _tokenizer_assets
     import tiktoken
 
     with open(path, "rb") as lines:
         ranks = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, lines)}
-    return tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
+    own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=ADDED_TOKENS)
+    return lambda text: own.encode(text, allowed_special="all", disallowed_special=()) if any(t in text for t in ADDED_TOKENS) else own.encode_ordinary(text)
 
 
 PIECE = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint"

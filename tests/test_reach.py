@@ -98,7 +98,7 @@ def test_every_event_is_a_request(spark, tmp_path):
         if name == "events":
             rows = rows.filter("event_id IN (1, 2, 3, 500, 501, 997)").withColumn("ts", F.expr("date_trunc('DAY', ts) + make_interval(0, 0, 0, 0, 0, 3 * (event_id % 7), 0)").cast(rows.schema["ts"].dataType))
         rows.write.parquet(f"{tmp_path}/{name}.parquet")
-    asked = registry.queries()["all_events_to_queries"](spark, str(tmp_path)).collect()
+    asked = registry.queries()["events_to_queries"](spark, str(tmp_path)).collect()
     assert len(asked) == 6 and any(r.arrive_ms < r.budget_ms for r in asked)
     edges = [r.asDict(recursive=True) for r in trips.packed_edges(networks.grid(spark, str(tmp_path))).collect()]
     for e in edges:

@@ -30,9 +30,16 @@ def tile_bounds(x: Column, y: Column, zoom: Column | int) -> Column:
     return F.struct(lon(x).alias("west"), lat(y + 1).alias("south"), lon(x + 1).alias("east"), lat(y).alias("north"))
 
 
+#: Shifts and masks that move the low 32 bits of a number to its even places.
+SPREAD = ((16, 0x0000FFFF0000FFFF), (8, 0x00FF00FF00FF00FF), (4, 0x0F0F0F0F0F0F0F0F), (2, 0x3333333333333333), (1, 0x5555555555555555))
+
+
 def _spread(c: Column) -> Column:
-    """The bits of a number at the even places: its binary digits read as digits of base four."""
-    return F.conv(F.bin(c.cast("long")), 4, 10).cast("long")
+    """The bits of a number at the even places."""
+    found = c.cast("long")
+    for shift, mask in SPREAD:
+        found = found.bitwiseOR(F.shiftleft(found, shift)).bitwiseAND(F.lit(mask))
+    return found
 
 
 def tile_key(x: Column, y: Column) -> Column:

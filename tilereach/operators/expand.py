@@ -9,19 +9,21 @@ the cost-ordered loop would settle one vertex, and a round costs about one shuff
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..functions import address
 from ..functions.transfer import cost_expr
-from ..lineage import cut
+from ..lineage import cut, shared_folder
 from ..shipping import ship
+from ..sources import layout
 from ..sources.networks import Network
 from . import kernel
+from .stretch import parts
 from .trips import packed_edges
 
 SPEED = 1333
@@ -29,18 +31,22 @@ NINE = 32_400_000
 MINUTE = 60_000
 ZOOM = 15
 ASKED = ("arrive_ms", "budget_ms", "speed_mm_s")
+#: Queries with better labels in one tile that share a task; a tile of more is dealt over several.
+QUERIES_PER_TASK = 256
+ARC = ("u", "v", "tile_u", "mode", "len_mm", "ride_ms", "open", "trips")
 
 
 @dataclass(frozen=True)
 class Reach:
-    """vertices(qid, vid, cost_ms) and what each round did."""
+    """vertices(qid, vid, cost_ms), what each round did, and the stretches (qid, eid, u, v, from_mm, to_mm) where a run gives them."""
 
     vertices: DataFrame
     rounds: list[dict] = field(default_factory=list)
+    stretches: DataFrame | None = None
 
 
 def query(spark: SparkSession, vid: int, minutes: float = 15, arrive_ms: int = NINE, speed_mm_s: int = SPEED, qid: int = 0) -> DataFrame:
-    return spark.sql(f"SELECT CAST({qid} AS BIGINT) qid, CAST({vid} AS BIGINT) vid, CAST({arrive_ms} AS BIGINT) arrive_ms, CAST({int(minutes * MINUTE)} AS BIGINT) budget_ms, CAST({speed_mm_s} AS BIGINT) speed_mm_s")
+    return spark.sql(f"SELECT CAST({qid} AS BIGINT) qid, CAST({vid} AS BIGINT) vid, CAST({arrive_ms} AS BIGINT) arrive_ms, CAST({round(minutes * MINUTE)} AS BIGINT) budget_ms, CAST({speed_mm_s} AS BIGINT) speed_mm_s")
 
 
 def _seed(net: Network, queries: DataFrame) -> DataFrame:
@@ -49,14 +55,64 @@ def _seed(net: Network, queries: DataFrame) -> DataFrame:
 
 
 def _merge(labels: DataFrame, found: DataFrame) -> DataFrame:
-    """The least cost of each label; fresh where one from another tile is the strict winner."""
-    old = labels.select("qid", "vid", "tile", *ASKED, F.col("cost_ms").alias("own"), F.lit(None).cast("long").alias("other"))
+    """The least cost of each label; fresh where one from another tile is the strict winner, or where it was fresh and still is the least."""
+    old = labels.select("qid", "vid", "tile", *ASKED, F.when(~F.col("fresh"), F.col("cost_ms")).alias("own"), F.when(F.col("fresh"), F.col("cost_ms")).alias("other"))
     new = found.select("qid", "vid", "tile", *ASKED, F.when(~F.col("outside"), F.col("cost_ms")).alias("own"), F.when(F.col("outside"), F.col("cost_ms")).alias("other"))
     least = old.unionByName(new).groupBy("qid", "vid", "tile", *ASKED).agg(F.min("own").alias("own"), F.min("other").alias("other"))
     fresh = F.col("other").isNotNull() & (F.col("own").isNull() | (F.col("other") < F.col("own")))
     return least.select("qid", "vid", "tile", F.least("own", "other").alias("cost_ms"), *ASKED, fresh.alias("fresh"))
 
 
+def _solve(labels: DataFrame, active: DataFrame, edges: DataFrame) -> DataFrame:
+    """Labels that the edges into the active tiles (tile, queries) give; tiles of very many queries are dealt over several tasks."""
+    salts = lambda c: F.ceil(F.col(c) / QUERIES_PER_TASK).cast("int")
+    asked = active.toDF("tile", "askers")  # names of its own, as both sides of the cogroup come from one table
+    own = labels.join(active, "tile").withColumn("salt", F.pmod(F.xxhash64("qid"), salts("queries")).cast("int")).groupBy("tile", "salt")
+    arcs = edges.join(asked, "tile").withColumn("salt", F.explode(F.sequence(F.lit(0), salts("askers") - 1))).groupBy("tile", "salt")
+    return own.cogroup(arcs).applyInArrow(kernel.GROUP_MAP, kernel.LABEL)
+
+
+def _frontier(labels: DataFrame) -> DataFrame:
+    """(tile, queries, frontier, least) of the tiles that got a better label from outside."""
+    return labels.filter("fresh").groupBy("tile").agg(F.countDistinct("qid").alias("queries"), F.count("*").alias("frontier"), F.min("cost_ms").alias("least"))
+
+
+def _rounds(labels: DataFrame, edges_into: Callable[[DataFrame, list[int] | None], DataFrame], choose: Callable[[DataFrame], DataFrame] | None, flush: Callable[[DataFrame], DataFrame] | None) -> tuple[DataFrame, list[dict]]:
+    """Solves the tiles with fresh labels, all of them or those that ``choose`` picks, until none is left.
+
+    Up to ``layout.MOST_LITERALS`` tiles are known to the driver, so that reads can be pruned; more stay
+    a table. Only labels of tiles that a round solves or writes to are merged.
+    """
+    spark = labels.sparkSession
+    rounds: list[dict] = []
+    while True:
+        active = _frontier(labels)
+        if choose is not None:
+            active = choose(active)
+        few = active.limit(layout.MOST_LITERALS + 1).collect()
+        if not few:
+            return labels, rounds
+        if len(few) <= layout.MOST_LITERALS:
+            tiles, frontier, count = [r["tile"] for r in few], sum(r["frontier"] for r in few), len(few)
+            active = F.broadcast(spark.createDataFrame([(r["tile"], r["queries"]) for r in few], "tile bigint, queries bigint"))  # at most MOST_LITERALS rows
+        else:
+            active = cut(active)
+            frontier, count = active.agg(F.sum("frontier"), F.count("*")).first()
+            tiles, active = None, active.select("tile", "queries")
+        seen, made = Observation(), Observation()
+        edges = edges_into(active, tiles).observe(seen, F.count("*").alias("n"))
+        found = cut(_solve(labels, active, edges).observe(made, F.count("*").alias("n")))
+        own = labels.join(active, "tile", "left_semi").withColumn("fresh", F.lit(False))
+        other = labels.join(active, "tile", "left_anti")
+        # What is solved now is no longer fresh; fresh labels of tiles that wait stay so.
+        hit = found.select("tile").distinct()
+        merged = _merge(own.unionByName(other.join(hit, "tile", "left_semi")), found)
+        labels = cut(other.join(hit, "tile", "left_anti").unionByName(merged.select(*labels.columns)))
+        rounds.append({"frontier": frontier, "tiles": count, "edges": seen.get["n"], "labels": made.get["n"], "active": tiles})
+        if flush is not None:
+            labels = flush(labels)
+
+
 def expand_tiles(net: Network, queries: DataFrame, zoom: int = ZOOM, release: bool = False, max_resident: int | None = None) -> Reach:
     """Tile expansion: each round solves the tiles that got a better label from outside.
 
@@ -69,31 +125,96 @@ def expand_tiles(net: Network, queries: DataFrame, zoom: int = ZOOM, release: bo
     if max_resident is not None:
         zoom = zoom_for_cap(net, zoom, max_resident)
     tiled = net.tiled(zoom)
-    edges = cut(packed_edges(tiled).select("u", "v", "tile_u", F.col("tile_v").alias("tile"), "mode", "len_mm", "ride_ms", "open", "trips").repartition("tile"))
-    labels = cut(_seed(tiled, queries))
-    sink = f"{_shared(spark)}/released-{uuid.uuid4().hex}" if release else None
-    rounds: list[dict] = []
-    while True:
-        active = labels.filter("fresh").select("tile").distinct()
-        state = labels.filter("fresh").agg(F.count("*").alias("frontier"), F.countDistinct("tile").alias("tiles")).first()
-        if not state["frontier"]:
-            break
-        rounds.append({"frontier": state["frontier"], "tiles": state["tiles"]})
-        own = labels.join(active, "tile", "left_semi").groupBy("tile")
-        found = own.cogroup(edges.join(active, "tile", "left_semi").groupBy("tile")).applyInArrow(kernel.GROUP_MAP, kernel.LABEL)
-        labels = cut(_merge(labels, found))
-        if sink:
-            finished, labels = split_finished(labels, edges)
-            finished.write.mode("append").parquet(sink)
-            labels = cut(labels)
+    edges = cut(packed_edges(tiled).select(F.col("tile_v").alias("tile"), *ARC).repartition("tile"))
+    sink = shared_folder(spark, "released") if release else None
+    flush = (lambda labels: _release(labels, edges, sink)) if release else None
+    labels, rounds = _rounds(cut(_seed(tiled, queries)), lambda active, few: edges, None, flush)
     vertices = labels.select("qid", "vid", "cost_ms")
     if sink and rounds:
         vertices = vertices.unionByName(spark.read.schema(vertices.schema).parquet(sink))
     return Reach(vertices, rounds)
 
 
-def _shared(spark: SparkSession) -> str:
-    return (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="released-")).rstrip("/")
+def _release(labels: DataFrame, edges: DataFrame, sink: str) -> DataFrame:
+    finished, live = split_finished(labels, edges)
+    finished.write.mode("append").parquet(sink)
+    return cut(live)
+
+
+def expand_stored(store: layout.Store, queries: DataFrame, zoom: int = ZOOM, release: bool = False, max_resident: int | None = None) -> Reach:
+    """Tile expansion on a written network: a round reads the tiles with a better label from outside, and nothing else.
+
+    Prefixes prune directories and Morton keys row groups, so a small answer costs a small
+    read whatever the network. Edges of a tile are dropped after the round that read them.
+    With ``release`` finished vertices leave with the stretches of the edges into them, and only
+    the band of labels that can still change is kept. ``max_resident`` bounds the vertices of
+    the tiles that one round holds: the cheapest tiles go first, the others wait, at a zoom raised
+    until the fullest tile of a round fits.
+    """
+    spark = queries.sparkSession
+    ship(spark)
+    if max_resident is not None:
+        zoom = _zoom_for_rounds(spark, store, zoom, max_resident)
+    at = store.vertices(spark).select("vid", address.parent_key(F.col("morton"), store.sort_zoom - zoom).alias("tile"))
+    seed = queries.filter("budget_ms >= 0").join(at, "vid").select("qid", "vid", "tile", F.lit(0).cast("long").alias("cost_ms"), *ASKED, F.lit(True).alias("fresh"))
+    read = lambda tiles, few=None: layout.edges_into(spark, store, tiles, zoom, few)
+    sink = shared_folder(spark, "released") if release else None
+
+    def within(active: DataFrame) -> DataFrame:
+        held = layout.vertices_in(spark, store, active, zoom).groupBy("tile").agg(F.count("*").alias("n"))
+        line = Window.orderBy("least", "tile").rowsBetween(Window.unboundedPreceding, 0)  # a row for each active tile
+        return active.join(held, "tile").withColumn("filled", F.sum("n").over(line)).filter(F.col("filled") <= max_resident).drop("n", "filled")
+
+    band = _Band(spark, store, zoom, queries, sink) if sink else None
+    labels, rounds = _rounds(cut(seed), lambda active, few: read(active, few).select("tile", *ARC), within if max_resident is not None else None, band.flush if band else None)
+    left = labels.select("qid", "vid", "cost_ms")
+    found = parts(left, read(labels, layout.few_tiles(labels)), queries)
+    if sink and rounds:
+        left = left.unionByName(spark.read.schema(left.schema).parquet(f"{sink}/vertices"))
+        found = found.unionByName(spark.read.schema(found.schema).parquet(f"{sink}/stretches"))
+    return Reach(left, rounds, found)
+
+
+class _Band:
+    """What a run with release remembers: for vertices that are not finished, how many of their out-edges were looked at.
+
+    A label below every fresh one of its query is final. The edges into a final vertex are looked
+    at once, and a final vertex all of whose out-edges were looked at is finished: no later round
+    can ask for it, so it leaves with the stretches of the edges into it.
+    """
+
+    def __init__(self, spark: SparkSession, store: layout.Store, zoom: int, queries: DataFrame, sink: str):
+        self.spark, self.store, self.zoom, self.queries, self.sink = spark, store, zoom, queries, sink
+        self.seen: DataFrame | None = None
+        self.counted: DataFrame | None = None
+
+    def flush(self, labels: DataFrame) -> DataFrame:
+        least = labels.filter("fresh").groupBy("qid").agg(F.min("cost_ms").alias("least"))
+        final = cut(labels.join(least, "qid", "left").filter("NOT fresh AND (least IS NULL OR cost_ms < least)").select("qid", "vid", "tile", "cost_ms"))
+        new = final if self.counted is None else final.join(self.counted, ["qid", "vid"], "left_anti")
+        few = layout.few_tiles(final)
+        edges = layout.edges_into(self.spark, self.store, final, self.zoom, few)
+        looked = edges.select("u", "v").join(new.select("qid", F.col("vid").alias("v")), "v").groupBy("qid", F.col("u").alias("vid")).agg(F.count("*").alias("n"))
+        seen = looked if self.seen is None else self.seen.unionByName(looked).groupBy("qid", "vid").agg(F.sum("n").alias("n"))
+        seen = cut(seen)
+        degrees = layout.vertices_in(self.spark, self.store, final, self.zoom, few).select("vid", "out_degree")
+        done = final.join(degrees, "vid").join(seen, ["qid", "vid"], "left").filter("coalesce(n, 0) = out_degree").select("qid", "vid", "cost_ms")
+        done = cut(done)
+        gone = done.select("qid", "vid")
+        self.seen = cut(seen.join(gone, ["qid", "vid"], "left_anti"))
+        self.counted = cut(final.select("qid", "vid").join(gone, ["qid", "vid"], "left_anti"))
+        done.write.mode("append").parquet(f"{self.sink}/vertices")
+        parts(done, edges, self.queries).write.mode("append").parquet(f"{self.sink}/stretches")
+        return cut(labels.join(gone, ["qid", "vid"], "left_anti"))
+
+
+def _zoom_for_rounds(spark: SparkSession, store: layout.Store, zoom: int, most: int) -> int:
+    """The least zoom from ``zoom`` on whose fullest tile holds at most ``most`` vertices."""
+    for z in range(zoom, store.sort_zoom + 1):
+        fullest = store.vertices(spark).groupBy(address.parent_key(F.col("morton"), store.sort_zoom - z)).agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+        if fullest <= most:
+            return z
+    raise ValueError(f"no zoom up to {store.sort_zoom} keeps a tile to {most} vertices")
 
 
 def split_finished(labels: DataFrame, edges: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -122,17 +243,15 @@ def expand_vertices(net: Network, queries: DataFrame, release: bool = False) ->
     edges = cut(packed_edges(net).select("u", "v", "mode", "len_mm", "ride_ms", "open", "trips"))
     seed = queries.filter("budget_ms >= 0").join(net.vertices.select("vid"), "vid", "left_semi")
     labels = cut(seed.select("qid", "vid", F.lit(0).cast("long").alias("tile"), F.lit(0).cast("long").alias("cost_ms"), *ASKED, F.lit(True).alias("fresh")))
-    sink = f"{_shared(spark)}/released-{uuid.uuid4().hex}" if release else None
+    sink = shared_folder(spark, "released") if release else None
     rounds: list[dict] = []
     while count := labels.filter("fresh").count():
         rounds.append({"frontier": count})
         step = labels.filter("fresh").withColumnRenamed("vid", "v").join(edges, "v").withColumn("step", cost_expr(F.col("arrive_ms") - F.col("cost_ms"), F.col("speed_mm_s")))
         found = step.withColumn("total", F.col("cost_ms") + F.col("step")).filter("total <= budget_ms").select("qid", F.col("u").alias("vid"), "tile", F.col("total").alias("cost_ms"), *ASKED, F.lit(True).alias("outside"))
-        labels = cut(_merge(labels, found))
+        labels = cut(_merge(labels.withColumn("fresh", F.lit(False)), found))
         if sink:
-            finished, labels = split_finished(labels, edges)
-            finished.write.mode("append").parquet(sink)
-            labels = cut(labels)
+            labels = _release(labels, edges, sink)
     vertices = labels.select("qid", "vid", "cost_ms")
     if sink and rounds:
         vertices = vertices.unionByName(spark.read.schema(vertices.schema).parquet(sink))
@@ -152,19 +271,37 @@ def expand_whole(net: Network, queries: DataFrame, queries_per_task: int = 16) -
 
 
 def until_size(net: Network, vid: int, size: int, minutes: float = 5, zoom: int = ZOOM) -> DataFrame:
-    """(rank, vid, cost_ms) of the ``size`` nearest vertices: budgets double until enough are reached."""
+    """(rank, vid, cost_ms) of the ``size`` nearest vertices: budgets grow until enough are reached."""
     spark, reached = net.vertices.sparkSession, -1
     while True:
-        found = expand_tiles(net, query(spark, vid, minutes), zoom).vertices
+        found = cut(expand_tiles(net, query(spark, vid, minutes), zoom).vertices)
         count = found.count()
-        if count >= size or count == reached and minutes > 24 * 60:
+        if count >= size or count == reached and minutes >= 12 * 60:
             break
-        reached, minutes = count, 2 * minutes
+        reached, minutes = count, min(4 * minutes, 24 * 60)
     nearest = found.orderBy("cost_ms", "vid").limit(size)
     order = F.row_number().over(Window.orderBy("cost_ms", "vid"))  # at most ``size`` rows
     return nearest.select(order.cast("long").alias("rank"), "vid", "cost_ms")
 
 
+def by_sizes(net: Network, vid: int, sizes: list[int], strategies: dict[str, Callable[[Network, DataFrame], Reach]]) -> DataFrame:
+    """(strategy, n, last_ms) of the answers of given sizes, by each strategy.
+
+    The smaller ones are beginnings of the largest, so one run of each serves all, with the budget that just reaches that.
+    """
+    spark = net.vertices.sparkSession
+    order = F.row_number().over(Window.orderBy("cost_ms", "vid")).cast("long")  # at most the largest size
+    nearest = lambda found: found.orderBy("cost_ms", "vid").limit(max(sizes)).select("cost_ms", order.alias("n"))
+    last = nearest(expand_whole(net, query(spark, vid, 24 * 60)).vertices).filter(F.col("n").isin(sizes)).agg(F.max("cost_ms")).first()[0]
+    if last is None:
+        return spark.createDataFrame([], "strategy string, n bigint, last_ms bigint")
+    asked, every = query(spark, vid, last / MINUTE), None
+    for name, strategy in strategies.items():
+        one = nearest(strategy(net, asked).vertices).filter(F.col("n").isin(sizes)).select(F.lit(name).alias("strategy"), "n", F.col("cost_ms").alias("last_ms"))
+        every = one if every is None else every.unionByName(one)
+    return every
+
+
 def zoom_for_cap(net: Network, zoom: int, most: int) -> int:
     """The least zoom from ``zoom`` on whose fullest tile holds at most ``most`` vertices."""
     from .load import occupied_tiles

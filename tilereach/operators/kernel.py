@@ -75,7 +75,7 @@ def solve(tile: int, labels: pa.Table, edges: pa.Table) -> pa.Table:
 
 
 def group_map(key: tuple, labels: pa.Table, edges: pa.Table) -> pa.Table:
-    return solve(key[0].as_py(), labels, edges)
+    return solve(key[0].as_py(), labels, edges)  # the key is the tile, then its salt
 
 
 GROUP_MAP: Callable = group_map

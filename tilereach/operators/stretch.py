@@ -10,14 +10,19 @@ from ..sources.networks import Network
 
 
 def stretches(vertices: DataFrame, net: Network, queries: DataFrame) -> DataFrame:
-    """(qid, eid, u, v, from_mm, to_mm) of every walkable edge into a reached vertex.
+    """(qid, eid, u, v, from_mm, to_mm) of every walkable edge of a network into a reached vertex."""
+    return parts(vertices, net.edges, queries)
+
+
+def parts(vertices: DataFrame, edges: DataFrame, queries: DataFrame) -> DataFrame:
+    """The same for edges from anywhere.
 
     The part starts where the cost is just the budget, at 0 if the whole edge fits. On a
     gated edge the walk ends when its gate closes, if that is before the wanted arrival,
     and cannot start before it opens; the interval that lets one walk from farthest counts.
     """
     asked = queries.select("qid", "arrive_ms", "budget_ms", "speed_mm_s")
-    into = net.edges.filter(F.col("mode").isin(*CONTINUOUS)).join(vertices.withColumnRenamed("vid", "v"), "v").join(asked, "qid")
+    into = edges.filter(F.col("mode").isin(*CONTINUOUS)).join(vertices.withColumnRenamed("vid", "v"), "v").join(asked, "qid")
     left, x = F.col("budget_ms") - F.col("cost_ms"), F.col("arrive_ms") - F.col("cost_ms")
     gate = F.transform("open", lambda i: F.least(left - (x - F.least(x, i["b"])), F.least(x, i["b"]) - i["a"]))
     time = F.when(F.col("open").isNull(), left).otherwise(F.array_max(gate))
@@ -26,8 +31,8 @@ def stretches(vertices: DataFrame, net: Network, queries: DataFrame) -> DataFram
     return into.filter(time >= 0).select("qid", "eid", "u", "v", start.cast("long").alias("from_mm"), F.col("len_mm").alias("to_mm"))
 
 
-def size(vertices: DataFrame, parts: DataFrame) -> DataFrame:
+def size(vertices: DataFrame, found: DataFrame) -> DataFrame:
     """(qid, vertices, stretches, length_mm)."""
     counted = vertices.groupBy("qid").agg(F.count("*").alias("vertices"))
-    length = parts.groupBy("qid").agg(F.count("*").alias("stretches"), F.sum(F.col("to_mm") - F.col("from_mm")).alias("length_mm"))
+    length = found.groupBy("qid").agg(F.count("*").alias("stretches"), F.sum(F.col("to_mm") - F.col("from_mm")).alias("length_mm"))
     return counted.join(length, "qid", "left").select("qid", "vertices", F.coalesce("stretches", F.lit(0)).alias("stretches"), F.coalesce("length_mm", F.lit(0)).alias("length_mm"))

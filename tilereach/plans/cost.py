@@ -15,6 +15,7 @@ from pyspark.sql.window import Window
 
 from ..functions import address
 from ..lineage import cut
+from ..operators.trips import running_best
 from ..sources.networks import Network
 
 COST_BAND = 1 << 14
@@ -121,26 +122,59 @@ def requests(steps: DataFrame, net: Network, zooms: list[int], last: DataFrame,
     return tile.unionByName(vertex).unionByName(last.select("qid", by, F.lit("whole").alias("strategy"), F.lit(-1).alias("z"), F.lit(1).cast("long").alias("requests")))
 
 
-def edges_loaded(steps: DataFrame, net: Network, zooms: list[int]) -> DataFrame:
-    """(qid, strategy, z, resident_e): edges ever in memory."""
-    tiles = tiles_of(net, zooms)
-    loads = load_steps(steps, tiles).select("qid", "z", "tile")
-    ends = net.edges.select("eid", F.explode(F.array("u", "v")).alias("vid")).join(tiles, "vid").join(loads, ["z", "tile"])
-    tile = ends.select("qid", "z", "eid").distinct().groupBy("qid", "z").agg(F.count("*").alias("resident_e")).select("qid", F.lit("tile").alias("strategy"), "z", "resident_e")
-    vertex = net.edges.join(steps.select("qid", F.col("vid").alias("v")), "v").groupBy("qid").agg(F.count("*").alias("resident_e")).select("qid", F.lit("vertex").alias("strategy"), F.lit(-1).alias("z"), "resident_e")
-    whole = steps.select("qid").distinct().crossJoin(net.edges.agg(F.count("*").alias("resident_e"))).select("qid", F.lit("whole").alias("strategy"), F.lit(-1).alias("z"), "resident_e")  # one row
+def edge_enter_steps(steps: DataFrame, net: Network, zooms: list[int]) -> DataFrame:
+    """(qid, strategy, z, eid, u, v, system, step): when each edge comes into memory.
+
+    With tiles that is the first load of a tile that holds one of its ends, with vertices
+    the step of its head. The whole network comes at the first step.
+    """
+    tiles, named = tiles_of(net, zooms), net.edges.select("eid", "u", "v", "system")
+    loads = load_steps(steps, tiles)
+    ends = named.select("*", F.explode(F.array("u", "v")).alias("vid")).join(tiles, "vid").join(loads, ["z", "tile"])
+    tile = ends.groupBy("qid", "z", "eid", "u", "v", "system").agg(F.min("step").alias("step")).select("qid", F.lit("tile").alias("strategy"), "z", "eid", "u", "v", "system", "step")
+    vertex = named.join(steps.select("qid", F.col("vid").alias("v"), "step"), "v").select("qid", F.lit("vertex").alias("strategy"), F.lit(-1).alias("z"), "eid", "u", "v", "system", "step")
+    whole = named.crossJoin(steps.select("qid").distinct()).select("qid", F.lit("whole").alias("strategy"), F.lit(-1).alias("z"), "eid", "u", "v", "system", F.lit(1).cast("long").alias("step"))  # one row a query
     return tile.unionByName(vertex).unionByName(whole)
 
 
+def edge_traces(steps: DataFrame, net: Network, zooms: list[int]) -> DataFrame:
+    """(qid, strategy, z, step, keep, release): resident edges after each change; with release an edge leaves after the step that looked at it."""
+    enter = edge_enter_steps(steps, net, zooms)
+    heads = steps.select("qid", F.col("vid").alias("v"), (F.col("step") + 1).alias("at"))
+    leave = enter.join(heads, ["qid", "v"]).select("qid", "strategy", "z", F.col("at").alias("step"), F.lit(1).cast("long").alias("x"))
+    keys = ["qid", "strategy", "z"]
+    both = enter.select(*keys, "step", F.lit(1 << 31).alias("x")).unionByName(leave)
+    found = running(both, keys, "x", "x")
+    entered, left = F.shiftright("x", 31), F.col("x").bitwiseAND(F.lit((1 << 31) - 1))
+    return found.select(*keys, "step", entered.alias("keep"), (entered - left).alias("release"))
+
+
+def fetched(steps: DataFrame, net: Network, zooms: list[int], last: DataFrame, by: str) -> DataFrame:
+    """(qid, by, strategy, z, rows, trips): edges that came into memory up to each limit, and the packed trips on them."""
+    trips = running_best(net.schedule).groupBy("u", "v", "system").agg(F.count("*").alias("trips"))
+    enter = edge_enter_steps(steps, net, zooms).join(trips, ["u", "v", "system"], "left").join(last, "qid")
+    inside = F.col("step") <= F.col("last")
+    return enter.groupBy("qid", by, "strategy", "z").agg(F.count(F.when(inside, 1)).alias("rows"), F.coalesce(F.sum(F.when(inside, F.col("trips"))), F.lit(0)).alias("trips"))
+
+
+def relaxations(steps: DataFrame, net: Network, last: DataFrame, by: str) -> DataFrame:
+    """(qid, by, relaxations): edges that were looked at up to each limit, one for each edge into a settled vertex, whatever the strategy."""
+    looked = net.edges.select("v").join(steps.select("qid", F.col("vid").alias("v"), "step"), "v").join(last, "qid")
+    return looked.groupBy("qid", by).agg(F.count(F.when(F.col("step") <= F.col("last"), 1)).alias("relaxations"))
+
+
 def model_bytes(vertices: Column, edges: Column, trips: Column) -> Column:
     return vertices * VERTEX_BYTES + edges * EDGE_BYTES + trips * TRIP_BYTES
 
 
 def plateaus(trace: DataFrame, column: str) -> DataFrame:
-    """(plateau_id, first_step, last_step, value) of the stretches of equal value in a trace (step, column)."""
-    line = Window.orderBy("step")
-    changed = trace.withColumn("new", F.coalesce((F.col(column) != F.lag(column).over(line)).cast("int"), F.lit(1)))
-    return changed.withColumn("plateau_id", F.sum("new").over(line)).groupBy("plateau_id").agg(F.min("step").alias("first_step"), F.max("step").alias("last_step"), F.max(column).alias(column))
+    """(qid, plateau_id, first_step, last_step, value) of a value that only grows, as resident vertices without release, in a trace (qid, step, column).
+
+    last_step is null for the last one. There is one row for each load, so the rows of a query are few.
+    """
+    first = trace.groupBy("qid", column).agg(F.min("step").alias("first_step"))
+    line = Window.partitionBy("qid").orderBy("first_step")
+    return first.select("qid", F.row_number().over(line).cast("long").alias("plateau_id"), "first_step", (F.lead("first_step").over(line) - 1).alias("last_step"), column)
 
 
 def predicted_ms(requests: Column, rows: Column, relaxations: Column, latency_ms: float, row_us: float, relax_us: float) -> Column:

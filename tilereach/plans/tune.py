@@ -19,7 +19,7 @@ def best_zoom(sweep: DataFrame, agg: str = "mean", tolerance: float = 0.02) -> D
     return best.select("z", "score", F.rank().over(Window.orderBy("score")).cast("long").alias("rank"), (F.col("z") == F.col("best_z")).alias("chosen"))
 
 
-def zoom_for(sweep: DataFrame, max_resident: int) -> DataFrame:
-    """(z, cost): of the zooms whose peak fits, the cheapest in a sweep (z, cost, peak)."""
-    fits = sweep.filter(F.col("peak") <= max_resident)
-    return fits.orderBy("cost", F.desc("z")).limit(1).select("z", "cost")
+def zoom_for(sweep: DataFrame, by: list[str]) -> DataFrame:
+    """(by, z): of the zooms whose peak fits the cap, the cheapest in a sweep (by, z, cost, peak, cap); the larger one on ties."""
+    fits = sweep.filter(F.col("peak") <= F.col("cap"))
+    return fits.groupBy(*by).agg(F.min(F.struct("cost", (-F.col("z")).alias("less"))).alias("m")).select(*by, (-F.col("m.less")).alias("z"))

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 import pandas as pd
@@ -12,6 +11,7 @@ from pyspark.sql.window import Window, WindowSpec
 
 from ..functions import address
 from ..functions.transfer import walk_ms
+from ..lineage import shared_folder
 from ..operators import expand, stretch, trips
 from ..registry import register
 from ..shipping import ship
@@ -50,8 +50,7 @@ register("scan_counts", scan_counts, " UNION ALL ".join(f"SELECT '{t}' AS table_
 
 
 def _folder(spark: SparkSession) -> str:
-    root = (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="exchange-")).rstrip("/")
-    return f"{root}/exchange-{uuid.uuid4().hex}"
+    return shared_folder(spark, "exchange")
 
 
 def _roundtrip(kind: str):
@@ -72,7 +71,7 @@ def layout_rowcounts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edges for each directory of the clustered layout."""
     path = _folder(spark)
     layout.write(networks.grid(spark, sf_dir), path)
-    return spark.read.parquet(path).groupBy(F.col("tile_prefix").cast("long").alias("tile_prefix")).agg(F.count("*").alias("n"))
+    return spark.read.parquet(f"{path}/edges").groupBy(F.col("tile_prefix").cast("long").alias("tile_prefix")).agg(F.count("*").alias("n"))
 
 
 register("layout_rowcounts", layout_rowcounts, f"{NET}, t AS ({sql.tile_of('12')}) SELECT tile AS tile_prefix, count(*) AS n FROM edge JOIN t ON t.vid = v GROUP BY ALL")

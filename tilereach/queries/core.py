@@ -9,7 +9,7 @@ from .. import registry
 from ..functions import address
 from ..functions.transfer import cost_expr
 from ..operators import adaptive, expand, load, stretch, trips
-from ..sources import networks
+from ..sources import layout, networks
 from . import sql
 
 NINE_S = 32400
@@ -188,22 +188,22 @@ def all_event_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def event_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Requests of every 500th of the first 10,000 events, as its SQL has them; ``all_event_queries`` has every event."""
-    return all_event_queries(spark, sf_dir).filter("qid % 500 = 0 AND qid < 10000")
+    """The stated query set of searches: the requests of events whose id is divisible by 50, against the whole network."""
+    return all_event_queries(spark, sf_dir).filter("qid % 50 = 0")
 
 
-EVENT_QUERIES = """asked AS (
-  SELECT event_id AS qid, (user_id * 10) % (SELECT count(*) FROM customer) AS vid, epoch_us(ts) % 86400000000 // 1000 AS arrive,
-    (5 + CAST(props ->> '$.k' AS BIGINT) % 56) * 60000 AS budget, 1333::BIGINT AS speed
-  FROM events WHERE event_id % 500 = 0 AND event_id < 10000)"""
+_REQUESTS = """SELECT event_id AS qid, (user_id * 10) % (SELECT count(*) FROM customer) AS vid, epoch_us(ts) % 86400000000 // 1000 AS arrive,
+    (5 + CAST(props ->> '$.k' AS BIGINT) % 56) * 60000 AS budget, 1333::BIGINT AS speed FROM events"""
+EVENT_QUERIES = f"asked AS ({_REQUESTS} WHERE event_id % 50 = 0)"
 
 
 def iso_batch_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return expand.expand_tiles(networks.grid(spark, sf_dir), event_queries(spark, sf_dir), 14).vertices
+    """Answers to many requests at once; a budget may reach into the day before."""
+    return expand.expand_tiles(networks.grid(spark, sf_dir).with_day_before(), event_queries(spark, sf_dir), 14).vertices
 
 
-register("iso_batch_events", iso_batch_events, sql.reach(queries=EVENT_QUERIES) + " SELECT qid, vid, d AS cost_ms FROM iso")
-register("events_to_queries", event_queries, f"WITH {EVENT_QUERIES} SELECT qid, vid, arrive AS arrive_ms, budget AS budget_ms, speed AS speed_mm_s FROM asked")
+register("iso_batch_events", iso_batch_events, sql.reach(queries=EVENT_QUERIES, arc=sql.ARC_OF_TWO_DAYS) + " SELECT qid, vid, d AS cost_ms FROM iso")
+register("events_to_queries", all_event_queries, f"SELECT qid, vid, arrive AS arrive_ms, budget AS budget_ms, speed AS speed_mm_s FROM ({_REQUESTS})")
 
 
 def iso_all_events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -211,9 +211,49 @@ def iso_all_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return expand.expand_tiles(networks.grid(spark, sf_dir).with_day_before(), all_event_queries(spark, sf_dir), 14).vertices
 
 
-# No SQL: tests compare with brute force.
+# No SQL: it takes too long over all events; tests compare with brute force.
 register("iso_all_events", iso_all_events)
-register("all_events_to_queries", all_event_queries)
+
+
+def _iso_stored(network: str = "grid", zoom: int = 15, minutes: float = 15, **how):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        store = layout.stored(spark, sf_dir, network)
+        return expand.expand_stored(store, expand.query(spark, store.centre, minutes), zoom, **how).vertices.select("vid", "cost_ms")
+
+    return run
+
+
+register("iso_tile_stored", _iso_stored(), ISO_15)
+register("iso_tile_stored_release", _iso_stored(release=True), ISO_15)
+register("iso_tile_stored_capped", _iso_stored(zoom=14, max_resident=200), ISO_15)
+for _name in ("radial", "gated"):
+    register(f"iso_tile_stored_{_name}", _iso_stored(_name, release=True), sql.reach(_name) + " SELECT vid, d AS cost_ms FROM iso")
+
+
+def edges_into_tile_stored(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The pruned read of one tile."""
+    store = layout.stored(spark, sf_dir)
+    at = layout.tiled(store.vertices(spark), store, 15).filter(F.col("vid") == store.centre).select("tile")
+    return layout.edges_into(spark, store, at, 15, layout.few_tiles(at)).select("eid", "u", "v")
+
+
+register("edges_into_tile_stored", edges_into_tile_stored, f"{_TILED} SELECT eid, u, v FROM edge JOIN t b ON b.vid = v, c WHERE b.tile = c.tile")
+
+
+def tile_reads(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What tile expansion reads of the stored network for five minutes, and what there is."""
+    store = layout.stored(spark, sf_dir)
+    found = expand.expand_stored(store, expand.query(spark, store.centre, 5), 15)
+    tiles = spark.createDataFrame([(t,) for t in sorted({t for r in found.rounds for t in r["active"] or []})], "tile bigint")
+    few = layout.few_tiles(tiles)
+    read = layout.edges_into(spark, store, tiles, 15, few).agg(F.count("*").alias("edges"), F.countDistinct("tile_prefix").alias("prefixes"))
+    whole = store.edges(spark).agg(F.count("*").alias("all_edges"), F.countDistinct("tile_prefix").alias("all_prefixes"))
+    return read.crossJoin(whole).select(F.lit(len(few or [])).cast("long").alias("tiles"), "*")  # one row each
+
+
+register("tile_reads", tile_reads, sql.reach(minutes=5) + f""", t AS ({sql.tile_of('15')}), p AS (SELECT vid, tile, tile // 64 AS prefix FROM t), l AS (SELECT DISTINCT tile FROM t JOIN iso USING (vid)),
+e AS (SELECT p.* FROM edge JOIN p ON p.vid = v) SELECT (SELECT count(*) FROM l) AS tiles, count(*) FILTER (tile IN (SELECT tile FROM l)) AS edges, count(DISTINCT prefix) FILTER (tile IN (SELECT tile FROM l)) AS prefixes,
+  count(*) AS all_edges, count(DISTINCT prefix) AS all_prefixes FROM e""")
 
 
 def iso_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -221,6 +261,12 @@ def iso_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
     return expand.until_size(net, net.centre, 100)
 
 
+def stretches_released(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Stretches as a run with release writes them, round by round."""
+    store = layout.stored(spark, sf_dir)
+    return expand.expand_stored(store, expand.query(spark, store.centre), 15, release=True).stretches.select("u", "v", "from_mm", "to_mm")
+
+
 register("iso_by_size", iso_by_size, sql.reach(minutes=60) + " SELECT row_number() OVER (ORDER BY d, vid) AS rank, vid, d AS cost_ms FROM iso QUALIFY rank <= 100")
 
 
@@ -238,3 +284,4 @@ _WALK = "((e.len_mm * 1000 + 1332) // 1333)"
 STRETCH = """ SELECT u, v, CASE WHEN {step} <= {b} THEN 0 ELSE greatest(0, least(e.len_mm, e.len_mm - (({b} - d - {wait}) * 1333) // 1000)) END AS from_mm, e.len_mm AS to_mm
 FROM iso JOIN edge e ON e.v = iso.vid WHERE e.mode IN ('csct', 'csdt') AND ({step} <= {b} OR ({b} - d - {wait}) >= 0 AND least(32400000 - d, coalesce(e.to_ms, 32400000)) >= coalesce(e.from_ms, 0))"""
 register("stretches", stretches("grid"), sql.reach() + f" SELECT u, v, greatest(0, len_mm - ((900000 - d) * 1333) // 1000) * CAST(d + {_WALK} > 900000 AS BIGINT) AS from_mm, len_mm AS to_mm FROM iso JOIN edge e ON e.v = iso.vid WHERE mode = 'csct'")
+register("stretches_released", stretches_released, registry.oracle_sql()["stretches"])

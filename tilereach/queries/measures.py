@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import registry
 from ..operators import circle, expand, load, stretch
-from ..plans import cost, tune
+from ..plans import cost, runtime, tune
 from ..sources import networks
 from . import sql
 
@@ -27,9 +27,16 @@ def settled(net: networks.Network, minutes: float = 60) -> DataFrame:
     return cost.cut_steps(expand.expand_tiles(net, expand.query(net.vertices.sparkSession, net.centre, minutes), 13).vertices)
 
 
+_SETTLED: dict[tuple[str, str, str], tuple[networks.Network, DataFrame]] = {}
+
+
 def _grid(spark: SparkSession, sf_dir: str, name: str = "grid") -> tuple[networks.Network, DataFrame]:
-    net = networks.NETWORKS[name](spark, sf_dir)
-    return net, settled(net)
+    """A network and its settled order of an hour, written once in an application for the many measures of them."""
+    key = spark.sparkContext.applicationId, sf_dir, name
+    if key not in _SETTLED:
+        net = runtime.loaded(networks.NETWORKS[name](spark, sf_dir))
+        _SETTLED[key] = net, settled(net)
+    return _SETTLED[key]
 
 
 def _mins(frame: DataFrame) -> DataFrame:
@@ -57,7 +64,19 @@ trace AS (SELECT strategy, z, step, CAST(sum(a) OVER w AS BIGINT) AS keep, CAST(
 peak AS (SELECT mins, strategy, z, max(keep) AS peak, max(release) AS peak_release FROM lim JOIN trace ON step <= last GROUP BY ALL),
 req AS (
   SELECT mins, 'tile' AS strategy, z, count(*) FILTER (step <= last) AS requests FROM lim, ld GROUP BY mins, z
-  UNION ALL SELECT mins, 'vertex', -1, last FROM lim UNION ALL SELECT mins, 'whole', -1, 1 FROM lim)"""
+  UNION ALL SELECT mins, 'vertex', -1, last FROM lim UNION ALL SELECT mins, 'whole', -1, 1 FROM lim),
+tr AS (SELECT u, v, system, count(*) AS trips FROM (
+  SELECT o.* FROM (SELECT u, v, system, arr_s, max(dep_s) AS dep_s FROM schedule WHERE service_day <= 5 GROUP BY ALL) o
+  QUALIFY dep_s > coalesce(max(dep_s) OVER (PARTITION BY u, v, system ORDER BY arr_s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), -1)) GROUP BY ALL),
+ee AS (
+  SELECT 'tile' AS strategy, z, eid, v, min(step) AS step FROM (SELECT z, eid, edge.v, ld.step FROM edge JOIN t ON t.vid = edge.u JOIN ld USING (z, tile) UNION ALL SELECT z, eid, edge.v, ld.step FROM edge JOIN t ON t.vid = edge.v JOIN ld USING (z, tile)) GROUP BY ALL
+  UNION ALL SELECT 'vertex', -1, eid, v, s.step FROM edge JOIN s ON s.vid = v UNION ALL SELECT 'whole', -1, eid, v, 1 FROM edge),
+ek AS (SELECT strategy, z, step, sum(a) AS a, sum(b) AS b FROM (
+  SELECT strategy, z, step, 1 AS a, 0 AS b FROM ee UNION ALL SELECT strategy, z, s.step + 1, 0, 1 FROM ee JOIN s ON s.vid = ee.v) GROUP BY ALL),
+etrace AS (SELECT strategy, z, step, CAST(sum(a) OVER w AS BIGINT) AS keep, CAST(sum(a - b) OVER w AS BIGINT) AS release FROM ek WINDOW w AS (PARTITION BY strategy, z ORDER BY step)),
+epeak AS (SELECT mins, strategy, z, max(keep) AS peak, max(release) AS peak_release FROM lim JOIN etrace ON step <= last GROUP BY ALL),
+fetched AS (SELECT mins, strategy, z, count(*) AS rows, CAST(coalesce(sum(trips), 0) AS BIGINT) AS trips FROM lim, ee JOIN edge USING (eid) LEFT JOIN tr ON tr.u = edge.u AND tr.v = edge.v AND tr.system = edge.system WHERE step <= last GROUP BY ALL),
+looked AS (SELECT mins, count(*) AS relaxations FROM lim, edge JOIN s ON s.vid = edge.v WHERE step <= last GROUP BY mins)"""
 
 
 STEPS = steps_sql()
@@ -71,13 +90,6 @@ def _peaks(net: networks.Network, steps: DataFrame, zooms: list[int] = ZOOMS) ->
     return _mins(cost.peaks(cost.vertex_traces(steps, net, zooms), cost.limits(steps, BUDGETS), "budget_ms"))
 
 
-def requests_by_budget(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _requests(*_grid(spark, sf_dir), [15]).select("mins", "strategy", "requests")
-
-
-register("requests_by_budget", requests_by_budget, f"{STEPS} SELECT mins, strategy, requests FROM req WHERE z IN (-1, 15)")
-register("zoom_sweep_requests", lambda s, d: _requests(*_grid(s, d)).filter("strategy = 'tile'").select("z", "mins", "requests"), f"{STEPS} SELECT z, mins, requests FROM req WHERE strategy = 'tile'")
-register("zoom_sweep_peak", lambda s, d: _peaks(*_grid(s, d)).filter("strategy = 'tile'").select("z", "mins", "peak", "peak_release"), f"{STEPS} SELECT z, mins, peak, peak_release FROM peak WHERE strategy = 'tile'")
 
 
 def memory_trace_tile_release(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -88,69 +100,63 @@ def memory_trace_tile_release(spark: SparkSession, sf_dir: str) -> DataFrame:
 register("memory_trace_tile_release", memory_trace_tile_release, f"{STEPS} SELECT step, release AS resident_v FROM trace, lim WHERE strategy = 'tile' AND z = 15 AND mins = 15 AND step <= last")
 
 
-def peak_by_budget(spark: SparkSession, sf_dir: str) -> DataFrame:
-    net, steps = _grid(spark, sf_dir)
+def peak_by_budget(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    net, steps = _grid(spark, sf_dir, name)
     found = _peaks(net, steps, [15])
     release = found.select("mins", F.concat("strategy", F.lit("+release")).alias("strategy"), F.col("peak_release").alias("peak"))
     whole = _mins(cost.limits(steps, BUDGETS)).select("mins", F.lit("whole").alias("strategy")).crossJoin(net.vertices.agg(F.count("*").alias("peak")))  # one row
     return found.select("mins", "strategy", "peak").unionByName(release).unionByName(whole)
 
 
-register("peak_by_budget", peak_by_budget, f"""{STEPS} SELECT mins, strategy, peak FROM peak WHERE z IN (-1, 15) UNION ALL SELECT mins, strategy || '+release', peak_release FROM peak WHERE z IN (-1, 15)
-UNION ALL SELECT mins, 'whole', (SELECT count(*) FROM vertex) FROM lim""")
 
 
-def peak_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
-    net, steps = _grid(spark, sf_dir)
+def peak_by_size(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    net, steps = _grid(spark, sf_dir, name)
     sizes = steps.groupBy("qid").agg(F.count("*").alias("k")).select("qid", F.explode(F.array(*(F.lit(n).cast("long") for n in SIZES))).alias("n"), "k").filter("n <= k").select("qid", "n", F.col("n").alias("last"))
     return cost.peaks(cost.vertex_traces(steps, net, [15]), sizes, "n").select("n", "strategy", "peak", "peak_release")
 
 
-register("peak_by_size", peak_by_size, f"{STEPS} SELECT n, strategy, max(keep) AS peak, max(release) AS peak_release FROM (SELECT unnest({SIZES}) AS n), trace WHERE z IN (-1, 15) AND step <= n AND n <= (SELECT count(*) FROM s) GROUP BY ALL")
 
 
-def release_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _peaks(*_grid(spark, sf_dir), [15]).select("mins", F.col("strategy").alias("family"), F.col("peak").alias("peak_keep"), "peak_release")
 
 
-register("release_gain", release_gain, f"{STEPS} SELECT mins, strategy AS family, peak AS peak_keep, peak_release FROM peak WHERE z IN (-1, 15)")
+def _edge_peaks(net: networks.Network, steps: DataFrame) -> DataFrame:
+    return _mins(cost.peaks(cost.edge_traces(steps, net, [15]), cost.limits(steps, BUDGETS), "budget_ms"))
 
 
-def edge_peak(spark: SparkSession, sf_dir: str) -> DataFrame:
+def edge_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Resident edges of the tile strategy after each change, with and without release."""
     net, steps = _grid(spark, sf_dir)
-    return cost.edges_loaded(steps.filter(F.col("cost_ms") <= 15 * expand.MINUTE), net, [15]).select("strategy", "resident_e")
+    found = cost.edge_traces(steps, net, [15]).filter("strategy = 'tile'").join(cost.limits(steps, [15 * expand.MINUTE]), "qid").filter("step <= last")
+    return found.select("step", F.col("keep").alias("resident_e"), F.col("release").alias("resident_e_release"))
 
 
-EDGES = """, s15 AS (SELECT * FROM s WHERE d <= 900000), l15 AS (SELECT DISTINCT tile FROM s15 JOIN t USING (vid) WHERE z = 15), t15 AS (SELECT vid, tile IN (SELECT tile FROM l15) AS here FROM t WHERE z = 15),
-loaded AS (
-  SELECT 'tile' AS strategy, count(*) AS resident_e FROM edge JOIN t15 a ON a.vid = u JOIN t15 b ON b.vid = v WHERE a.here OR b.here
-  UNION ALL SELECT 'vertex', count(*) FROM edge JOIN s15 ON s15.vid = v UNION ALL SELECT 'whole', count(*) FROM edge)"""
-register("edge_peak", edge_peak, f"{STEPS}{EDGES} SELECT * FROM loaded")
+register("edge_trace", edge_trace, f"{STEPS} SELECT step, keep AS resident_e, release AS resident_e_release FROM etrace, lim WHERE strategy = 'tile' AND z = 15 AND mins = 15 AND step <= last")
 
 
-def bytes_model(spark: SparkSession, sf_dir: str) -> DataFrame:
-    net, steps = _grid(spark, sf_dir)
-    edges = cost.edges_loaded(steps.filter(F.col("cost_ms") <= 15 * expand.MINUTE), net, [15]).select("strategy", "resident_e")
-    peak = _peaks(net, steps, [15]).filter("mins = 15").select("strategy", "peak")
-    peak = peak.unionByName(net.vertices.agg(F.count("*").alias("peak")).select(F.lit("whole").alias("strategy"), "peak"))
-    return peak.join(edges, "strategy").select("strategy", cost.model_bytes(F.col("peak"), F.col("resident_e"), F.lit(0)).cast("long").alias("bytes"))
-
+def _fetched(net: networks.Network, steps: DataFrame, zooms: list[int]) -> DataFrame:
+    return _mins(cost.fetched(steps, net, zooms, cost.limits(steps, BUDGETS), "budget_ms"))
 
-register("bytes_model", bytes_model, f"{STEPS}{EDGES} SELECT strategy, peak * 48 + resident_e * 64 AS bytes FROM loaded JOIN (SELECT strategy, peak FROM peak WHERE mins = 15 AND z IN (-1, 15) UNION ALL SELECT 'whole', count(*) FROM vertex) USING (strategy)")
 
+def _bytes(name: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        net, steps = _grid(spark, sf_dir, name)
+        peak = _peaks(net, steps, [15]).filter("mins = 15").select("strategy", "peak")
+        peak = peak.unionByName(net.vertices.agg(F.count("*").alias("peak")).select(F.lit("whole").alias("strategy"), "peak"))
+        held = _fetched(net, steps, [15]).filter("mins = 15").select("strategy", "rows", "trips")
+        return peak.join(held, "strategy").select("strategy", cost.model_bytes(F.col("peak"), F.col("rows"), F.col("trips")).cast("long").alias("bytes"))
 
-def memory_plateaus(spark: SparkSession, sf_dir: str) -> DataFrame:
-    net, steps = _grid(spark, sf_dir)
-    trace = cost.vertex_traces(steps, net, [15]).filter("strategy = 'tile'").select("step", F.col("keep").alias("resident_v"))
-    every = steps.select("step").join(trace, "step", "left")
-    from pyspark.sql.window import Window
+    return run
 
-    filled = every.withColumn("resident_v", F.last("resident_v", ignorenulls=True).over(Window.orderBy("step")))
-    return cost.plateaus(filled, "resident_v")
 
+def _plateaus(name: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        net, steps = _grid(spark, sf_dir, name)
+        trace = cost.vertex_traces(steps, net, [15]).filter("strategy = 'tile'").select("qid", "step", F.col("keep").alias("resident_v"))
+        ends = steps.groupBy("qid").agg(F.max("step").alias("end"))
+        return cost.plateaus(trace, "resident_v").join(ends, "qid").select("plateau_id", "first_step", F.coalesce("last_step", "end").alias("last_step"), "resident_v")
 
-register("memory_plateaus", memory_plateaus, f"""{STEPS}, f AS (SELECT s.step, last_value(keep IGNORE NULLS) OVER (ORDER BY s.step) AS resident_v FROM s LEFT JOIN (SELECT * FROM trace WHERE strategy = 'tile' AND z = 15) k ON k.step = s.step)
-SELECT row_number() OVER (ORDER BY min(step)) AS plateau_id, min(step) AS first_step, max(step) AS last_step, resident_v FROM f GROUP BY resident_v""")
+    return run
 
 
 def tile_waste(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -175,61 +181,65 @@ c AS (SELECT 'by id' AS layout, z, tile, count(DISTINCT b1) AS b, count(*) AS r
 SELECT layout, z, CAST(sum(b) AS BIGINT) AS blocks, CAST(sum(r) AS BIGINT) AS rows FROM c GROUP BY ALL""")
 
 
-def _model(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(z, mins, requests, peak, cost): predicted milliseconds of the tile strategy."""
-    net, steps = _grid(spark, sf_dir)
-    both = _requests(net, steps).join(_peaks(net, steps), ["qid", "budget_ms", "mins", "strategy", "z"]).filter("strategy = 'tile'")
-    return both.select("z", "mins", "requests", "peak", cost.predicted_ms(F.col("requests"), F.col("peak"), F.lit(0), LATENCY_MS, ROW_US, RELAX_US).alias("cost"))
+def _costs(net: networks.Network, steps: DataFrame, zooms: list[int] = ZOOMS) -> DataFrame:
+    """(mins, strategy, z, requests, rows, relaxations, peak): what the model prices; peak is null for the whole network."""
+    keys = ["qid", "budget_ms", "mins", "strategy", "z"]
+    looked = cost.relaxations(steps, net, cost.limits(steps, BUDGETS), "budget_ms")
+    found = _requests(net, steps, zooms).join(_fetched(net, steps, zooms), keys).join(looked, ["qid", "budget_ms"])
+    return found.join(_peaks(net, steps, zooms), keys, "left").select("mins", "strategy", "z", "requests", "rows", "relaxations", "peak")
 
 
-MODEL = f", model AS (SELECT z, mins, requests, peak, requests * {LATENCY_MS}::DOUBLE + peak * {ROW_US}::DOUBLE / 1000 AS cost FROM req JOIN peak USING (mins, strategy, z) WHERE strategy = 'tile')"
+def _priced(latency_ms: Column | float) -> Column:
+    return cost.predicted_ms(F.col("requests"), F.col("rows"), F.col("relaxations"), latency_ms, ROW_US, RELAX_US)
 
 
-def _best(agg: str):
-    return lambda s, d: tune.best_zoom(_model(s, d), agg).select("z", F.round("score", 6).alias("score"), "rank", "chosen")
+def _model(spark: SparkSession, sf_dir: str, name: str = "grid") -> DataFrame:
+    """(z, mins, cost): predicted milliseconds of the tile strategy."""
+    return _costs(*_grid(spark, sf_dir, name)).filter("strategy = 'tile'").withColumn("cost", _priced(LATENCY_MS))
 
 
-for _agg, _sql in (("mean", "avg"), ("median", "median")):
-    register(f"zoom_best_{_agg}", _best(_agg), f"""{STEPS}{MODEL}, sc AS (SELECT z, {_sql}(cost) AS score FROM model GROUP BY z)
-    SELECT z, round(score, 6) AS score, rank() OVER (ORDER BY score) AS rank, z = (SELECT max(z) FROM sc WHERE score <= (SELECT min(score) FROM sc) * 1.02) AS chosen FROM sc""")
+PRICE = f"(requests * {{latency}}::DOUBLE + rows * {ROW_US}::DOUBLE / 1000 + relaxations * {RELAX_US}::DOUBLE / 1000)"
+COSTS = ", costs AS (SELECT mins, strategy, z, requests, rows, relaxations, peak FROM req JOIN fetched USING (mins, strategy, z) JOIN looked USING (mins) LEFT JOIN peak USING (mins, strategy, z))"
+MODEL = f"{COSTS}, model AS (SELECT *, {PRICE.format(latency=LATENCY_MS)} AS cost FROM costs WHERE strategy = 'tile')"
 
 
-def zoom_for_resources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """For each latency and cap on resident vertices the cheapest zoom whose peak at 15 minutes fits."""
-    net, steps = _grid(spark, sf_dir)
-    both = _requests(net, steps).join(_peaks(net, steps), ["qid", "budget_ms", "mins", "strategy", "z"]).filter("strategy = 'tile' AND mins = 15")
-    asked = F.explode(F.array(*(F.struct(F.lit(a).alias("latency_ms"), F.lit(c).cast("long").alias("cap")) for a in LATENCIES for c in CAPS))).alias("a")
-    priced = both.select("z", "requests", "peak", asked).select("z", "a.latency_ms", "a.cap", "peak", (F.col("requests") * F.col("a.latency_ms") + F.col("peak") * ROW_US / 1000).alias("cost"))
-    return priced.filter("peak <= cap").groupBy("latency_ms", "cap").agg(F.min(F.struct("cost", (-F.col("z")).alias("less"))).alias("m")).select("latency_ms", "cap", (-F.col("m.less")).alias("z"))
+def _best(agg: str, name: str):
+    return lambda s, d: tune.best_zoom(_model(s, d, name), agg).select("z", F.round("score", 6).alias("score"), "rank", "chosen")
 
 
-register("zoom_for_resources", zoom_for_resources, f"""{STEPS}{MODEL}, p AS (SELECT l AS latency_ms, c AS cap, z, requests * l + peak * {ROW_US}::DOUBLE / 1000 AS cost FROM model, (SELECT unnest({LATENCIES})::DOUBLE AS l), (SELECT unnest({CAPS})::BIGINT AS c) WHERE mins = 15 AND peak <= c)
-SELECT latency_ms, cap, z FROM p QUALIFY row_number() OVER (PARTITION BY latency_ms, cap ORDER BY cost, z DESC) = 1""")
+def _zoom_for_resources(name: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """For each latency and cap on resident vertices the cheapest zoom whose peak at 15 minutes fits."""
+        asked = F.explode(F.array(*(F.struct(F.lit(a).alias("latency_ms"), F.lit(c).cast("long").alias("cap")) for a in LATENCIES for c in CAPS))).alias("a")
+        sweep = _costs(*_grid(spark, sf_dir, name)).filter("strategy = 'tile' AND mins = 15").select("*", asked).select("*", "a.*")
+        return tune.zoom_for(sweep.withColumn("cost", _priced(F.col("latency_ms"))), ["latency_ms", "cap"])
 
+    return run
 
-def growth_slope(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = _requests(*_grid(spark, sf_dir), [15])
-    sized = found.join(found.filter("strategy = 'vertex'").select("budget_ms", F.col("requests").alias("k")), "budget_ms")
-    fit = sized.groupBy("strategy").agg(F.regr_slope(F.col("requests").cast("double"), F.col("k").cast("double")).alias("slope"), F.regr_r2(F.col("requests").cast("double"), F.col("k").cast("double")).alias("r2"))
+
+def _fit(rows: DataFrame, measure: str) -> DataFrame:
+    """Least-squares slope of a measure against the size of the answer, by strategy."""
+    y, x = F.col(measure).cast("double"), F.col("k").cast("double")
+    fit = rows.groupBy("strategy").agg(F.regr_slope(y, x).alias("slope"), F.regr_r2(y, x).alias("r2"))
     return fit.select("strategy", F.round("slope", 6).alias("slope"), F.round("r2", 6).alias("r2"))
 
 
-register("growth_slope", growth_slope, f"{STEPS} SELECT strategy, round(regr_slope(requests::DOUBLE, last::DOUBLE), 6) AS slope, round(regr_r2(requests::DOUBLE, last::DOUBLE), 6) AS r2 FROM req JOIN lim USING (mins) WHERE z IN (-1, 15) GROUP BY strategy")
+def _growth(name: str, measure: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found = _costs(*_grid(spark, sf_dir, name), [15]).withColumn("cost", _priced(LATENCY_MS))
+        return _fit(found.join(found.filter("strategy = 'vertex'").select("mins", F.col("requests").alias("k")), "mins"), measure)
 
+    return run
 
-def crossover_model(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The first budget at which loading everything at once is predicted to be no slower than tiles, for each latency."""
-    net, steps = _grid(spark, sf_dir)
-    all_rows = net.vertices.agg(F.count("*").alias("v")).crossJoin(net.edges.agg(F.count("*").alias("e")))  # one row
-    both = _requests(net, steps, [15]).join(_peaks(net, steps, [15]), ["qid", "budget_ms", "mins", "strategy", "z"]).filter("strategy = 'tile'").crossJoin(all_rows)
-    rows = both.select("mins", "requests", "peak", "v", "e", F.explode(F.array(*map(F.lit, LATENCIES))).alias("latency_ms"))
-    tile = F.col("requests") * F.col("latency_ms") + F.col("peak") * ROW_US / 1000
-    whole = F.col("latency_ms") + (F.col("v") + F.col("e")) * ROW_US / 1000
-    return rows.groupBy("latency_ms").agg(F.min(F.when(whole <= tile, F.col("mins"))).alias("mins"))
 
+def _crossover(name: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """The first budget at which loading everything at once is predicted to be no slower than tiles, for each latency."""
+        found = _costs(*_grid(spark, sf_dir, name), [15]).select("mins", "strategy", "requests", "rows", "relaxations", F.explode(F.array(*map(F.lit, LATENCIES))).alias("latency_ms"))
+        priced = found.groupBy("latency_ms", "mins").pivot("strategy", ["tile", "whole"]).agg(F.max(_priced(F.col("latency_ms"))))
+        return priced.groupBy("latency_ms").agg(F.min(F.when(F.col("whole") <= F.col("tile"), F.col("mins"))).alias("mins"))
 
-register("crossover_model", crossover_model, f"""{STEPS}{MODEL} SELECT l AS latency_ms, min(CASE WHEN l + ((SELECT count(*) FROM vertex) + (SELECT count(*) FROM edge)) * {ROW_US}::DOUBLE / 1000 <= requests * l + peak * {ROW_US}::DOUBLE / 1000 THEN mins END) AS mins
-FROM model, (SELECT unnest({LATENCIES})::DOUBLE AS l) WHERE z = 15 GROUP BY l""")
+    return run
 
 
 def circle_vs_square(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -311,12 +321,47 @@ _SECOND = _AGAIN[_AGAIN.index("way AS (") :].replace("WHERE true", "WHERE system
 register("reach_change", reach_change, f"{_AGAIN}, {_SECOND} SELECT CASE WHEN b.d IS NULL THEN 'lost' WHEN b.d > a.d THEN 'slower' ELSE 'same' END AS change, count(*) AS n FROM iso a LEFT JOIN iso_b b ON a.vid = b.vid GROUP BY 1")
 
 
-# The same sweeps on the network of spokes and rings.
-RADIAL = steps_sql("radial")
-register("zoom_sweep_requests_radial", lambda s, d: _requests(*_grid(s, d, "radial")).filter("strategy = 'tile'").select("z", "mins", "requests"), f"{RADIAL} SELECT z, mins, requests FROM req WHERE strategy = 'tile'")
-register("zoom_sweep_peak_radial", lambda s, d: _peaks(*_grid(s, d, "radial")).filter("strategy = 'tile'").select("z", "mins", "peak", "peak_release"), f"{RADIAL} SELECT z, mins, peak, peak_release FROM peak WHERE strategy = 'tile'")
-register("requests_by_budget_radial", lambda s, d: _requests(*_grid(s, d, "radial"), [15]).select("mins", "strategy", "requests"), f"{RADIAL} SELECT mins, strategy, requests FROM req WHERE z IN (-1, 15)")
-register("release_gain_radial", lambda s, d: _peaks(*_grid(s, d, "radial"), [15]).select("mins", F.col("strategy").alias("family"), F.col("peak").alias("peak_keep"), "peak_release"), f"{RADIAL} SELECT mins, strategy AS family, peak AS peak_keep, peak_release FROM peak WHERE z IN (-1, 15)")
+def _sizes(name: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """How far answers of given sizes reach, by every strategy."""
+        net, _ = _grid(spark, sf_dir, name)
+        return expand.by_sizes(net, net.centre, SIZES, runtime.STRATEGIES)
+
+    return run
+
+
+def _register_networks() -> None:
+    """The sweeps of every network; the first has no suffix."""
+    for name, end in (("grid", ""), ("radial", "_radial"), ("gated", "_gated")):
+        sql_steps = steps_sql(name)
+        at = lambda s, d, n=name: _grid(s, d, n)
+        register(f"requests_by_budget{end}", lambda s, d, at=at: _requests(*at(s, d), [15]).select("mins", "strategy", "requests"), f"{sql_steps} SELECT mins, strategy, requests FROM req WHERE z IN (-1, 15)")
+        register(f"zoom_sweep_requests{end}", lambda s, d, at=at: _requests(*at(s, d)).filter("strategy = 'tile'").select("z", "mins", "requests"), f"{sql_steps} SELECT z, mins, requests FROM req WHERE strategy = 'tile'")
+        register(f"zoom_sweep_peak{end}", lambda s, d, at=at: _peaks(*at(s, d)).filter("strategy = 'tile'").select("z", "mins", "peak", "peak_release"), f"{sql_steps} SELECT z, mins, peak, peak_release FROM peak WHERE strategy = 'tile'")
+        register(f"zoom_sweep_edges{end}", lambda s, d, at=at: _fetched(*at(s, d), ZOOMS).filter("strategy = 'tile'").select("z", "mins", "rows"), f"{sql_steps} SELECT z, mins, rows FROM fetched WHERE strategy = 'tile'")
+        register(f"release_gain{end}", lambda s, d, at=at: _peaks(*at(s, d), [15]).select("mins", F.col("strategy").alias("family"), F.col("peak").alias("peak_keep"), "peak_release"), f"{sql_steps} SELECT mins, strategy AS family, peak AS peak_keep, peak_release FROM peak WHERE z IN (-1, 15)")
+        register(f"peak_by_budget{end}", lambda s, d, n=name: peak_by_budget(s, d, n), f"""{sql_steps} SELECT mins, strategy, peak FROM peak WHERE z IN (-1, 15) UNION ALL SELECT mins, strategy || '+release', peak_release FROM peak WHERE z IN (-1, 15)
+UNION ALL SELECT mins, 'whole', (SELECT count(*) FROM vertex) FROM lim""")
+        register(f"peak_by_size{end}", lambda s, d, n=name: peak_by_size(s, d, n), f"{sql_steps} SELECT n, strategy, max(keep) AS peak, max(release) AS peak_release FROM (SELECT unnest({SIZES}) AS n), trace WHERE z IN (-1, 15) AND step <= n AND n <= (SELECT count(*) FROM s) GROUP BY ALL")
+        register(f"edge_peak{end}", lambda s, d, at=at: _edge_peaks(*at(s, d)).select("mins", "strategy", "peak", "peak_release"), f"{sql_steps} SELECT mins, strategy, peak, peak_release FROM epeak WHERE z IN (-1, 15)")
+        register(f"bytes_model{end}", _bytes(name), f"{sql_steps} SELECT strategy, p.peak * 48 + rows * 64 + trips * 16 AS bytes FROM fetched JOIN (SELECT strategy, peak FROM peak WHERE mins = 15 AND z IN (-1, 15) UNION ALL SELECT 'whole', count(*) FROM vertex) p USING (strategy) WHERE mins = 15 AND z IN (-1, 15)")
+        register(f"memory_plateaus{end}", _plateaus(name), f"""{sql_steps}, f AS (SELECT s.step, last_value(keep IGNORE NULLS) OVER (ORDER BY s.step) AS resident_v FROM s LEFT JOIN (SELECT * FROM trace WHERE strategy = 'tile' AND z = 15) k ON k.step = s.step)
+SELECT row_number() OVER (ORDER BY min(step)) AS plateau_id, min(step) AS first_step, max(step) AS last_step, resident_v FROM f GROUP BY resident_v""")
+        register(f"predicted_cost{end}", lambda s, d, at=at: _costs(*at(s, d), [15]).select("mins", "strategy", "requests", "rows", "relaxations", F.round(_priced(LATENCY_MS), 6).alias("cost")), f"{sql_steps}{COSTS} SELECT mins, strategy, requests, rows, relaxations, round({PRICE.format(latency=LATENCY_MS)}, 6) AS cost FROM costs WHERE z IN (-1, 15)")
+        for agg, name_sql in (("mean", "avg"), ("median", "median")):
+            register(f"zoom_best_{agg}{end}", _best(agg, name), f"""{sql_steps}{MODEL}, sc AS (SELECT z, {name_sql}(cost) AS score FROM model GROUP BY z)
+    SELECT z, round(score, 6) AS score, rank() OVER (ORDER BY score) AS rank, z = (SELECT max(z) FROM sc WHERE score <= (SELECT min(score) FROM sc) * 1.02) AS chosen FROM sc""")
+        register(f"zoom_for_resources{end}", _zoom_for_resources(name), f"""{sql_steps}{MODEL}, p AS (SELECT l AS latency_ms, c AS cap, z, {PRICE.format(latency='l')} AS cost FROM model, (SELECT unnest({LATENCIES})::DOUBLE AS l), (SELECT unnest({CAPS})::BIGINT AS c) WHERE mins = 15 AND peak <= c)
+SELECT latency_ms, cap, z FROM p QUALIFY row_number() OVER (PARTITION BY latency_ms, cap ORDER BY cost, z DESC) = 1""")
+        for word, measure, price in (("slope", "requests", "requests"), ("time", "cost", PRICE.format(latency=LATENCY_MS))):
+            register(f"growth_{word}{end}", _growth(name, measure), f"{sql_steps}{COSTS} SELECT strategy, round(regr_slope({price}::DOUBLE, last::DOUBLE), 6) AS slope, round(regr_r2({price}::DOUBLE, last::DOUBLE), 6) AS r2 FROM costs JOIN lim USING (mins) WHERE z IN (-1, 15) GROUP BY strategy")
+        register(f"crossover_model{end}", _crossover(name), f"""{sql_steps}{COSTS}, p AS (SELECT mins, strategy, l AS latency_ms, {PRICE.format(latency='l')} AS cost FROM costs, (SELECT unnest({LATENCIES})::DOUBLE AS l) WHERE z IN (-1, 15))
+SELECT w.latency_ms, min(CASE WHEN w.cost <= t.cost THEN w.mins END) AS mins FROM p w JOIN p t ON w.mins = t.mins AND w.latency_ms = t.latency_ms WHERE w.strategy = 'whole' AND t.strategy = 'tile' GROUP BY w.latency_ms""")
+        strategies = ", ".join(f"'{x}'" for x in runtime.STRATEGIES)
+        register(f"iso_by_sizes{end}", _sizes(name), f"{sql.reach(name, minutes=24 * 60)}, r AS (SELECT d, row_number() OVER (ORDER BY d, vid) AS n FROM iso) SELECT strategy, n, d AS last_ms FROM r, (SELECT unnest([{strategies}]) AS strategy) WHERE n IN ({', '.join(map(str, SIZES))})")
+
+
+_register_networks()
 
 
 def _per_user(spark: SparkSession, sf_dir: str, found: DataFrame) -> DataFrame:
@@ -325,10 +370,10 @@ def _per_user(spark: SparkSession, sf_dir: str, found: DataFrame) -> DataFrame:
 
 
 def reach_per_user(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Vertices reached by those requests of each user that ``event_queries`` picks, and the farthest of them."""
+    """Vertices reached by each user's requests among the stated ones, and the farthest of them."""
     from .core import event_queries
 
-    return _per_user(spark, sf_dir, expand.expand_whole(networks.grid(spark, sf_dir), event_queries(spark, sf_dir)).vertices)
+    return _per_user(spark, sf_dir, expand.expand_whole(networks.grid(spark, sf_dir).with_day_before(), event_queries(spark, sf_dir)).vertices)
 
 
 def reach_per_user_all_events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -341,7 +386,7 @@ def reach_per_user_all_events(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _register_users() -> None:
     from .core import EVENT_QUERIES
 
-    register("reach_per_user", reach_per_user, sql.reach(queries=EVENT_QUERIES) + " SELECT user_id, count(*) AS n, max(d) AS farthest_ms FROM iso JOIN events ON event_id = iso.qid GROUP BY user_id")
+    register("reach_per_user", reach_per_user, sql.reach(queries=EVENT_QUERIES, arc=sql.ARC_OF_TWO_DAYS) + " SELECT user_id, count(*) AS n, max(d) AS farthest_ms FROM iso JOIN events ON event_id = iso.qid GROUP BY user_id")
     register("reach_per_user_all_events", reach_per_user_all_events)
 
 

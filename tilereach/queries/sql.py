@@ -94,6 +94,10 @@ arc AS (
   SELECT u, v, mode, system, len_mm, ride_ms, from_ms, to_ms, NULL::BIGINT AS dep, NULL::BIGINT AS arr FROM edge WHERE mode <> 'dsdt'
   UNION ALL SELECT u, v, 'dsdt', system, NULL, NULL, NULL, NULL, dep_s * 1000, arr_s * 1000 FROM schedule WHERE service_day <= 5)"""
 
+#: The same with the trips of the day before, at times below zero; every working day has one timetable. Grid has no gates.
+ARC_OF_TWO_DAYS = ARC.rstrip()[:-1] + """
+  UNION ALL SELECT u, v, 'dsdt', system, NULL, NULL, NULL, NULL, dep_s * 1000 - 86400000, arr_s * 1000 - 86400000 FROM schedule WHERE service_day <= 5)"""
+
 
 def step(d: str, arrive: str, speed: str, e: str = "e") -> str:
     """Cost of the tail over arc e when its head costs d; null where the arc does not serve."""
@@ -107,10 +111,10 @@ def asked(minutes: float = 15, arrive: int = 32400000, speed: int = 1333) -> str
     return f"asked AS (SELECT 0::BIGINT AS qid, vid, {arrive}::BIGINT AS arrive, {int(minutes * 60000)}::BIGINT AS budget, {speed}::BIGINT AS speed FROM centre)"
 
 
-def reach(name: str = "grid", queries: str | None = None, where: str = "true", minutes: float = 15) -> str:
+def reach(name: str = "grid", queries: str | None = None, where: str = "true", minutes: float = 15, arc: str = ARC) -> str:
     """WITH RECURSIVE ... iso(qid, vid, d): the answer, by recursion keyed on query and vertex."""
     queries = queries or asked(minutes)
-    return f"""WITH RECURSIVE {network(name)}, {ARC}, {queries},
+    return f"""WITH RECURSIVE {network(name)}, {arc}, {queries},
 way AS (SELECT * FROM arc WHERE {where}),
 iso(qid, vid, d) USING KEY (qid, vid) AS (
   SELECT qid, vid, 0::BIGINT FROM asked WHERE budget >= 0

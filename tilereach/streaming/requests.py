@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable
 
 import pandas as pd
@@ -10,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from ..lineage import shared_folder
+
 EVENT = "event_id bigint, user_id bigint, ts timestamp_ntz, event_type string, value double, props string"
 
 
@@ -22,8 +23,7 @@ def read_events(spark: SparkSession, sf_dir: str) -> DataFrame:
 def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
     """What a stream gives when it has read all there is, as a table in a folder of its own."""
     spark = stream.sparkSession
-    root = (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="stream-")).rstrip("/")
-    folder = f"{root}/stream-{abs(hash((id(stream), mode)))}-{spark.sparkContext._jvm.java.util.UUID.randomUUID()}"
+    folder = shared_folder(spark, "stream")
 
     def append(batch: DataFrame, number: int) -> None:
         (each or (lambda b, n: b.write.mode("append" if mode == "append" else "overwrite").parquet(f"{folder}/out")))(batch, number)

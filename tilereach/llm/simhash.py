@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..shipping import ship
-from .common import bound, cut_lineage, text_or_empty
+from .common import bound, cut_lineage, text_or_empty, texts_of, tidy
 from .graph import connected_components
 
 BITS = 64
@@ -66,10 +66,10 @@ def fingerprints(documents: DataFrame, shingle_words: int = SHINGLE_WORDS, disti
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = np.array([fingerprint(t or "", shingle_words, distinct) for t in batch.column(1).to_pylist()], dtype=np.uint64)
+            found = np.array([fingerprint(t, shingle_words, distinct) for t in texts_of(batch.column(1))], dtype=np.uint64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found.view(np.int64), pa.int64())], ["doc_id", "fingerprint"])
 
-    return documents.select(F.col("doc_id").cast("long"), text_or_empty().alias("text")).mapInArrow(run, "doc_id bigint, fingerprint bigint")
+    return documents.select(F.col("doc_id").cast("long"), text_or_empty().alias("text")).mapInArrow(tidy(run), "doc_id bigint, fingerprint bigint")
 
 
 def covering_masks(radius: int = RADIUS) -> list[int]:
@@ -147,6 +147,8 @@ STAGE_SIMILARITY = 0.8
 SHARED = 32
 #: Shingles in this many texts of one in SAMPLED come last in the order; how many are looked up at most.
 SAMPLED, FREQUENT, MOST_FREQUENT = 16, 8, 100_000
+#: Times that texts are compared with one hub before pairs are.
+HUB_ROUNDS = 2
 #: Rows of two numbers that are sent to every executor at most.
 BROADCAST_ROWS = 1_000_000
 
@@ -165,23 +167,23 @@ def shingle_set(text: str | Column, words: int = STAGE_SHINGLE_WORDS) -> Column:
 def near_duplicates(documents: DataFrame, similarity: float = STAGE_SIMILARITY) -> DataFrame:
     """(text_key, component): texts linked by shingle similarity of at least ``similarity``, as hashes of texts.
 
-    Two such sets share the least ``SHARED`` of their common shingles, in any one order, within
-    their beginnings, so no pair is missed. Texts that meet there are first compared
-    with one of their number, twice; of those still in unlike components every pair is then
-    counted and proven.
+    Three bounds, none of which loses a link, leave few texts and pairs. Two alike sets share the
+    least ``SHARED`` of their common shingles, in any one order, within their beginnings, so only
+    texts whose beginnings hold that many shingles of other texts go on. Of their whole sets the
+    shingles that no other of them has are counted and dropped: they are common to no pair. What
+    is left is ordered by rarity, and alike sets meet in a rare one. Texts that meet are first
+    compared with the one of fewest shingles of its own; of texts still in unlike components every
+    pair that the counts allow is proven.
     """
     texts = _one_of_each_text(documents.select(F.col("doc_id").cast("long").alias("id"), text_or_empty().alias("text")).withColumn("text_key", F.xxhash64("text")))
-    begun = beginnings(texts, frequent_shingles(texts), similarity)
-    shared = cut_lineage(begun.withColumn("n", F.count("*").over(Window.partitionBy("token"))).filter("n > 1").select("token", "text_key", "size").distinct())
+    sets = shared_sets(texts, candidates(beginnings(texts, frequent_shingles(texts), similarity)), similarity)
+    rows = cut_lineage(rare_shingles(sets, similarity))
     proven, found = None, None
-    for hub in (F.min, F.max):
-        named = hub(F.struct("text_key", "size")).over(Window.partitionBy("token"))
-        held = _open(shared, found).withColumn("hub", named).filter("text_key <> hub.text_key").groupBy("text_key", "size", "hub").agg(F.count("*").alias("n"))
-        best = held.filter(_may_be_alike(F.col("size"), F.col("hub.size"), similarity)).groupBy("text_key").agg(F.max(F.struct("n", "hub.text_key")).alias("best"))
-        more = prove(texts, best.select(F.col("best.text_key").alias("src"), F.col("text_key").alias("dst")), similarity)
+    for _ in range(HUB_ROUNDS):
+        more = prove(sets, hub_pairs(_named(rows, found), similarity, proven is None), similarity)
         proven = more if proven is None else cut_lineage(proven.unionByName(more))
         found = connected_components(proven)
-    proven = proven.unionByName(prove(texts, unlike_pairs(_open(shared, found), similarity), similarity))
+    proven = proven.unionByName(prove(sets, unlike_pairs(_named(rows, found), similarity), similarity))
     return connected_components(proven).withColumnRenamed("node", "text_key")
 
 
@@ -201,25 +203,58 @@ def frequent_shingles(texts: DataFrame) -> np.ndarray:
 
 
 def beginnings(texts: DataFrame, frequent: np.ndarray, similarity: float = STAGE_SIMILARITY) -> DataFrame:
-    """(token, text_key, size): the beginning of each text's shingle set, frequent ones last, else by hash."""
+    """(token, text_key, need): the beginning of each text's shingle set, frequent ones last, else by hash.
+
+    Frequent shingles are known to be shared, so they lower the need instead of being rows, and no
+    token has very many rows. A text whose need they fill alone has a row of its own besides.
+    """
     sent = texts.sparkSession.sparkContext.broadcast(frequent)
     ship(texts.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        late = sent.value
+        known = sent.value
         for batch in batches:
             sets = batch.column(1)
             sizes = np.diff(sets.offsets.to_numpy())
             tokens, owner = sets.flatten().to_numpy(), np.repeat(np.arange(len(sizes)), sizes)
-            at = np.minimum(np.searchsorted(late, tokens), max(len(late) - 1, 0))
-            order = np.lexsort((tokens, late[at] == tokens if len(late) else np.zeros(len(tokens), bool), owner))
+            at = np.minimum(np.searchsorted(known, tokens), max(len(known) - 1, 0))
+            late = known[at] == tokens if len(known) else np.zeros(len(tokens), bool)
+            order = np.lexsort((tokens, late, owner))
             rank = np.arange(len(tokens)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-            taken = rank < np.repeat(sizes - least_common(sizes, similarity) + SHARED, sizes)
-            own = owner[order][taken]
-            keys = batch.column(0).to_numpy()
-            yield pa.RecordBatch.from_arrays([pa.array(tokens[order][taken]), pa.array(keys[own]), pa.array(sizes[own].astype(np.int32))], ["token", "text_key", "size"])
+            least = least_common(sizes, similarity)
+            taken = order[rank < np.repeat(sizes - least + SHARED, sizes)]
+            need = np.minimum(least, SHARED) - np.bincount(owner[taken][late[taken]], minlength=len(sizes))
+            keys, rows = batch.column(0).to_numpy(), taken[~late[taken]]
+            sure = np.flatnonzero(need <= 0)
+            own = np.concatenate([owner[rows], sure])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([tokens[rows], keys[sure]])), pa.array(keys[own]), pa.array(need[own].astype(np.int32))], ["token", "text_key", "need"])
+
+    return texts.select("text_key", shingle_set(F.col("text")).alias("shingles")).mapInArrow(tidy(run), "token bigint, text_key bigint, need int")
+
+
+def candidates(begun: DataFrame) -> DataFrame:
+    """text_key of the texts whose beginnings hold as many shingles of other texts as they need."""
+    shared = begun.withColumn("n", F.count("*").over(Window.partitionBy("token"))).filter("n > 1 OR need <= 0")
+    return cut_lineage(shared.groupBy("text_key").agg(F.count(F.when(F.col("n") > 1, 1)).alias("n"), F.min("need").alias("need")).filter("n >= need").select("text_key"))
+
+
+def shared_sets(texts: DataFrame, chosen: DataFrame, similarity: float) -> DataFrame:
+    """(text_key, size, s, tokens): how many shingles a set has, how many others have too, and these, rare ones first."""
+    whole = cut_lineage(texts.join(if_small(chosen), "text_key", "left_semi").select("text_key", shingle_set(F.col("text")).alias("tokens")))
+    rows = whole.select("text_key", F.size("tokens").alias("size"), F.explode("tokens").alias("token"))
+    often = rows.groupBy("token").agg(F.count("*").alias("n")).filter("n > 1")
+    ranked = rows.join(often, "token").groupBy("text_key", "size").agg(F.sort_array(F.collect_list(F.struct("n", "token"))).alias("ranked"))
+    enough = ranked.withColumn("s", F.size("ranked")).filter(F.col("s") >= F.ceil(similarity * F.col("size") - 1e-9))
+    return cut_lineage(enough.select("text_key", "size", "s", F.col("ranked.token").alias("tokens")))
 
-    return texts.select("text_key", shingle_set(F.col("text")).alias("shingles")).mapInArrow(run, "token bigint, text_key bigint, size int")
+
+def rare_shingles(sets: DataFrame, similarity: float) -> DataFrame:
+    """(token, text_key, size, s, indexed): the rare shingles in which alike sets meet; with a set that is no larger, in an indexed one of that."""
+    fewest = F.ceil(similarity * F.col("size") - 1e-9)
+    with_larger = F.ceil(2 * similarity / (1 + similarity) * F.col("size") - 1e-9)
+    # Shingles of one text alone would come first in the order, so they are counted off.
+    placed = sets.select("text_key", "size", "s", F.posexplode(F.slice("tokens", F.lit(1), (F.col("s") - fewest + 1).cast("int"))).alias("at", "token"), with_larger.alias("with_larger"))
+    return placed.select("token", "text_key", "size", "s", (F.col("at") <= F.col("s") - F.col("with_larger")).alias("indexed"))
 
 
 def least_common(size: np.ndarray, similarity: float) -> np.ndarray:
@@ -227,42 +262,51 @@ def least_common(size: np.ndarray, similarity: float) -> np.ndarray:
     return np.ceil(similarity * size - 1e-9).astype(np.int64)
 
 
-def _open(shared: DataFrame, found: DataFrame | None) -> DataFrame:
-    """The rows of ``shared`` with their component, without tokens of a single component."""
-    named = shared.withColumn("component", F.col("text_key"))
-    if found is not None:
-        named = shared.join(found.withColumnRenamed("node", "text_key"), "text_key", "left").withColumn("component", F.coalesce("component", "text_key"))
-    token = Window.partitionBy("token")
-    return named.withColumns({"lo": F.min("component").over(token), "hi": F.max("component").over(token)}).filter("lo < hi").drop("lo", "hi")
+def _named(rows: DataFrame, found: DataFrame | None) -> DataFrame:
+    """The rows with their component."""
+    if found is None:
+        return rows.withColumn("component", F.col("text_key"))
+    return rows.join(found.withColumnRenamed("node", "text_key"), "text_key", "left").withColumn("component", F.coalesce("component", "text_key"))
 
 
-def unlike_pairs(rows: DataFrame, similarity: float) -> DataFrame:
-    """(src, dst) of unlike components whose sizes and shared beginnings allow the similarity."""
+def hub_pairs(rows: DataFrame, similarity: float, first: bool) -> DataFrame:
+    """(src, dst): each text with the one hub that it meets most often and may be like.
+
+    The hub of a shingle is the text with the least share of shingles of its own; after the ``first``
+    round it is one outside that text's component.
+    """
     rows = cut_lineage(rows)
-    one = rows.select("token", *(F.col(c).alias(f"{c}_a") for c in ("text_key", "size", "component")))
-    two = rows.select("token", *(F.col(c).alias(f"{c}_b") for c in ("text_key", "size", "component")))
-    met = one.join(two, "token").filter("text_key_a < text_key_b AND component_a <> component_b").filter(_sizes_fit(F.col("size_a"), F.col("size_b"), similarity))
-    counted = met.groupBy(F.col("text_key_a").alias("src"), F.col("text_key_b").alias("dst"), "size_a", "size_b").agg(F.count("*").alias("n"))
-    return counted.filter(_may_be_alike(F.col("size_a"), F.col("size_b"), similarity)).select("src", "dst")
+    clean = F.struct((F.col("s") / F.col("size")).alias("clean"), "text_key", "size", "s", "component")
+    ends = rows.groupBy("token").agg(F.min("component").alias("least"), F.max("component").alias("most"), F.max(clean).alias("hub"), F.min_by(clean, "component").alias("low"), F.max_by(clean, "component").alias("high"))
+    hub = F.col("hub") if first else F.when(F.col("hub.component") == F.col("least"), F.col("high")).otherwise(F.col("low"))
+    hubs = ends.filter("least < most").select("token", hub.alias("hub"))
+    met = rows.join(hubs, "token").filter("text_key <> hub.text_key AND component <> hub.component").filter(_may_be_alike(F.col("size"), F.col("s"), F.col("hub.size"), F.col("hub.s"), similarity))
+    held = met.groupBy("text_key", F.col("hub.text_key").alias("hub")).agg(F.count("*").alias("n"))
+    return held.groupBy("text_key").agg(F.max(F.struct("n", "hub")).alias("best")).select(F.col("best.hub").alias("src"), F.col("text_key").alias("dst"))
 
 
-def _sizes_fit(a: Column, b: Column, similarity: float) -> Column:
-    return F.least(a, b) >= similarity * F.greatest(a, b) - 1e-9
+def unlike_pairs(rows: DataFrame, similarity: float) -> DataFrame:
+    """(src, dst) of unlike components that meet and that the counts allow to be alike."""
+    rows = cut_lineage(rows)
+    smaller, larger = (rows.select("token", "indexed", *(F.col(c).alias(f"{c}_{x}") for c in ("text_key", "size", "s", "component"))) for x in "ab")
+    ordered = (F.col("size_a") < F.col("size_b")) | (F.col("size_a") == F.col("size_b")) & (F.col("text_key_a") < F.col("text_key_b"))
+    met = smaller.filter("indexed").drop("indexed").join(larger.drop("indexed"), "token").filter(ordered & (F.col("component_a") != F.col("component_b")))
+    met = met.filter(_may_be_alike(F.col("size_a"), F.col("s_a"), F.col("size_b"), F.col("s_b"), similarity))
+    return met.select(F.col("text_key_a").alias("src"), F.col("text_key_b").alias("dst")).distinct()
 
 
-def _may_be_alike(a: Column, b: Column, similarity: float) -> Column:
-    """Sets of sizes a and b whose beginnings share n shingles; false only where the similarity is out of reach."""
-    return _sizes_fit(a, b, similarity) & (F.col("n") >= F.least(F.lit(SHARED), F.ceil(similarity * F.greatest(a, b) - 1e-9)))
+def _may_be_alike(a: Column, s_a: Column, b: Column, s_b: Column, similarity: float) -> Column:
+    """Sets of a and b shingles, s of which others have; false only where the similarity is out of reach."""
+    return (F.least(a, b) >= similarity * F.greatest(a, b) - 1e-9) & (F.least(s_a, s_b) >= similarity / (1 + similarity) * (a + b) - 1e-9)
 
 
-def prove(texts: DataFrame, close: DataFrame, similarity: float) -> DataFrame:
+def prove(sets: DataFrame, close: DataFrame, similarity: float) -> DataFrame:
     """The links (src, dst) whose shingle sets are alike enough."""
     close = cut_lineage(close)
-    ends = if_small(close)
-    one = texts.withColumnRenamed("text_key", "src").join(ends, "src").select("src", "dst", shingle_set(F.col("text")).alias("a"))
-    two = texts.withColumnRenamed("text_key", "dst").join(ends, "dst").select("src", "dst", shingle_set(F.col("text")).alias("b"))
-    both = one.join(two, ["src", "dst"]).withColumn("common", F.size(F.array_intersect("a", "b")))
-    return cut_lineage(both.filter(F.col("common") >= similarity * (F.size("a") + F.size("b") - F.col("common"))).select("src", "dst").distinct())
+    one = sets.select(F.col("text_key").alias("src"), F.col("size").alias("size_a"), F.col("tokens").alias("a"))
+    two = sets.select(F.col("text_key").alias("dst"), F.col("size").alias("size_b"), F.col("tokens").alias("b"))
+    both = close.join(one, "src").join(two, "dst").withColumn("common", F.size(F.array_intersect("a", "b")))
+    return cut_lineage(both.filter(F.col("common") >= similarity * (F.col("size_a") + F.col("size_b") - F.col("common")) - 1e-9).select("src", "dst"))
 
 
 def keep_one_of_each(documents: DataFrame, similarity: float = STAGE_SIMILARITY) -> DataFrame:

@@ -8,10 +8,11 @@ remains; so passages are found in any order. An item leaks into a text when its
 marked words reach ``least_coverage`` of it.
 
 The items are read in blocks of at most ``BLOCK_CHARS`` characters, each broadcast and
-compared with all texts in one scan.
+compared with all texts in one scan; results are written between blocks, so that one block
+is held at a time, however large the benchmark.
 
-Cases: a null text or item counts as empty; items of fewer words than a match are not
-found in any text; a text that repeats a passage is credited once; ties go to the
+Cases: a null text or item counts as empty, and an empty item is in no text; items of fewer
+words than a match are matched whole; a text that repeats a passage is credited once; ties go to the
 earlier place in the item, then in the text; repeated items are reported each;
 texts are read whole; an empty table gives no rows; other columns pass through, but one named like the result.
 """
@@ -29,7 +30,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..shipping import ship
-from .common import text_or_empty
+from .common import cut_lineage, text_or_empty, texts_of, tidy
 
 LEAST_MATCH = 5
 LEAST_COVERAGE = 0.5
@@ -81,44 +82,48 @@ def tile(text: np.ndarray, item: np.ndarray, pairs: list[tuple[int, int]], least
 
 
 class Benchmark:
-    """Items as word ids, and their seeds in order of hash."""
+    """Items as word ids, and their seeds in order of hash: one index for each length of a seed, as items of fewer words than a match are matched whole."""
 
     def __init__(self, items: list[tuple[int, str]], least_match: int):
-        self.least = least_match
         self.ids: dict[str, int] = {}
         self.items = [(item_id, np.array([self.ids.setdefault(w, len(self.ids) + 1) for w in words(text)], np.uint64)) for item_id, text in items]
-        hashes = [rolling_hashes(ids, least_match) for _, ids in self.items]
-        owner = np.repeat(np.arange(len(self.items)), [len(h) for h in hashes]) if hashes else np.zeros(0, int)
-        place = np.concatenate([np.arange(len(h)) for h in hashes]) if hashes else np.zeros(0, int)
-        every = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
-        order = np.argsort(every, kind="stable")
-        self.hashes, self.owner, self.place = every[order], owner[order], place[order]
+        self.seeds = {}
+        for length in sorted({min(least_match, len(ids)) for _, ids in self.items} - {0}):
+            own = [i for i, (_, ids) in enumerate(self.items) if min(least_match, len(ids)) == length]
+            hashes = [rolling_hashes(self.items[i][1], length) for i in own]
+            every = np.concatenate(hashes)
+            order = np.argsort(every, kind="stable")
+            owner, place = np.repeat(own, [len(h) for h in hashes]), np.concatenate([np.arange(len(h)) for h in hashes])
+            self.seeds[length] = every[order], owner[order], place[order]
 
     def leaks(self, text: str) -> list[tuple[int, int, int, list[int]]]:
         """(item, marked words, words, tiles as place and length in the text) of every item with a tile."""
         get = self.ids.get
         ids = np.array([get(w, 0) for w in words(text)], np.uint64)
-        if len(ids) < self.least or not len(self.hashes):
-            return []
         known = np.concatenate([[0], np.cumsum(ids > 0)])
-        whole = np.flatnonzero(known[self.least :] - known[: -self.least] == self.least)
-        if not len(whole):
-            return []
-        hashes = rolling_hashes(ids, self.least)[whole]
-        low = np.searchsorted(self.hashes, hashes)
-        hit = np.flatnonzero(self.hashes[np.minimum(low, len(self.hashes) - 1)] == hashes)
+        found = []
+        for length, index in self.seeds.items():
+            whole = np.flatnonzero(known[length:] - known[:-length] == length) if len(ids) >= length else []
+            if len(whole):
+                found += self._tiled(ids, whole, length, *index)
+        return found
+
+    def _tiled(self, ids: np.ndarray, whole: np.ndarray, length: int, every: np.ndarray, owner: np.ndarray, place: np.ndarray) -> list[tuple[int, int, int, list[int]]]:
+        hashes = rolling_hashes(ids, length)[whole]
+        low = np.searchsorted(every, hashes)
+        hit = np.flatnonzero(every[np.minimum(low, len(every) - 1)] == hashes)
         if not len(hit):
             return []
-        high = np.searchsorted(self.hashes, hashes[hit], side="right")
+        high = np.searchsorted(every, hashes[hit], side="right")
         pairs: dict[int, list[tuple[int, int]]] = {}
         for i, a, b in zip(whole[hit].tolist(), low[hit].tolist(), high.tolist(), strict=True):
-            for o, j in zip(self.owner[a:b].tolist(), self.place[a:b].tolist(), strict=True):
-                if (ids[i : i + self.least] == self.items[o][1][j : j + self.least]).all():
+            for o, j in zip(owner[a:b].tolist(), place[a:b].tolist(), strict=True):
+                if (ids[i : i + length] == self.items[o][1][j : j + length]).all():
                     pairs.setdefault(o, []).append((i, j))
         found = []
         for o, seeds in sorted(pairs.items()):
             item_id, item = self.items[o]
-            tiles = tile(ids, item, seeds, self.least)
+            tiles = tile(ids, item, seeds, length)
             found.append((item_id, sum(n for _, _, n in tiles), len(item), [x for i, _, n in sorted(tiles) for x in (i, n)]))
         return found
 
@@ -126,31 +131,37 @@ class Benchmark:
 LEAK = T.ArrayType(T.StructType().add("item_id", T.LongType()).add("marked", T.LongType()).add("item_words", T.LongType()).add("tiles", T.ArrayType(T.LongType())))
 
 
-def _blocks(benchmark: DataFrame) -> list[list[tuple[int, str]]]:
+def _blocks(benchmark: DataFrame) -> Iterator[list[tuple[int, str]]]:
+    # One block of at most BLOCK_CHARS characters, or one item, is at the driver at a time.
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), text_or_empty().alias("text"))
     chars = items.agg(F.sum(F.length("text"))).first()[0] or 0
     count = 1 + chars // BLOCK_CHARS
-    return [sorted(((r["item_id"], r["text"]) for r in items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(count)) == b).collect()), key=lambda x: (x[0] is None, x[0], x[1])) for b in range(count)]
+    for b in range(count):
+        yield sorted(((r["item_id"], r["text"]) for r in items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(count)) == b).collect()), key=lambda x: (x[0] is None, x[0], x[1]))
 
 
 def find_leaks(documents: DataFrame, benchmark: DataFrame, least_match: int = LEAST_MATCH) -> DataFrame:
     """Every column of ``documents`` and ``leaks``, one entry for each item with a tile."""
     documents = documents.drop("leaks")
     ship(documents.sparkSession)
-    found = documents.select(F.struct("*").alias("row"), text_or_empty().alias("text"), F.array().cast(LEAK).alias("leaks"))
+    found = documents.withColumn("text", F.col("text").cast("string")).select(F.struct("*").alias("row"), F.array().cast(LEAK).alias("leaks"))  # the text goes over once
     schema = found.schema
+    shared = None
     for items in _blocks(benchmark):
+        if shared is not None:
+            found = cut_lineage(found)
+            shared.unpersist()
         shared = documents.sparkSession.sparkContext.broadcast(Benchmark(items, least_match))
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             kind = None
             for batch in batches:
                 kind = kind or batch.schema.field("leaks").type
-                more = [shared.value.leaks(text) for text in batch.column(1).to_pylist()]
-                leaks = [[*before, *({"item_id": a, "marked": b, "item_words": c, "tiles": d} for a, b, c, d in new)] for before, new in zip(batch.column(2).to_pylist(), more, strict=True)]
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(leaks, kind)], ["row", "text", "leaks"])
+                more = [shared.value.leaks(text) for text in texts_of(batch.column(0).field("text"))]
+                leaks = [[*before, *({"item_id": a, "marked": b, "item_words": c, "tiles": d} for a, b, c, d in new)] for before, new in zip(batch.column(1).to_pylist(), more, strict=True)]
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(leaks, kind)], ["row", "leaks"])
 
-        found = found.mapInArrow(run, schema)
+        found = found.mapInArrow(tidy(run), schema)
     return found.select(F.col("leaks").alias("found_leaks"), "row").select("row.*", F.col("found_leaks").alias("leaks"))
 
 

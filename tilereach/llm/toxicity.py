@@ -1,8 +1,8 @@
 """Toxicity from the nearest labelled examples by exact TF-IDF cosine.
 
 Terms are words and word beginnings. A bounded sample of labelled rows
-(``max_examples``, the rows of least hash) gives the terms that go with a label,
-their document frequencies and the example vectors. Examples lie in an inverted
+(``max_examples``, the rows of least hash) gives the terms that go with a label
+and the example vectors; document frequencies are those in all documents. Examples lie in an inverted
 index whose postings are cut into blocks with the largest weight in each; a query
 adds those maxima up to a bound for each block, visits blocks from the highest bound
 down and stops where no block can still hold a neighbour, so the k neighbours are
@@ -25,23 +25,29 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..shipping import ship
-from .common import crc_bucket, text_or_empty
+from .common import crc_bucket, cut_lineage, text_or_empty, texts_of, tidy
 
 MAX_EXAMPLES = 8192
 MAX_TERMS = 2048
-LEAST_DOCUMENTS = 8
-LEAST_CHI_SQUARE = 40.0
+#: A term counts if this share of the examples, and two, hold it, and if its chi-square is a share of
+#: their number and beyond chance (one in a thousand): no bound depends on the size of the sample alone.
+LEAST_SHARE, LEAST_EFFECT, BEYOND_CHANCE = 0.001, 0.005, 10.83
+#: Best terms that are taken where none is beyond chance.
+FALLBACK_TERMS = 64
 BEGINNINGS = (4, 5)
 NEIGHBOURS = 15
 BLOCK = 64
-#: Blocks that are visited one by one before the rest is bounded.
+#: Blocks that are visited one by one before the rest is bounded; a visit costs about as much as all postings of a term.
 FIRST_BLOCKS = 3
 SLACK = 1e-9
+#: Scores of vectors that a task remembers.
+SEEN = 20_000
 FOLDS = 5
 WORD = re.compile(r"\w+")
 
@@ -128,14 +134,18 @@ class Model:
     offset: float = -2.0
     neighbours: int = NEIGHBOURS
 
-    def vector(self, text: str) -> dict[int, float]:
+    def counts(self, text: str) -> dict[int, int]:
+        """How often the text has each term of the model that it has."""
         counts: dict[int, int] = {}
         get = self.terms.get
         for word, n in Counter(WORD.findall(text.lower())).items():
             for term in (word, *("^" + word[:length] for length in BEGINNINGS if len(word) > length)):
                 if (at := get(term)) is not None:
                     counts[at] = counts.get(at, 0) + n
-        return unit({t: (1 + np.log(n)) * self.idf[t] for t, n in sorted(counts.items())})
+        return counts
+
+    def vector(self, text: str) -> dict[int, float]:
+        return unit({t: (1 + np.log(n)) * self.idf[t] for t, n in sorted(self.counts(text).items())})
 
     def vote(self, vector: dict[int, float], without: int = -1) -> tuple[float, list[tuple[float, int]]]:
         near = self.index.nearest(vector, self.neighbours, without) if self.index else []
@@ -174,6 +184,22 @@ def sample(labels: DataFrame, folds: int = FOLDS, max_examples: int = MAX_EXAMPL
     return one.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_examples)
 
 
+def document_frequencies(documents: DataFrame, model: Model) -> tuple[dict[int, int], int]:
+    """How many of all documents hold each term of the model, and how many there are; at most MAX_TERMS + 1 numbers."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, rows = np.zeros(len(model.terms) + 1, np.int64), 0
+        for batch in batches:
+            rows += batch.num_rows
+            for text in texts_of(batch.column(0)):
+                held[list(model.counts(text))] += 1
+        held[-1] = rows
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(np.arange(len(model.terms)), -1), pa.int32()), pa.array(held)], ["term", "n"])
+
+    found = {r["term"]: r["n"] for r in documents.select(text_or_empty().alias("text")).mapInArrow(tidy(run), "term int, n bigint").groupBy("term").agg(F.sum("n").alias("n")).collect()}
+    return found, found.pop(-1, 0)
+
+
 def fit(documents: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES) -> Model:
     """The model; what reaches the driver is bounded by ``max_examples`` and ``MAX_TERMS``."""
     spark = documents.sparkSession
@@ -186,7 +212,7 @@ def fit(documents: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLE
     def frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         every, bad, rows, toxic_rows = Counter(), Counter(), 0, 0
         for batch in batches:
-            for text, toxic in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+            for text, toxic in zip(texts_of(batch.column(1)), batch.column(2).to_pylist(), strict=True):
                 terms = term_counts(text)
                 every.update(terms.keys())
                 rows, toxic_rows = rows + 1, toxic_rows + toxic
@@ -195,20 +221,23 @@ def fit(documents: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLE
         names = ["", *every]
         yield pa.RecordBatch.from_arrays([pa.array(names), pa.array([rows, *every.values()], pa.int64()), pa.array([toxic_rows, *(bad[t] for t in every)], pa.int64())], ["term", "n", "bad"])
 
-    counts = train.mapInArrow(frequencies, "term string, n bigint, bad bigint").groupBy("term").agg(F.sum("n").alias("n"), F.sum("bad").alias("bad")).filter(F.col("n") >= LEAST_DOCUMENTS)
+    counts = train.mapInArrow(tidy(frequencies), "term string, n bigint, bad bigint").groupBy("term").agg(F.sum("n").alias("n"), F.sum("bad").alias("bad"))
+    counts = cut_lineage(counts.filter("n > 1 OR term = ''"))
     total = {r["term"]: (r["n"], r["bad"]) for r in counts.filter("term = ''").collect()}.get("", (0, 0))
     if not total[0] or total[1] in (0, total[0]):
         return Model()
     n, bad, rows, toxic_rows = F.col("n").cast("double"), F.col("bad").cast("double"), float(total[0]), float(total[1])
     cross = bad * (rows - toxic_rows - n + bad) - (n - bad) * (toxic_rows - bad)
     chi = rows * cross * cross / (n * (rows - n) * toxic_rows * (rows - toxic_rows))
-    chosen = counts.filter(F.col("term") != "").filter(n < rows).withColumn("chi", chi).filter(F.col("chi") >= LEAST_CHI_SQUARE).orderBy(F.desc("chi"), "term").limit(MAX_TERMS).collect()
-    chosen = sorted(chosen, key=lambda r: r["term"])
-    model = Model(terms={r["term"]: i for i, r in enumerate(chosen)}, idf=[float(np.log((1 + rows) / (1 + r["n"]))) for r in chosen])
+    ranked = counts.filter(F.col("term") != "").filter((n < rows) & (n >= LEAST_SHARE * rows)).withColumn("chi", chi).orderBy(F.desc("chi"), "term").limit(MAX_TERMS).collect()
+    chosen = [r["term"] for r in ranked if r["chi"] >= max(BEYOND_CHANCE, LEAST_EFFECT * rows)] or [r["term"] for r in ranked[:FALLBACK_TERMS]]
+    model = Model(terms={t: i for i, t in enumerate(sorted(chosen))})
+    held, every = document_frequencies(documents, model)
+    model.idf = [float(np.log((1 + every) / (1 + held.get(i, 0)))) for i in range(len(model.terms))]
 
     def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [model.vector(text) for text in batch.column(1).to_pylist()]
+            found = [model.vector(text) for text in texts_of(batch.column(1))]
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), batch.column(2), pa.array([list(v) for v in found], pa.list_(pa.int32())), pa.array([list(v.values()) for v in found], pa.list_(pa.float64()))],
                 ["doc_id", "toxic", "terms", "weights"],
@@ -230,7 +259,7 @@ def score(documents: DataFrame, model: Model) -> DataFrame:
     """Every column of ``documents`` and ``toxicity`` struct(score, evidence)."""
     documents = documents.drop("toxicity")
     shared = documents.sparkSession.sparkContext.broadcast(model)
-    schema = documents.select(F.struct("*").alias("row")).schema
+    schema = documents.withColumn("text", F.col("text").cast("string")).select(F.struct("*").alias("row")).schema
 
     ship(documents.sparkSession)
 
@@ -238,17 +267,18 @@ def score(documents: DataFrame, model: Model) -> DataFrame:
         one, seen = shared.value, {}
         for batch in batches:
             scores, evidence = [], []
-            for text in batch.column(1).to_pylist():
+            for text in texts_of(batch.column(0).field("text")):
                 vector = one.vector(text)
-                key = tuple(vector.items())
+                # A digest for the vector: the vectors themselves would fill a worker's memory.
+                key = xxhash.xxh3_128_digest(np.array([*vector, *vector.values()]).tobytes())
                 if (found := seen.get(key)) is None:
-                    found = seen[key] = one.score(vector)
-                    if len(seen) > 50_000:
+                    if len(seen) >= SEEN:
                         seen.clear()
+                    found = seen[key] = one.score(vector)
                 scores.append(found[0])
                 evidence.append(found[1])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64()), pa.array(evidence, pa.list_(pa.int64()))], ["row", "score", "evidence"])
 
-    packed = documents.select(F.struct("*").alias("row"), text_or_empty().alias("text"))
-    out = packed.mapInArrow(run, schema.add("score", T.DoubleType()).add("evidence", T.ArrayType(T.LongType())))
+    # The text goes over once, inside the row.
+    out = documents.withColumn("text", F.col("text").cast("string")).select(F.struct("*").alias("row")).mapInArrow(tidy(run), schema.add("score", T.DoubleType()).add("evidence", T.ArrayType(T.LongType())))
     return out.select(F.struct("score", "evidence").alias("toxicity"), "row").select("row.*", "toxicity")

@@ -13,6 +13,9 @@ the leftmost-smaller substrings by one induction, sorts their names, and induces
 rest; buckets are filled in waves, each of which is one vector operation. Names are
 sorted by rank doubling, which needs few rounds as no span is longer than 84 bytes.
 
+A span is known by 96 bits, 48 of its anchor and 48 of all its bytes; spans that are whole in
+a smaller document are judged by these, spans that are not byte by byte.
+
 Hot strings: equal spans of a batch are one entry before the shuffle, and only one
 document of each distinct span takes part in a shard. A gram found in very many
 distinct spans is the one case that can fill a shard.
@@ -25,7 +28,6 @@ rows; other columns are ignored.
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -34,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from .common import text_or_empty
+from .common import release_memory, text_or_empty, tidy
 
 LENGTH = 50
 GRAM = 16
@@ -46,6 +48,7 @@ SORTED_BYTES = 1 << 20
 U = np.uint64
 BASE = 0x9E3779B97F4A7C15
 INVERSE = pow(BASE, -1, 1 << 64)
+RANGES = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
 ENTRY = np.dtype([("g4", "<u4"), ("g2", "<u2"), ("k4", "<u4"), ("k2", "<u2"), ("doc", "<u2")])
 
 
@@ -152,7 +155,7 @@ def entries(rows: DataFrame, shards: int) -> DataFrame:
                     ["shard", "told", "docs", "packed"],
                 )
 
-    return rows.mapInArrow(run, "shard int, told bigint, docs binary, packed binary")
+    return rows.mapInArrow(tidy(run), "shard int, told bigint, docs binary, packed binary")
 
 
 def _groups(keys: np.ndarray, values: np.ndarray) -> tuple[list[int], list[np.ndarray]]:
@@ -163,6 +166,12 @@ def _groups(keys: np.ndarray, values: np.ndarray) -> tuple[list[int], list[np.nd
 
 
 def judge_shard(table: pa.Table) -> pa.Table:
+    found = _judged(table)
+    release_memory()
+    return found
+
+
+def _judged(table: pa.Table) -> pa.Table:
     """(doc_id, whole, inner): hashes of the spans that a smaller document has, and of those to be compared inside."""
     docs, grams, keys = [np.zeros(0, np.int64)], [np.zeros(0, np.uint64)], [np.zeros(0, np.uint64)]
     known: list[tuple[int, bytes]] = []
@@ -277,18 +286,19 @@ def suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
 
 
 def permuted_prefixes(text: np.ndarray, order: np.ndarray, length: int) -> np.ndarray:
-    """In text order, whether the suffix before this one in ``order`` has the same first ``length`` bytes."""
+    """In text order, how many first bytes each suffix shares with the one before it in ``order``, ``length`` at most."""
     before = np.full(len(text), -1, np.int64)
     before[order[1:]] = order[:-1]
     padded = np.concatenate([text, np.zeros(length + 8, text.dtype)]).astype(np.uint8)
     words = np.lib.stride_tricks.as_strided(padded[: len(padded) // 8 * 8], (len(text) + length, 8), (1, 1))
     words = np.ascontiguousarray(words).view("<u8").ravel()
-    alive = np.flatnonzero(before >= 0)
-    for at in [*range(0, length - 8, 8), length - 8]:
-        alive = alive[words[alive + at] == words[before[alive] + at]]
-    same = np.zeros(len(text), bool)
-    same[alive] = True
-    return same
+    shared, alive = np.zeros(len(text), np.int32), np.flatnonzero(before >= 0)
+    for at in range(0, length, 8):
+        apart = words[alive + at] ^ words[before[alive] + at]
+        # The lowest bit that differs lies in the first byte that does.
+        shared[alive] = np.minimum(at + np.where(apart == 0, 8, np.bitwise_count((apart & -apart) - U(1)) // 8), length)
+        alive = alive[apart == 0]
+    return shared
 
 
 def _repeats(docs: np.ndarray, first: np.ndarray, text: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -297,7 +307,7 @@ def _repeats(docs: np.ndarray, first: np.ndarray, text: list[bytes]) -> tuple[np
     data = np.frombuffer(b"\xff".join(text) + b"\xff", np.uint8)  # no UTF-8 text holds this byte
     begin = np.cumsum(lengths + 1) - lengths - 1
     order = suffix_array(data.astype(np.int64) + 1, LENGTH)
-    same = permuted_prefixes(data, order, LENGTH)[order]
+    same = permuted_prefixes(data, order, LENGTH)[order] >= LENGTH
     span = np.repeat(np.arange(len(text)), lengths + 1)[order]
     inside = order + LENGTH <= begin[span] + lengths[span]
     heads = np.flatnonzero(~same)
@@ -308,6 +318,12 @@ def _repeats(docs: np.ndarray, first: np.ndarray, text: list[bytes]) -> tuple[np
 
 
 def compare_shard(table: pa.Table) -> pa.Table:
+    found = _compared(table)
+    release_memory()
+    return found
+
+
+def _compared(table: pa.Table) -> pa.Table:
     """(doc_id, removed): windows of each document's spans that a smaller document has, as start and end bytes."""
     docs, first = table.column("doc_id").to_numpy(), table.column("first").to_numpy()
     offset, text = table.column("offset").to_numpy(), table.column("span").to_pylist()
@@ -366,7 +382,7 @@ def _hashes(parts: list[bytes] | None) -> np.ndarray:
 
 
 def removals(documents: DataFrame, shards: int | None = None) -> DataFrame:
-    """doc_id, text and ``removed``, the ranges of bytes that go, in order and apart from each other (pairs of longs)."""
+    """doc_id, n_bytes, ``kept`` and ``removed``: what is left of the text as UTF-8, and the ranges of bytes that go, in order and apart from each other."""
     spark = documents.sparkSession
     ship(spark)
     rows = documents.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
@@ -395,23 +411,27 @@ def removals(documents: DataFrame, shards: int | None = None) -> DataFrame:
 
     # A filter here would change the join, and texts would be dealt once more; texts that are not needed are nulls instead.
     asked = F.when(F.exists("inner", lambda x: F.length(x) > 0), F.col("text"))
-    inside = known.select("doc_id", asked.alias("text"), "whole", "inner").mapInArrow(contexts, "shard int, doc_id bigint, first bigint, offset bigint, span binary")
+    inside = known.select("doc_id", asked.alias("text"), "whole", "inner").mapInArrow(tidy(contexts), "shard int, doc_id bigint, first bigint, offset bigint, span binary")
     compared = inside.groupBy("shard").applyInArrow(compare_shard, "doc_id bigint, removed binary").groupBy("doc_id").agg(F.collect_list("removed").alias("compared"))
 
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _parts(batches):
-            out = []
+            sizes, kept, gone = [], [], []
             for text, whole, compared in zip(*(batch.column(i).to_pylist() for i in (1, 2, 4)), strict=True):
-                ranges = [np.frombuffer(b"".join(compared or []), "<i8").reshape(-1, 2)]
+                ranges, raw = [np.frombuffer(b"".join(compared or []), "<i8").reshape(-1, 2)], (text or "").encode("utf-8", "surrogatepass")
                 wanted = _hashes(whole)
                 if len(wanted):
-                    first, last, _, _, k = spans(_bytes(text))
+                    first, last, _, _, k = spans(np.frombuffer(raw, np.uint8))
                     own = np.isin(k, wanted)
                     ranges.append(np.stack([first[own], last[own] + LENGTH], axis=1))
-                out.append(union(np.concatenate(ranges)).astype("<i8").tobytes())
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.binary())], ["doc_id", "text", "removed"])
+                out = union(np.concatenate(ranges)).tolist()
+                edges = [0, *(x for r in out for x in r), len(raw)]
+                sizes.append(len(raw))
+                kept.append(b"".join(raw[a:b] for a, b in zip(edges[::2], edges[1::2], strict=True)))
+                gone.append([{"start": a, "end": b} for a, b in out])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(kept, pa.binary()), pa.array(gone, RANGES)], ["doc_id", "n_bytes", "kept", "removed"])
 
-    return known.select("doc_id", "text", "whole", "inner").join(compared, "doc_id", "left").mapInArrow(merge, "doc_id bigint, text string, removed binary")
+    return known.select("doc_id", "text", "whole", "inner").join(compared, "doc_id", "left").mapInArrow(tidy(merge), "doc_id bigint, n_bytes bigint, kept binary, removed array<struct<start:bigint,end:bigint>>")
 
 
 def union(ranges: np.ndarray) -> np.ndarray:
@@ -427,18 +447,5 @@ def union(ranges: np.ndarray) -> np.ndarray:
 
 def digests(removed: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in _parts(batches):
-            found = []
-            for text, packed in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                raw, ranges, at, digest = _bytes(text).tobytes(), np.frombuffer(packed, "<i8").reshape(-1, 2).tolist(), 0, hashlib.sha256()
-                for a, b in ranges:
-                    digest.update(raw[at:a])
-                    at = b
-                digest.update(raw[at:])
-                found.append((len(raw), sum(b - a for a, b in ranges), len(ranges), digest.hexdigest()))
-            columns = list(zip(*found, strict=True)) if found else [[]] * 4
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int64(), pa.string()), strict=True))], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
-
-    return removed.mapInArrow(run, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")
+    gone = F.aggregate("removed", F.lit(0).cast("long"), lambda total, r: total + r["end"] - r["start"])
+    return removed.select("doc_id", "n_bytes", gone.alias("n_removed"), F.size("removed").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))

@@ -12,7 +12,7 @@ from tilereach import registry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: One of each kind; the driver compares all of them.
-SAMPLE = ["net_stats_radial", "tile_addresses", "adaptive_leaves", "edges_touching_tile", "snap_points", "transfer_four_classes", "iso_gated", "iso_batch_events", "stretches", "zoom_sweep_peak", "zoom_best_median", "reach_rollup_region", "hop_chain", "quadkeys", "win_session", "stream_requests"]
+SAMPLE = ["net_stats_radial", "tile_addresses", "adaptive_leaves", "edges_touching_tile", "snap_points", "transfer_four_classes", "iso_gated", "iso_batch_events", "stretches", "zoom_sweep_peak", "zoom_best_median", "reach_rollup_region", "hop_chain", "quadkeys", "win_session", "stream_requests", "tile_reads", "stretches_released", "edge_trace", "predicted_cost_radial", "growth_time", "asof_departures", "stream_late_rows", "stream_cache"]
 
 
 @pytest.fixture(scope="session")

@@ -77,9 +77,11 @@ def _frontier(labels: DataFrame) -> DataFrame:
     return labels.filter("fresh").groupBy("tile").agg(F.countDistinct("qid").alias("queries"), F.count("*").alias("frontier"), F.min("cost_ms").alias("least"))
 
 
-def _rounds(labels: DataFrame, edges_into: Callable[[DataFrame, list[int] | None], DataFrame], choose: Callable[[DataFrame], DataFrame] | None, flush: Callable[[DataFrame], DataFrame] | None) -> tuple[DataFrame, list[dict]]:
+def _rounds(labels: DataFrame, edges_into: Callable[[DataFrame, list[int] | None], DataFrame], choose: Callable[[DataFrame], DataFrame] | None, flush: Callable[[DataFrame], DataFrame] | None, observed: bool = False) -> tuple[DataFrame, list[dict]]:
     """Solves the tiles with fresh labels, all of them or those that ``choose`` picks, until none is left.
 
+    With ``observed`` the rounds say how many edges were looked through and how many labels came of it.
+
     Up to ``layout.MOST_LITERALS`` tiles are known to the driver, so that reads can be pruned; more stay
     a table. Only labels of tiles that a round solves or writes to are merged.
     """
@@ -99,21 +101,24 @@ def _rounds(labels: DataFrame, edges_into: Callable[[DataFrame, list[int] | None
             active = cut(active)
             frontier, count = active.agg(F.sum("frontier"), F.count("*")).first()
             tiles, active = None, active.select("tile", "queries")
-        seen, made = Observation(), Observation()
-        edges = edges_into(active, tiles).observe(seen, F.count("*").alias("n"))
-        found = cut(_solve(labels, active, edges).observe(made, F.count("*").alias("n")))
+        edges, counts = edges_into(active, tiles), {}
+        if observed:
+            counts = {"edges": Observation(), "labels": Observation()}
+            edges = edges.observe(counts["edges"], F.count("*").alias("n"))
+        found = _solve(labels, active, edges)
+        found = cut(found.observe(counts["labels"], F.count("*").alias("n")) if observed else found)
         own = labels.join(active, "tile", "left_semi").withColumn("fresh", F.lit(False))
         other = labels.join(active, "tile", "left_anti")
         # What is solved now is no longer fresh; fresh labels of tiles that wait stay so.
         hit = found.select("tile").distinct()
         merged = _merge(own.unionByName(other.join(hit, "tile", "left_semi")), found)
         labels = cut(other.join(hit, "tile", "left_anti").unionByName(merged.select(*labels.columns)))
-        rounds.append({"frontier": frontier, "tiles": count, "edges": seen.get["n"], "labels": made.get["n"], "active": tiles})
+        rounds.append({"frontier": frontier, "tiles": count, "active": tiles, **{name: own.get["n"] for name, own in counts.items()}})
         if flush is not None:
             labels = flush(labels)
 
 
-def expand_tiles(net: Network, queries: DataFrame, zoom: int = ZOOM, release: bool = False, max_resident: int | None = None) -> Reach:
+def expand_tiles(net: Network, queries: DataFrame, zoom: int = ZOOM, release: bool = False, max_resident: int | None = None, observed: bool = False) -> Reach:
     """Tile expansion: each round solves the tiles that got a better label from outside.
 
     With ``release``, vertices that can never be asked for again leave the live labels
@@ -128,7 +133,7 @@ def expand_tiles(net: Network, queries: DataFrame, zoom: int = ZOOM, release: bo
     edges = cut(packed_edges(tiled).select(F.col("tile_v").alias("tile"), *ARC).repartition("tile"))
     sink = shared_folder(spark, "released") if release else None
     flush = (lambda labels: _release(labels, edges, sink)) if release else None
-    labels, rounds = _rounds(cut(_seed(tiled, queries)), lambda active, few: edges, None, flush)
+    labels, rounds = _rounds(cut(_seed(tiled, queries)), lambda active, few: edges, None, flush, observed)
     vertices = labels.select("qid", "vid", "cost_ms")
     if sink and rounds:
         vertices = vertices.unionByName(spark.read.schema(vertices.schema).parquet(sink))

@@ -5,6 +5,8 @@ from __future__ import annotations
 import uuid
 
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window, WindowSpec
@@ -12,7 +14,7 @@ from pyspark.sql.window import Window, WindowSpec
 from ..functions import address
 from ..functions.transfer import walk_ms
 from ..lineage import shared_folder
-from ..operators import expand, stretch, trips
+from ..operators import asof, expand, stretch, trips
 from ..registry import register
 from ..shipping import ship
 from ..sources import layout, networks, tile_store
@@ -67,6 +69,56 @@ for _kind in ("csv", "orc", "json"):
     register(f"roundtrip_{_kind}", _roundtrip(_kind), f"{NET} SELECT eid, u, v, system, len_mm FROM edge")
 
 
+def roundtrip_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges as lines of text and back."""
+    path = _folder(spark)
+    networks.grid(spark, sf_dir).edges.select(F.concat_ws("\t", "eid", "u", "v", "system", "len_mm")).write.text(path)
+    part = F.split("value", "\t")
+    get = lambda i, kind: F.get(part, F.lit(i)).cast(kind)
+    return spark.read.text(path).select(get(0, "long").alias("eid"), get(1, "long").alias("u"), get(2, "long").alias("v"), get(3, "string").alias("system"), get(4, "long").alias("len_mm"))
+
+
+register("roundtrip_text", roundtrip_text, f"{NET} SELECT eid, u, v, system, len_mm FROM edge")
+
+
+def bucketed_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """In-edges beside out-edges of each vertex, from two tables in equal buckets, which need no exchange."""
+    edges, names = networks.grid(spark, sf_dir).edges, [f"{n}_{uuid.uuid4().hex[:8]}" for n in ("into", "out_of")]
+    for name, end in zip(names, ("v", "u"), strict=True):
+        edges.select(F.col(end).alias("vid"), "eid").write.bucketBy(8, "vid").sortBy("vid").option("path", _folder(spark)).saveAsTable(name)
+    one, two = (spark.table(n).groupBy("vid").agg(F.count("*").alias(c)) for n, c in zip(names, ("n_in", "n_out"), strict=True))
+    return one.join(two, "vid")
+
+
+register("bucketed_join", bucketed_join, f"{NET} SELECT vid, n_in, n_out FROM (SELECT v AS vid, count(*) AS n_in FROM edge GROUP BY v) JOIN (SELECT u AS vid, count(*) AS n_out FROM edge GROUP BY u) USING (vid)")
+
+
+def net_stored_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Files and bytes of each stored network."""
+    found = None
+    for name in networks.NETWORKS:
+        files = spark.read.format("binaryFile").option("pathGlobFilter", "*.parquet").option("recursiveFileLookup", "true").load(layout.stored(spark, sf_dir, name).path).select("length")
+        one = files.agg(F.count("*").alias("files"), F.sum("length").alias("bytes")).select(F.lit(name).alias("network"), "files", "bytes")
+        found = one if found is None else found.unionByName(one)
+    return found
+
+
+# No SQL: sizes of files.
+register("net_stored_size", net_stored_size)
+
+
+def asof_departures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each transit edge into a reached vertex the latest departure that still arrives when that vertex wants."""
+    net = networks.grid(spark, sf_dir)
+    reached = expand.expand_whole(net, expand.query(spark, net.centre, 15)).vertices
+    probes = net.edges.filter("mode = 'dsdt'").join(reached.withColumnRenamed("vid", "v"), "v").select("u", "v", "system", (F.lit(expand.NINE) - F.col("cost_ms")).alias("wanted_ms"))
+    rows = net.schedule.filter("service_day <= 5").select("u", "v", "system", (F.col("arr_s") * 1000).alias("arr_ms"), "dep_s")
+    return asof.latest_before(probes, rows, ["u", "v", "system"], "wanted_ms", "arr_ms", "dep_s")
+
+
+register("asof_departures", asof_departures, sql.reach() + ", p AS (SELECT e.u, e.v, e.system, 32400000 - d AS wanted_ms FROM iso JOIN edge e ON e.v = iso.vid WHERE mode = 'dsdt') SELECT p.*, (SELECT max(dep_s) FROM schedule s WHERE s.u = p.u AND s.v = p.v AND s.system = p.system AND service_day <= 5 AND arr_s * 1000 <= wanted_ms) AS dep_s FROM p")
+
+
 def layout_rowcounts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edges for each directory of the clustered layout."""
     path = _folder(spark)
@@ -252,12 +304,44 @@ register("stream_dedup", stream_dedup, "SELECT event_id FROM events")
 
 
 def stream_cache(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Requests for each vertex and quarter of an hour, and how many could reuse an answer of the same one."""
     asked = streams.read_events(spark, sf_dir)
     with_time = asked.select((F.col("user_id") * 10 % read(spark, sf_dir, "customer").count()).alias("vid"), (F.unix_millis("ts") % 86_400_000).cast("long").alias("arrive_ms"), "ts")
-    return streams.drain(streams.cached(with_time))
+    found = streams.drain(streams.cached(with_time), "update")
+    return found.groupBy("vid", "slot").agg(F.max("asked").alias("asked"), F.max("repeats").alias("repeats"))
+
 
+register("stream_cache", stream_cache, "SELECT (user_id * 10) % (SELECT count(*) FROM customer) AS vid, epoch_us(ts) % 86400000000 // 900000000 AS slot, count(*) AS asked, count(*) - 1 AS repeats FROM events GROUP BY ALL")
 
-register("stream_cache", stream_cache)
+
+def stream_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Reached vertices of each request for its hour, five minutes around; each vertex and hour is answered once and kept."""
+    return streams.answered(streams.read_events(spark, sf_dir), networks.grid(spark, sf_dir).with_day_before(), read(spark, sf_dir, "customer").count())
+
+
+register("stream_answers", stream_answers, sql.reach(arc=sql.ARC_OF_TWO_DAYS, queries="""hour_of AS (SELECT event_id, (user_id * 10) % (SELECT count(*) FROM customer) AS place, epoch_us(ts) % 86400000000 // 3600000000 AS hour FROM events),
+asked AS (SELECT place * 24 + hour AS qid, place AS vid, hour * 3600000 AS arrive, 300000::BIGINT AS budget, 1333::BIGINT AS speed FROM (SELECT DISTINCT place, hour FROM hour_of))""") + ", n AS (SELECT qid, count(*) AS reached FROM iso GROUP BY qid) SELECT event_id AS qid, place AS vid, hour, reached FROM hour_of JOIN n ON n.qid = place * 24 + hour")
+
+
+def stream_interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Purchases within an hour of a click of the same user: two streams, each with a watermark."""
+    one, two = (streams.read_events(spark, sf_dir).filter(F.col("event_type") == kind).select(F.col("user_id").alias(f"user_{i}"), F.col("ts").alias(f"t{i}"), F.col("event_id").alias(name)).withWatermark(f"t{i}", "10 minutes") for i, kind, name in ((1, "click", "first_id"), (2, "purchase", "second_id")))
+    return streams.drain(one.join(two, F.expr("user_1 = user_2 AND t2 >= t1 AND t2 <= t1 + INTERVAL 1 HOUR")).select("first_id", "second_id"))
+
+
+register("stream_interval_join", stream_interval_join, "SELECT a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+
+
+def stream_late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events an hour in a stream that drops what comes after the watermark: every seventh event comes five hours late."""
+    return streams.on_time(_events(spark, sf_dir))
+
+
+register("stream_late_rows", stream_late_rows, f"""WITH a AS (SELECT ts, epoch_us(ts) // 1000 AS ms, epoch_us(ts) // 1000 + CASE WHEN event_id % 7 = 0 THEN {streams.LATE_MS} ELSE 0 END AS arrived FROM events),
+b AS (SELECT *, (arrived - min(arrived) OVER ()) * {streams.BATCHES} // (max(arrived) OVER () - min(arrived) OVER () + 1) AS batch FROM a),
+w AS (SELECT batch, max(max(ms)) OVER (ORDER BY batch) - {streams.DELAY_MS} AS mark FROM b GROUP BY batch),
+k AS (SELECT ms // 3600000 AS hour FROM b WHERE (ms // 3600000 + 1) * 3600000 > coalesce((SELECT max(mark) FROM w WHERE w.batch <= b.batch - 2), 0))
+SELECT strftime(make_timestamp(hour * 3600000000), '%Y-%m-%d %H:%M:%S') AS begins, count(*) AS n FROM k GROUP BY hour""")
 register("interval_join_events", lambda s, d: (e := _events(s, d)).filter("event_type = 'click'").select(F.col("user_id").alias("user"), F.col("ts").alias("t1"), F.col("event_id").alias("first_id")).join(e.filter("event_type = 'purchase'").select(F.col("user_id").alias("user"), F.col("ts").alias("t2"), F.col("event_id").alias("second_id")), "user").filter("t2 >= t1 AND t2 <= t1 + INTERVAL 1 HOUR").select("first_id", "second_id"), "SELECT a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
 
 
@@ -274,6 +358,21 @@ def udf_haversine(spark: SparkSession, sf_dir: str) -> DataFrame:
 register("udf_haversine", udf_haversine, f"{NET}, c AS (SELECT lon_u / 1e6::DOUBLE AS x, lat_u / 1e6::DOUBLE AS y FROM vertex JOIN centre USING (vid)) SELECT vid, CAST(round(2 * 6371000 * asin(sqrt(pow(sin(radians(lat_u / 1e6::DOUBLE - y) / 2), 2) + cos(radians(y)) * cos(radians(lat_u / 1e6::DOUBLE)) * pow(sin(radians(lon_u / 1e6::DOUBLE - x) / 2), 2)))) AS BIGINT) AS metres FROM vertex, c")
 
 
+def udf_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Metres north and east of the south-west corner, by a function over Arrow arrays."""
+
+    @F.arrow_udf("bigint")
+    def metres(micro: pa.Array, origin: pa.Array, per_degree: pa.Array) -> pa.Array:
+        return pc.divide(pc.multiply(pc.subtract(micro, origin), per_degree), pa.scalar(1_000_000, pa.int64()))
+
+    net = networks.grid(spark, sf_dir)
+    along = lambda c, origin, metres_per: metres(F.col(c).cast("long"), F.lit(origin).cast("long"), F.lit(metres_per).cast("long"))
+    return net.vertices.select("vid", along("lon_u", networks.LON, 67_800).alias("east_m"), along("lat_u", networks.LAT, 111_300).alias("north_m"))
+
+
+register("udf_arrow", udf_arrow, f"{NET} SELECT vid, (lon_u - 13370000) * 67800 // 1000000 AS east_m, (lat_u - 52510000) * 111300 // 1000000 AS north_m FROM vertex")
+
+
 def udaf_centroid(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Mean place of the vertices of each kind, by a grouped-aggregate function over Arrow batches."""
     @F.pandas_udf("bigint")
@@ -322,8 +421,6 @@ def udtf_isochrone(spark: SparkSession, sf_dir: str) -> DataFrame:
         def terminate(self):
             if self.asked is None:
                 return
-            import pyarrow as pa
-
             vid, *asked = self.asked
             columns = {c: [r[c] for r in self.rows] for c in ("u", "v", "tile_u", "mode", "len_mm", "ride_ms", "open", "trips")}
             better, _ = expand_group(Edges(pa.table(columns)), 0, {vid: 0}, [vid], *asked)

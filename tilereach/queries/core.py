@@ -281,7 +281,31 @@ def stretches(name: str):
 
 
 _WALK = "((e.len_mm * 1000 + 1332) // 1333)"
-STRETCH = """ SELECT u, v, CASE WHEN {step} <= {b} THEN 0 ELSE greatest(0, least(e.len_mm, e.len_mm - (({b} - d - {wait}) * 1333) // 1000)) END AS from_mm, e.len_mm AS to_mm
-FROM iso JOIN edge e ON e.v = iso.vid WHERE e.mode IN ('csct', 'csdt') AND ({step} <= {b} OR ({b} - d - {wait}) >= 0 AND least(32400000 - d, coalesce(e.to_ms, 32400000)) >= coalesce(e.from_ms, 0))"""
+#: The time left at the tail for walking, on a street or through a gate that the walk has to lie within.
+STRETCH = f""", g AS (SELECT u, v, len_mm, {_WALK} AS walk, CASE WHEN mode = 'csct' THEN 900000 - d
+  ELSE least(900000 - d - (32400000 - d - least(32400000 - d, to_ms)), least(32400000 - d, to_ms) - from_ms) END AS time FROM iso JOIN edge e ON e.v = iso.vid WHERE mode IN ('csct', 'csdt'))
+SELECT u, v, CASE WHEN walk <= time THEN 0 ELSE greatest(0, len_mm - time * 1333 // 1000) END AS from_mm, len_mm AS to_mm FROM g WHERE time >= 0"""
+for _name in ("radial", "gated"):
+    register(f"stretches_{_name}", stretches(_name), sql.reach(_name) + STRETCH)
+
+
+def net_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The three networks as the published table of datasets has them: sizes, classes of edges, timetable and average degree."""
+    found = None
+    for name, build in networks.NETWORKS.items():
+        net = build(spark, sf_dir)
+        classes = [F.count(F.when(F.col("mode") == m, 1)).alias(f"e_{m}") for m in ("csct", "csdt", "dsct", "dsdt")]
+        one = net.vertices.agg(F.count("*").alias("v")).crossJoin(net.edges.agg(F.count("*").alias("e"), *classes)).crossJoin(net.schedule.agg(F.count("*").alias("schedule")))  # one row each
+        one = one.select(F.lit(name).alias("network"), "*", F.round(F.col("e") / F.col("v"), 6).alias("degree"))
+        found = one if found is None else found.unionByName(one)
+    return found
+
+
+def _net_table(name: str) -> str:
+    counts = ", ".join(f"count(*) FILTER (mode = '{m}') AS e_{m}" for m in ("csct", "csdt", "dsct", "dsdt"))
+    return f"SELECT * FROM (WITH {sql.network(name)} SELECT '{name}' AS network, (SELECT count(*) FROM vertex) AS v, count(*) AS e, {counts}, (SELECT count(*) FROM schedule) AS schedule, round(count(*) / (SELECT count(*) FROM vertex), 6) AS degree FROM edge)"
+
+
+register("net_table", net_table, " UNION ALL ".join(_net_table(n) for n in networks.NETWORKS))
 register("stretches", stretches("grid"), sql.reach() + f" SELECT u, v, greatest(0, len_mm - ((900000 - d) * 1333) // 1000) * CAST(d + {_WALK} > 900000 AS BIGINT) AS from_mm, len_mm AS to_mm FROM iso JOIN edge e ON e.v = iso.vid WHERE mode = 'csct'")
 register("stretches_released", stretches_released, registry.oracle_sql()["stretches"])

@@ -276,11 +276,13 @@ register("strategy_diff", strategy_diff, sql.reach("gated") + " SELECT count(*)
 
 
 def expand_metrics(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rounds of each strategy, and the labels and tiles that went into them."""
-    net = networks.grid(spark, sf_dir)
+    """Rounds of each strategy, and the labels, tiles and edges that went into them, as the running jobs observe them."""
+    net, _ = _grid(spark, sf_dir)
     queries = expand.query(spark, net.centre, 15)
-    rows = [(name, len(r.rounds), sum(x["frontier"] or 0 for x in r.rounds), sum(x.get("tiles", 0) for x in r.rounds)) for name, r in (("vertex", expand.expand_vertices(net, queries)), ("tile 14", expand.expand_tiles(net, queries, 14)), ("tile 17", expand.expand_tiles(net, queries, 17)))]
-    return spark.createDataFrame(rows, "strategy string, rounds int, frontier long, tiles_activated long")
+    runs = {"vertex": expand.expand_vertices(net, queries)} | {f"tile {z}": expand.expand_tiles(net, queries, z, observed=True) for z in (14, 17)}
+    total = lambda r, key: sum(x.get(key) or 0 for x in r.rounds)
+    rows = [(name, len(r.rounds), *(total(r, key) for key in ("frontier", "tiles", "edges", "labels"))) for name, r in runs.items()]
+    return spark.createDataFrame(rows, "strategy string, rounds int, frontier long, tiles_activated long, edges_read long, labels_made long")
 
 
 register("expand_metrics", expand_metrics)

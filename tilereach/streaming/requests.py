@@ -9,7 +9,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from ..lineage import shared_folder
+from ..lineage import cut, shared_folder
+from ..operators import expand
+from ..sources.networks import Network
 
 EVENT = "event_id bigint, user_id bigint, ts timestamp_ntz, event_type string, value double, props string"
 
@@ -26,7 +28,7 @@ def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, in
     folder = shared_folder(spark, "stream")
 
     def append(batch: DataFrame, number: int) -> None:
-        (each or (lambda b, n: b.write.mode("append" if mode == "append" else "overwrite").parquet(f"{folder}/out")))(batch, number)
+        (each or (lambda b, n: b.write.mode("overwrite" if mode == "complete" else "append").parquet(f"{folder}/out")))(batch, number)
 
     query = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).foreachBatch(append).start()
     query.awaitTermination()
@@ -41,23 +43,75 @@ def as_queries(events: DataFrame, junctions: int, speed_mm_s: int = 1333) -> Dat
 
 
 def cached(requests: DataFrame, keep: str = "30 minutes") -> DataFrame:
-    """(vid, slot, asked, repeats): requests for a vertex and quarter of an hour, and how many could reuse an answer.
+    """(vid, slot, asked, repeats): requests for a vertex and quarter of an hour so far, and how many could reuse an answer.
 
-    State is one counter for each (vid, slot), dropped ``keep`` after its last request.
+    State is one counter for each (vid, slot), dropped ``keep`` after its last request; every batch gives
+    the counters it changed, so nothing waits for a timer.
     """
     timed = requests.withWatermark("ts", keep).select("vid", (F.col("arrive_ms") / 900_000).cast("long").alias("slot"), "ts")
 
     def count(key: tuple, batches, state: GroupState):
         if state.hasTimedOut:
-            asked = state.get[0]
             state.remove()
-            yield pd.DataFrame({"vid": [key[0]], "slot": [key[1]], "asked": [asked], "repeats": [asked - 1]})
             return
         rows, last = 0, 0
         for part in batches:
             rows += len(part)
             last = max(last, int(part["ts"].max().timestamp() * 1000)) if len(part) else last
-        state.update(((state.get[0] if state.exists else 0) + rows,))
+        asked = (state.get[0] if state.exists else 0) + rows
+        state.update((asked,))
         state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs() + 1) + 1_800_000)
+        yield pd.DataFrame({"vid": [key[0]], "slot": [key[1]], "asked": [asked], "repeats": [asked - 1]})
 
-    return timed.groupBy("vid", "slot").applyInPandasWithState(count, "vid bigint, slot bigint, asked bigint, repeats bigint", "asked bigint", "append", GroupStateTimeout.EventTimeTimeout)
+    return timed.groupBy("vid", "slot").applyInPandasWithState(count, "vid bigint, slot bigint, asked bigint, repeats bigint", "asked bigint", "update", GroupStateTimeout.EventTimeTimeout)
+
+
+def answered(events: DataFrame, net: Network, junctions: int, minutes: float = 5) -> DataFrame:
+    """(qid, vid, hour, reached): each request with the size of its answer.
+
+    Answers are kept in a table of the shared folder; a batch expands only the (vertex, hour) pairs that no
+    batch before it has answered.
+    """
+    spark = events.sparkSession
+    folder = shared_folder(spark, "answers")
+    hour = F.floor((F.unix_millis("ts") % 86_400_000) / 3_600_000).cast("long")
+    asked = events.select(F.col("event_id").alias("qid"), (F.col("user_id") * 10 % junctions).alias("vid"), hour.alias("hour"))
+
+    def answer(batch: DataFrame, number: int) -> None:
+        batch = cut(batch)
+        wanted = batch.select((F.col("vid") * 24 + F.col("hour")).alias("qid"), "vid", "hour").distinct()
+        known = spark.read.schema("qid bigint, reached bigint").parquet(f"{folder}/known") if number else None
+        fresh = wanted if known is None else wanted.join(known, "qid", "left_anti")
+        queries = cut(fresh.select("qid", "vid", (F.col("hour") * 3_600_000).alias("arrive_ms"), F.lit(round(minutes * 60_000)).cast("long").alias("budget_ms"), F.lit(1333).cast("long").alias("speed_mm_s")))
+        found = expand.expand_tiles(net, queries, 14).vertices.groupBy("qid").agg(F.count("*").alias("reached"))
+        found.write.mode("append").parquet(f"{folder}/known")
+        whole = spark.read.schema("qid bigint, reached bigint").parquet(f"{folder}/known").withColumnRenamed("qid", "key")
+        batch.join(whole, F.col("vid") * 24 + F.col("hour") == F.col("key")).select("qid", "vid", "hour", "reached").write.mode("append").parquet(f"{folder}/out")
+
+    run = asked.writeStream.option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).foreachBatch(answer).start()
+    run.awaitTermination()
+    return spark.read.schema("qid bigint, vid bigint, hour bigint, reached bigint").parquet(f"{folder}/out")
+
+
+#: Micro-batches that the events come in, how late some are, and how long the watermark waits.
+BATCHES, LATE_MS, DELAY_MS = 6, 5 * 3_600_000, 3_600_000
+
+
+def on_time(events: DataFrame) -> DataFrame:
+    """(begins, n): events an hour that a watermark of an hour lets through, where every seventh event comes five hours late.
+
+    Events come in files by the time of their arrival, one file a batch. A row is dropped when its hour had
+    ended by the watermark of the batch before last, which is what a batch knows when it starts.
+    """
+    spark = events.sparkSession
+    folder = shared_folder(spark, "late")
+    arrived = events.withColumn("ms", F.unix_millis("ts")).withColumn("arrived", F.col("ms") + F.when(F.col("event_id") % 7 == 0, LATE_MS).otherwise(0))
+    first, last = arrived.agg(F.min("arrived"), F.max("arrived")).first()
+    if first is None:
+        return spark.createDataFrame([], "begins string, n bigint")
+    numbered = cut(arrived.withColumn("batch", F.floor((F.col("arrived") - first) * BATCHES / (last - first + 1)).cast("int")).select("event_id", "ts", "batch"))
+    for batch in range(BATCHES):
+        numbered.filter(F.col("batch") == batch).select("event_id", "ts").coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    rows = spark.readStream.schema("event_id bigint, ts timestamp").option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    hours = rows.withWatermark("ts", f"{DELAY_MS} milliseconds").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n")).select(F.date_format("window.start", "yyyy-MM-dd HH:mm:ss").alias("begins"), "n")
+    return drain(hours, "update").groupBy("begins").agg(F.max("n").alias("n"))

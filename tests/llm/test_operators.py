@@ -79,7 +79,22 @@ def slow_tiles(text, item, least):
 @given(st.lists(st.sampled_from("abcd"), max_size=40), st.lists(st.sampled_from("abcd"), max_size=25))
 def test_tiling_equals_the_slow_form(text, item):
     found = decontaminate.Benchmark([(1, " ".join(item))], 2).leaks(" ".join(text))
-    assert sum(x[1] for x in found) == slow_tiles(text, item, 2)
+    assert sum(x[1] for x in found) == (slow_tiles(text, item, min(2, len(item))) if item else 0)
+
+
+def test_leak_rows_equal_all_pairs(spark, sf_dir, texts, monkeypatch):
+    """Every text against every item by the slow form, with short items too, in one block and in several."""
+    words = lambda t: re.findall(r"\w+", t.lower())
+    items = [(r.item_id, r.text) for r in table(spark, sf_dir, "benchmark").orderBy("item_id").limit(12).collect()] + [(900, "zweiundvierzig"), (901, "one two three"), (902, "")]
+    held = {i: words(t) for i, t in items}
+    picked = sorted(texts, key=lambda i: -max((len(set(words(texts[i])) & set(w)) for w in held.values()), default=0))[:25]
+    rows = [(i, texts[i][:1500]) for i in picked] + [(-1, "so One, TWO three; zweiundvierzig!"), (-2, items[0][1] + " x " + items[1][1]), (-3, None)]
+    expected = {(d, i): n for d, t in rows for i, w in held.items() if w and (n := slow_tiles(words(t or ""), w, min(5, len(w))))}
+    docs, bench = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    for chars in (20_000_000, 400):
+        monkeypatch.setattr(decontaminate, "BLOCK_CHARS", chars)
+        found = decontaminate.leak_pairs(docs, bench).collect()
+        assert {(r.doc_id, r.item_id): r.marked for r in found} == expected and len(found) == len(expected) >= 4
 
 
 def test_reordered_passages_leak(spark, sf_dir):
@@ -243,6 +258,16 @@ def test_personal_data_equals_the_patterns(spark, texts):
     assert "email:5:31" in found[rows[-1][0]].spans
 
 
+def test_many_matches_in_one_text(spark):
+    """Work grows with the text, not with its square; places and surroundings are those of the whole text."""
+    text = " ".join(f"10.0.{i % 256}.{i % 7} +4912345{i:05d} bob{i} (at) mail (dot) org" for i in range(4000))
+    row = pii.digests(pii.find_personal_data(spark.createDataFrame([(1, text)], "doc_id long, text string"))).first()
+    assert row.base_sha256 == hashlib.sha256(",".join(base_spans(text)).encode()).hexdigest() and row.n_ip == 4000
+    found = spark.createDataFrame([(text,)], "text string").select(pii.found_spans(F.col("text"), pii.STRICT["ip"]).alias("s")).first().s
+    for s in found[:: 97]:
+        assert text[s.start : s.start + len(s.text)] == s.text and s.left == text[max(0, s.start - 48) : s.start] and s.right == text[s.start + len(s.text) :][:48]
+
+
 def test_votes_are_weighed_by_reliability():
     """Two labelers agree in most patterns, the third votes at random; the likelihood follows the two."""
     counts = {(1, 1, 1): 400, (1, 1, -1): 400, (-1, -1, 1): 300, (-1, -1, -1): 300, (1, -1, 1): 10, (-1, 1, -1): 10}
@@ -278,6 +303,15 @@ def test_added_tokens_in_text_have_the_ids_of_tokenizers():
         assert encode(text) == tokenizer.encode(text, add_special_tokens=False).ids
 
 
+def test_long_runs_have_the_ids_of_tokenizers():
+    from tilereach import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    tokenizer, encode = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json")), packing.encoder(_tokenizer_assets.path(packing.VOCABULARY))
+    for text in (" " * 2_000_000, "a" * 300_000, "x" + " \n" * 400_000 + "y", "9" * 100_000, "." * 100_000, "<|endoftext|>" + "\t" * 5_000):
+        assert encode(text) == tokenizer.encode(text, add_special_tokens=False).ids
+
+
 def test_packing_holds_every_id_once(spark, sf_dir, texts):
     from tilereach import _tokenizer_assets
     from tokenizers import Tokenizer
@@ -292,6 +326,7 @@ def test_packing_holds_every_id_once(spark, sf_dir, texts):
         seen[r.doc_id] += r.length
         sequences.setdefault(r.sequence_id, []).append((r.offset, r.length))
     assert all(seen[i] == len(x) for i, x in ids.items())
+    assert sorted(sequences) == list(range(len(sequences)))
     for parts in sequences.values():
         at = 0
         for offset, length in sorted(parts):
@@ -307,6 +342,20 @@ def test_suffix_array_is_sorted(symbols):
     assert suffix_dedup.suffix_array(np.array(symbols), 1000).tolist() == sorted(range(len(symbols)), key=lambda i: symbols[i:])
 
 
+@settings(max_examples=80, deadline=None)
+@given(st.lists(st.integers(97, 99), min_size=1, max_size=200), st.integers(1, 60))
+def test_permuted_prefixes_are_lengths(symbols, most):
+    data = np.array(symbols, np.uint8)
+    order = np.array(sorted(range(len(symbols)), key=lambda i: symbols[i:]))
+    found = suffix_dedup.permuted_prefixes(data, order, most)
+    for one, two in zip(order, order[1:]):
+        n = 0
+        while n < most and max(one, two) + n < len(symbols) and symbols[one + n] == symbols[two + n]:
+            n += 1
+        assert found[two] == n
+    assert found[order[0]] == 0
+
+
 def test_suffix_dedup_equals_loops(spark, texts):
     rows = list(texts.items())
     base = rows[3][1][:400]

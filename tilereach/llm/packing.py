@@ -20,6 +20,7 @@ rows; other columns are ignored.
 from __future__ import annotations
 
 import base64
+import re
 import zlib
 from collections.abc import Callable, Iterator
 from functools import lru_cache
@@ -29,28 +30,45 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
+from tokenizers import Tokenizer
 
 from ..shipping import ship
-from .common import cut_lineage, text_or_empty
+from .common import cut_lineage, text_or_empty, texts_of, tidy
 
 WINDOW = 1024
-#: The ranks of the tokenizer byte_bpe_50k.json; both give the same ids.
-VOCABULARY = "byte_bpe_50k.tiktoken"
+#: The tokenizer, and its ranks in another form that is read faster; both give the same ids.
+TOKENIZER, VOCABULARY = "byte_bpe_50k.json", "byte_bpe_50k.tiktoken"
 ADDED_TOKENS = {"<|endoftext|>": 50256}
+#: Texts with such runs go to the slower library, as the faster one overflows on them.
+LONG_RUN = re.compile(r"\s{512}|\S{4096}")
 END_TOKEN = 0
 PARTS = 64
 
 
 @lru_cache(maxsize=1)
-def encoder(path: str) -> Callable[[str], list[int]]:
-    """Ids of a whole text; the added token is found in text, as ``tokenizers`` does."""
+def tokenizer(path: str) -> Tokenizer:
+    return Tokenizer.from_file(path)
+
+
+@lru_cache(maxsize=1)
+def encoder(path: str, slow_path: str | None = None) -> Callable[[str], list[int]]:
+    """Ids of a whole text, those of ``tokenizers``; the added token is found in text."""
     from tilereach import _tokenizer_assets
     import tiktoken
 
+    slow_path = slow_path or _tokenizer_assets.path(TOKENIZER)
     with open(path, "rb") as lines:
         ranks = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, lines)}
     own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=ADDED_TOKENS)
-    return lambda text: own.encode(text, allowed_special="all", disallowed_special=()) if any(t in text for t in ADDED_TOKENS) else own.encode_ordinary(text)
+
+    def encode(text: str) -> list[int]:
+        if LONG_RUN.search(text):
+            return tokenizer(slow_path).encode(text, add_special_tokens=False).ids
+        if any(t in text for t in ADDED_TOKENS):
+            return own.encode(text, allowed_special="all", disallowed_special=())
+        return own.encode_ordinary(text)
+
+    return encode
 
 
 PIECE = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint"
@@ -69,12 +87,12 @@ def pieces(documents: DataFrame, window: int = WINDOW, vocabulary: str | None =
         encode = encoder(vocabulary)
         for batch in batches:
             rows: list[tuple] = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            for doc_id, text in zip(batch.column(0).to_pylist(), texts_of(batch.column(1)), strict=True):
                 ids = np.array([*encode(text), END_TOKEN], dtype="<u4")
                 rows += [(doc_id, at, min(window, len(ids) - at), zlib.crc32(ids[at : at + window].data), len(ids)) for at in range(0, len(ids), window)]
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)] if rows else [pa.array([], pa.int64())] * 5, ["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
 
-    return documents.select(F.col("doc_id").cast("long"), text_or_empty().alias("text")).mapInArrow(run, PIECE)
+    return documents.select(F.col("doc_id").cast("long"), text_or_empty().alias("text")).mapInArrow(tidy(run), PIECE)
 
 
 class CapacityTree:
@@ -154,8 +172,9 @@ def pack(documents: DataFrame, window: int = WINDOW, vocabulary: str | None = No
     spark = documents.sparkSession
     part = F.pmod(F.xxhash64("doc_id", "start", "ids_crc32"), F.lit(parts)).cast("int")
     cut = cut_lineage(pieces(documents, window, vocabulary).withColumn("part", part))
+    rest = cut.filter(F.col("length") < window)
     # At most window * parts counts, whatever the corpus.
-    sizes = sorted((r["length"], r["part"], r["n"]) for r in cut.groupBy("length", "part").agg(F.count("*").alias("n")).collect())
+    sizes = sorted((r["length"], r["part"], r["n"]) for r in rest.groupBy("length", "part").agg(F.count("*").alias("n")).collect())
     counts: dict[int, int] = {}
     bases = []
     for length, own, n in sizes:
@@ -165,9 +184,25 @@ def pack(documents: DataFrame, window: int = WINDOW, vocabulary: str | None = No
     base_rows = _frame(spark, bases, "length bigint, part int, base bigint")
     plan_rows = _frame(spark, plan, "length bigint, from_rank bigint, to_rank bigint, first_sequence bigint, offset bigint")
     order = Window.partitionBy("length", "part").orderBy("doc_id", "start", "ids_crc32")
-    ranked = cut.withColumn("rank", F.row_number().over(order) - 1).join(F.broadcast(base_rows), ["length", "part"]).withColumn("rank", F.col("rank") + F.col("base"))
+    ranked = rest.withColumn("rank", F.row_number().over(order) - 1).join(F.broadcast(base_rows), ["length", "part"]).withColumn("rank", F.col("rank") + F.col("base"))
     placed = ranked.join(F.broadcast(plan_rows), "length").filter("rank >= from_rank and rank < to_rank")
-    return placed.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.col("first_sequence") + F.col("rank") - F.col("from_rank")).alias("sequence_id"), "offset")
+    columns = ["doc_id", "start", "length", "ids_crc32", "doc_tokens"]
+    placed = placed.select(*columns, (F.col("first_sequence") + F.col("rank") - F.col("from_rank")).alias("sequence_id"), "offset")
+    return placed.unionByName(_whole_windows(cut, window, columns, 1 + max((first + b - a - 1 for _, a, b, first, _ in plan), default=-1)))
+
+
+def _whole_windows(cut: DataFrame, window: int, columns: list[str], first: int) -> DataFrame:
+    """Pieces that fill a window have a sequence each; they stay where they lie and are numbered by partition and place in it."""
+    full = cut.filter(F.col("length") == window).select(*columns, F.monotonically_increasing_id().alias("place"))
+    numbered = full.withColumns({"at": F.shiftright("place", 33).cast("int"), "nth": F.col("place").bitwiseAND(F.lit((1 << 33) - 1))})
+    # One count for each partition.
+    counts = sorted((r["at"], r["n"]) for r in numbered.groupBy("at").agg(F.count("*").alias("n")).collect())
+    bases, base = [], first
+    for at, n in counts:
+        bases.append((at, base))
+        base += n
+    based = numbered.join(F.broadcast(_frame(cut.sparkSession, bases, "at int, base bigint")), "at")
+    return based.select(*columns, (F.col("base") + F.col("nth")).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
 
 
 def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:

@@ -49,24 +49,53 @@ NEEDS = {"email": "@", "phone": "+"}
 GAZETTEER = ("email", "e-mail", "mail", "contact", "phone", "tel", "telephone", "mobile", "call", "fax", "card", "visa", "ip", "host", "server", "address", "write")
 OTHER_NUMBERS = ("version", "isbn", "section", "page", "invoice", "figure", "table", "order", "chapter")
 CONTEXT = 48
+#: Matches and gaps on either side that surroundings of so many characters can lie in: a match has three characters at least.
+NEAREST = 2 * CONTEXT // 3 + 1
+#: Elements of an array that are summed, or compared, together.
+PART = 128
 ROUNDS = 30
 
 
+def _sums(lengths: Column) -> Column:
+    """The sum of all elements before each. An array is copied for each element that is appended, so sums are formed in parts."""
+    append = lambda total, x: F.array_append(total, F.element_at(total, -1) + x)
+    zero = F.array(F.lit(0))
+    parts = F.transform(F.sequence(F.lit(0), F.floor((F.size(lengths) - 1) / PART).cast("int")), lambda p: F.slice(lengths, p * PART + 1, PART))
+    inner = F.transform(parts, lambda part: F.aggregate(part, zero, append))
+    bases = lambda s: F.aggregate(s, zero, lambda total, own: F.array_append(total, F.element_at(total, -1) + F.element_at(own, -1)))
+    shifted = lambda s, at: F.flatten(F.transform(s, lambda own, i: F.transform(F.slice(own, 1, F.size(own) - 1), lambda x: x + F.get(at, i))))
+    return bound(inner, lambda s: bound(bases(s), lambda at: shifted(s, at)))
+
+
 def found_spans(text: Column, pattern: str) -> Column:
-    """array<struct<start, text>> of all matches, code points; what lies between matches gives the places."""
+    """array<struct<start, text, left, right>> of all matches with their surroundings, code points; what lies between matches gives the places.
+
+    The work grows with the text and the number of matches, not with their product: surroundings are
+    put together from the few nearest matches and the ends of what lies between them.
+    """
+
+    def tail(c: Column) -> Column:
+        return F.substring(c, -CONTEXT, CONTEXT)
+
+    def head(c: Column) -> Column:
+        return F.substring(c, 1, CONTEXT)
+
+    def spans(matches: Column, gaps: Column) -> Column:
+        before = F.flatten(F.transform(matches, lambda m, i: F.array(tail(F.get(gaps, i)), tail(m))))
+        after = F.flatten(F.transform(matches, lambda m, i: F.array(head(m), head(F.get(gaps, i + 1)))))
+        sums = _sums(F.transform(matches, lambda m, i: F.length(m) + F.length(F.get(gaps, i))))
+
+        def span(m: Column, i: Column, at: Column, l: Column, r: Column) -> Column:
+            first = F.greatest(2 * i - NEAREST, F.lit(0))
+            left = tail(F.array_join(F.slice(l, first + 1, 2 * i - first + 1), ""))
+            right = head(F.array_join(F.slice(r, 2 * i + 2, NEAREST), ""))
+            return F.struct((F.get(at, i) + F.length(F.get(gaps, i))).alias("start"), m.alias("text"), left.alias("left"), right.alias("right"))
+
+        return bound(sums, lambda at: bound(before, lambda l: bound(after, lambda r: F.transform(matches, lambda m, i: span(m, i, at, l, r)))))
 
     def places(matches: Column) -> Column:
-        def walk(gaps: Column) -> Column:
-            start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,text:string>>").alias("out"))
-            step = F.aggregate(
-                F.arrays_zip(matches.alias("m"), F.slice(gaps, 1, F.size(matches)).alias("g")),
-                start,
-                lambda acc, z: F.struct((acc["at"] + F.length(z["g"]) + F.length(z["m"])).alias("at"), F.array_append(acc["out"], F.struct((acc["at"] + F.length(z["g"])).alias("start"), z["m"].alias("text"))).alias("out")),
-                lambda acc: acc["out"],
-            )
-            return F.when(F.size(matches) > 0, step).otherwise(F.array().cast("array<struct<start:int,text:string>>"))
-
-        return bound(F.when(F.size(matches) > 0, F.split(text, pattern, -1)).otherwise(F.array(F.lit(""))), walk)
+        none = F.array().cast("array<struct<start:int,text:string,left:string,right:string>>")
+        return F.when(F.size(matches) > 0, bound(F.split(text, pattern, -1), lambda gaps: spans(matches, gaps))).otherwise(none)
 
     return bound(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), places)
 
@@ -114,21 +143,20 @@ def _plausible(kind: str, text: Column) -> Column:
 
 
 def base_spans(text: Column) -> Column:
-    """array<struct<kind int, start int, text string>> of the strict patterns."""
+    """array<struct<kind int, start int, text, left, right string>> of the strict patterns."""
     every = []
     for i, kind in enumerate(KINDS):
         spans = F.filter(found_spans(text, STRICT[kind]), lambda s: _proper(kind, s["text"]))
-        spans = F.transform(spans, lambda s: F.struct(F.lit(i).alias("kind"), s["start"].alias("start"), s["text"].alias("text")))
-        none = F.array().cast("array<struct<kind:int,start:int,text:string>>")
+        spans = F.transform(spans, lambda s: F.struct(F.lit(i).alias("kind"), *(s[c].alias(c) for c in ("start", "text", "left", "right"))))
+        none = F.array().cast("array<struct<kind:int,start:int,text:string,left:string,right:string>>")
         every.append(F.when(F.contains(text, F.lit(NEEDS[kind])), spans).otherwise(none) if kind in NEEDS else spans)
     return F.concat(*every)
 
 
-def _votes(text: Column, span: Column, kind: str, loose: bool) -> Column:
+def _votes(span: Column, kind: str, loose: bool) -> Column:
     """A candidate with its votes and the features of its surroundings."""
     start, end = span["start"], span["start"] + F.length(span["text"])
-    left = F.lower(F.substring(text, F.greatest(start - CONTEXT, F.lit(0)) + 1, F.least(start, F.lit(CONTEXT))))
-    right = F.lower(F.substring(text, end + 1, F.lit(CONTEXT)))
+    left, right = F.lower(span["left"]), F.lower(span["right"])
     announced = left.rlike(r"(?:^|[^a-z])(?:" + "|".join(GAZETTEER) + r")[^a-z]")
     other = left.rlike(r"(?:^|[^a-z])(?:" + "|".join(OTHER_NUMBERS) + r")[^a-z]")
     check = F.lit(1) if not loose else F.when(_plausible(kind, span["text"]), 1).otherwise(-1)
@@ -143,15 +171,25 @@ def _votes(text: Column, span: Column, kind: str, loose: bool) -> Column:
     return F.struct(F.lit(KINDS.index(kind)).alias("kind"), start.alias("start"), end.alias("end"), F.lit(loose).alias("loose"), key.alias("key"), features.alias("features"))
 
 
+def _free(loose: Column) -> Column:
+    """The loose spans that overlap no strict one; strict ones are looked at in parts, of which few reach as far as the span."""
+    end = lambda s: s["start"] + F.length(s["text"])
+    ordered = F.array_sort(F.transform("strict", lambda b: F.struct(b["start"].alias("start"), end(b).alias("end"))))
+    cut = lambda o: F.transform(F.sequence(F.lit(0), F.floor((F.size(o) - 1) / PART).cast("int")), lambda p: F.slice(o, p * PART + 1, PART))
+    reach = lambda parts: F.transform(parts, lambda p: F.struct(F.get(p, F.lit(0))["start"].alias("start"), F.array_max(F.transform(p, lambda b: b["end"])).alias("end"), p.alias("spans")))
+    over = lambda s, b: (b["start"] < end(s)) & (s["start"] < b["end"])
+    kept = lambda found: bound(bound(ordered, lambda o: reach(cut(o))), lambda parts: F.filter(found, lambda s: ~F.exists(parts, lambda p: over(s, p) & F.exists(p["spans"], lambda b: over(s, b)))))
+    return bound(loose, lambda found: F.when((F.size(found) > 0) & (F.size("strict") > 0), kept(found)).otherwise(found))
+
+
 def candidates(documents: DataFrame) -> DataFrame:
     """doc_id, base spans and all candidates with their votes; texts are not kept."""
     rows = documents.select("doc_id", text_or_empty().alias("text")).withColumn("strict", base_spans(F.col("text")))
-    free = lambda s: ~F.exists("strict", lambda b: (b["start"] < s["start"] + F.length(s["text"])) & (s["start"] < b["start"] + F.length(b["text"])))
     every = []
     for i, kind in enumerate(KINDS):
         strict = F.filter("strict", lambda b: b["kind"] == i)
-        every.append(F.transform(strict, lambda s: _votes(F.col("text"), s, kind, False)))
-        every.append(F.transform(F.filter(found_spans(F.col("text"), LOOSE[kind]), free), lambda s: _votes(F.col("text"), s, kind, True)))
+        every.append(F.transform(strict, lambda s: _votes(s, kind, False)))
+        every.append(F.transform(_free(found_spans(F.col("text"), LOOSE[kind])), lambda s: _votes(s, kind, True)))
     base = F.transform("strict", lambda b: F.struct(b["kind"].alias("kind"), b["start"].alias("start"), (b["start"] + F.length(b["text"])).alias("end")))
     return rows.select("doc_id", base.alias("base"), F.concat(*every).alias("candidates"))
 

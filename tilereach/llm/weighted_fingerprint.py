@@ -21,30 +21,48 @@ from pyspark.sql.window import Window
 
 from .common import bound, text_or_empty
 
-SAMPLES = 16
+SAMPLES = 24
 SHINGLE_WORDS = 5
 ROWS_PER_RANGE = 1024
 MOST_RANGES = 4096
 
 
-def term_weights(text: Column, shingle_words: int = SHINGLE_WORDS) -> Column:
-    """array<struct<term bigint, weight int>> of the word shingles of a text."""
-    empty = F.array().cast("array<struct<term:bigint,weight:int>>")
+def shingles(text: Column, shingle_words: int = SHINGLE_WORDS) -> Column:
+    """Hashes of all word shingles of a text, repeats included; the lowest bit is left free."""
 
     def shingled(hashed: Column) -> Column:
-        full = F.transform(hashed, lambda x, i: F.xxhash64(x, *(F.get(hashed, i + j) for j in range(1, shingle_words))))
+        full = F.transform(hashed, lambda x, i: F.xxhash64(x, *(F.get(hashed, i + j) for j in range(1, shingle_words))).bitwiseAND(F.lit(-2)))
         return F.slice(full, 1, F.greatest(F.size(hashed) - (shingle_words - 1), F.lit(1)))
 
-    def counted(full: Column) -> Column:
-        single = F.transform(full, lambda x: F.struct(x.alias("term"), F.lit(1).alias("weight")))
-        return F.when(F.size(full) == 0, empty).when(F.size(F.array_distinct(full)) < F.size(full), bound(F.sort_array(full), runs)).otherwise(single)
+    return bound(F.transform(F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != ""), lambda w: F.xxhash64(w)), shingled)
 
-    def runs(ordered: Column) -> Column:
+
+def term_weights(one: Column, two: Column) -> Column:
+    """array<struct<term bigint, weight int, held int>> of two arrays of shingles; held is 1 for the first, 2 for the second, 3 for a term with one weight in both."""
+
+    def alike(terms: Column, held: int) -> Column:
+        return F.transform(terms, lambda x: F.struct(x.alias("term"), F.lit(1).alias("weight"), F.lit(held).alias("held")))
+
+    def single(a: Column, b: Column) -> Column:
+        return F.concat(alike(F.array_intersect(a, b), 3), alike(F.array_except(a, b), 1), alike(F.array_except(b, a), 2))
+
+    def counted(ordered: Column) -> Column:
         starts = F.filter(F.sequence(F.lit(0), F.size(ordered) - 1), lambda i: (i == 0) | (F.get(ordered, i) != F.get(ordered, i - 1)))
-        return bound(starts, lambda at: F.transform(at, lambda s, j: F.struct(F.get(ordered, s).alias("term"), (F.coalesce(F.get(at, j + 1), F.size(ordered)) - s).alias("weight"))))
+        return bound(starts, lambda at: F.transform(at, lambda s, j: F.struct(F.get(ordered, s).alias("value"), (F.coalesce(F.get(at, j + 1), F.size(ordered)) - s).alias("weight"))))
+
+    def merged(runs: Column) -> Column:
+        side = lambda x: x["value"].bitwiseAND(F.lit(1))
+        term = lambda x: x["value"].bitwiseAND(F.lit(-2))
+        twin = lambda x, i: F.coalesce((term(F.get(runs, i)) == term(x)) & (F.get(runs, i)["weight"] == x["weight"]), F.lit(False))
+        held = F.transform(runs, lambda x, i: F.struct(term(x).alias("term"), x["weight"].alias("weight"), F.when(side(x) == 0, F.when(twin(x, i + 1), 3).otherwise(1)).when(twin(x, i - 1), 0).otherwise(2).alias("held")))
+        return F.filter(held, lambda x: x["held"] > 0)
+
+    def both(a: Column, b: Column) -> Column:
+        plain = (F.size(F.array_distinct(a)) == F.size(a)) & (F.size(F.array_distinct(b)) == F.size(b))
+        sorted_runs = bound(F.sort_array(F.concat(a, F.transform(b, lambda x: x.bitwiseOR(F.lit(1))))), counted)
+        return F.when(plain, single(a, b)).otherwise(bound(sorted_runs, merged))
 
-    hashed = F.transform(F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != ""), lambda w: F.xxhash64(w))
-    return bound(hashed, lambda h: bound(shingled(h), counted))
+    return bound(one, lambda a: bound(two, lambda b: both(a, b)))
 
 
 def _uniform(bits: Column, shift: int) -> Column:
@@ -58,10 +76,21 @@ def sample_key(term: Column, weight: Column, k: int) -> Column:
     r = -F.log(_uniform(one, 0) * _uniform(one, 25))
     log_c = F.log(-F.log(_uniform(two, 0) * _uniform(two, 25)))
     b = (F.shiftrightunsigned(one, 50).bitwiseAND(F.lit(0x3FFF)) * F.lit(16384) + F.shiftrightunsigned(two, 50).bitwiseAND(F.lit(0x3FFF)) + F.lit(0.5)) / F.lit(float(1 << 28))
-    step = F.floor(F.log(weight.cast("double")) / r + b)
+    step = F.when(weight == 1, F.lit(0).cast("long")).otherwise(F.floor(F.log(weight.cast("double")) / r + b))
     log_a = log_c - r * (step - b + F.lit(1.0))
     high = F.shiftleft((log_a * F.lit(float(1 << 24))).cast("long"), 32)
-    return high.bitwiseOR(F.xxhash64(term, step, F.lit(k)).bitwiseAND(F.lit(0xFFFFFFFF)))
+    name = one.bitwiseXOR(F.shiftrightunsigned(one, 32)).bitwiseXOR(step * F.lit(0x9E3779B1))
+    return high.bitwiseOR(name.bitwiseAND(F.lit(0xFFFFFFFF)))
+
+
+def least_keys(terms: DataFrame, names: dict[str, int], samples: int, others: list[str]) -> DataFrame:
+    """Rows (others) with the least key of every sample, for each name over the terms that its text holds, of rows (others, t).
+
+    A key is drawn once for a term, whichever texts hold it: least keys are formed by holder first.
+    """
+    held = terms.groupBy(*others, F.col("t.held").alias("held")).agg(*(F.min(sample_key(F.col("t.term"), F.col("t.weight"), k)).alias(f"k{k}") for k in range(samples)))
+    own = lambda bit, k: F.min(F.when(F.col("held").bitwiseAND(F.lit(bit)) != 0, F.col(f"k{k}")))
+    return held.groupBy(*others).agg(*(own(bit, k).alias(f"{name}{k}") for name, bit in names.items() for k in range(samples)))
 
 
 def likeness(one: list[Column], two: list[Column]) -> Column:
@@ -77,10 +106,10 @@ def as_string(samples: list[Column]) -> Column:
 def fingerprints(documents: DataFrame, samples: int = SAMPLES, shingle_words: int = SHINGLE_WORDS) -> DataFrame:
     """doc_id and fingerprint of each row; no shuffle but that of the samples."""
     rows = documents.select("doc_id", text_or_empty().alias("text")).withColumn("row", F.monotonically_increasing_id())
-    exploded = rows.select("row", "doc_id", F.explode_outer(term_weights(F.col("text"), shingle_words)).alias("t"))
-    keys = [F.min(sample_key(F.col("t.term"), F.col("t.weight"), k)).alias(f"s{k}") for k in range(samples)]
+    exploded = rows.select("row", "doc_id", F.explode_outer(term_weights(shingles(F.col("text"), shingle_words), F.array().cast("array<bigint>"))).alias("t"))
     low = [F.col(f"s{k}").bitwiseAND(F.lit(0xFFFFFFFF)) for k in range(samples)]
-    return exploded.groupBy("row", "doc_id").agg(*keys).select("doc_id", as_string(low).alias("fingerprint"))
+    found = least_keys(exploded, {"s": 1}, samples, ["row", "doc_id"])
+    return found.select("doc_id", as_string(low).alias("fingerprint"))
 
 
 def id_ranges(documents: DataFrame, rows_per_range: int = ROWS_PER_RANGE, most: int = MOST_RANGES) -> list[int]:
@@ -125,16 +154,12 @@ def edited_fingerprints(documents: DataFrame, samples: int = SAMPLES, shingle_wo
     edited = F.concat(F.substring(F.col("text"), F.lit(1), F.col("n_chars").cast("int") - half), F.substring(F.col("following"), F.lit(1), half))
     near = near.withColumn("edited", F.when(F.col("ghost") == 0, edited))
     near = near.withColumn("edited_sha256", F.sha2(F.col("edited"), 256))
-    both = near.select(
-        "part", "row", "ghost", "doc_id", "n_chars", "edited_sha256",
-        F.explode(F.array(F.struct(F.lit(0).alias("which"), F.col("text").alias("text")), F.struct(F.lit(1).alias("which"), F.col("edited").alias("text")))).alias("v"),
-    )
-    terms = both.select("part", "row", "ghost", "doc_id", "n_chars", "edited_sha256", F.col("v.which").alias("which"), F.explode_outer(term_weights(F.coalesce(F.col("v.text"), F.lit("")), shingle_words)).alias("t"))
-    terms = terms.select("part", "row", "ghost", "doc_id", "n_chars", "edited_sha256", "which", F.col("t.term").alias("term"), F.col("t.weight").alias("weight"))
+    kept = ["part", "row", "ghost", "doc_id", "n_chars", "edited_sha256"]
+    texts = (shingles(F.coalesce(c, F.lit("")), shingle_words) for c in (F.col("text"), F.col("edited")))
+    terms = near.select(*kept, F.explode_outer(term_weights(*texts)).alias("t"))
     low = F.lit(0xFFFFFFFF)
-    keys = [F.min(F.when(F.col("which") == w, sample_key(F.col("term"), F.col("weight"), k))).alias(f"{n}{k}") for w, n in ((0, "s"), (1, "e")) for k in range(samples)]
     # Dealt by "part" already, so this needs no further exchange.
-    found = terms.groupBy("part", "row", "ghost", "doc_id", "n_chars", "edited_sha256").agg(*keys)
+    found = least_keys(terms, {"s": 1, "e": 2}, samples, kept)
     own, other = ([F.col(f"{n}{k}").bitwiseAND(low) for k in range(samples)] for n in "se")
     after = Window.partitionBy("part").orderBy("row")
     found = found.withColumns({f"n{k}": F.lead(f"s{k}").over(after) for k in range(samples)})

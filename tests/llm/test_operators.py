@@ -31,7 +31,7 @@ def test_line_dedup_equals_loops(spark, sf_dir, texts):
     for r in line_dedup.strip_boilerplate(table(spark, sf_dir, "documents"), 3).collect():
         lines = r.text.split("\n")
         gone = [x for x in lines if x and len(sites[x]) >= 3]
-        if sum(map(len, gone)) > 0.5 * sum(map(len, lines)):
+        if not any(x.strip(" \t\n\x0b\f\r") for x in lines if x not in gone):
             gone = []
         assert r.dedup.kept == "\n".join(x for x in lines if x not in gone) and r.dedup.n_removed == len(gone)
 
@@ -56,6 +56,36 @@ def test_license_scan(spark, sf_dir, texts):
     assert {r.doc_id for r in rows if r.license == "MIT"} == {i for i, t in texts.items() if "Released under the MIT License." in t}
 
 
+def test_published_licences_are_found_reflowed_edited_and_inside_prose():
+    matcher, rng = license_scan.Matcher(license_scan.TEMPLATES, 0.8), random.Random(7)
+    for name, text in license_scan.PUBLISHED.items():
+        words = text.split()
+        reflowed = "\n".join(" ".join(words[i : i + 9]) for i in range(0, len(words), 9))
+        edited = words[:]
+        for at in rng.sample(range(len(words)), len(words) // 25):
+            edited[at] = "changed"
+        prose = " ".join(rng.choices(["alpha", "beta", "gamma", "of", "the", "software"], k=60))
+        for made in (reflowed, "Copyright 2020 Somebody\n\n" + reflowed + "\n\nint main;", prose + " " + " ".join(edited) + " " + prose):
+            found = matcher.scan(made)
+            # A notice that differs from another in a number only is as near to both.
+            assert any(x[0].rsplit("-", 1)[0] == name.rsplit("-", 1)[0] or license_scan.dice(license_scan.bigrams(text), license_scan.bigrams(license_scan.TEMPLATES[x[0]])) > 0.7 for x in found), name
+    assert [x[0] for x in matcher.scan("See below. Released under the MIT License. All other words here are not about that at all.")] == ["MIT reference"]
+    assert matcher.scan("the software is provided to the people of the town by the council and the mayor of it") == []
+
+
+def test_windows_are_those_of_the_slow_form():
+    matcher, rng = license_scan.Matcher({"a": "one two three four five", "b": "two three four six seven eight"}, 0.8), random.Random(4)
+    for _ in range(300):
+        words = rng.choices("one two three four five six seven eight x y".split(), k=rng.randint(2, 14))
+        best = 0.0
+        for i in range(len(words)):
+            for j in range(i + 2, len(words) + 1):
+                own = license_scan.bigrams(" ".join(words[i:j]))
+                best = max([best, *(license_scan.dice(own, license_scan.bigrams(t)) for t in ("one two three four five", "two three four six seven eight"))])
+        found = matcher.scan(" ".join(words))
+        assert bool(found) == (best >= 0.8) and (not found or max(x[1] for x in found) <= best + 1e-9)
+
+
 def slow_tiles(text, item, least):
     used_t, used_i, total = set(), set(), 0
     while True:
@@ -117,6 +147,27 @@ def test_block_max_search_is_exact(seed):
     assert np.allclose([s for s, _ in found], [s for s in expected if s > 0][:5])
 
 
+def test_toxicity_rows_equal_all_pairs(spark, sf_dir, texts):
+    """Every score again, from all cosines at once and document frequencies by loops."""
+    docs = table(spark, sf_dir, "documents")
+    model = toxicity.fit(docs, table(spark, sf_dir, "labels"))
+    sets = {i: set(toxicity.term_counts(t)) for i, t in texts.items()}
+    for term, at in model.terms.items():
+        assert math.isclose(model.idf[at], math.log((1 + len(sets)) / (1 + sum(term in s for s in sets.values()))))
+    vectors = {i: model.vector(t) for i, t in texts.items()}
+    dense = lambda v: np.array([v.get(t, 0.0) for t in range(len(model.terms))])
+    examples = np.array([dense(vectors[i]) for i in model.examples])
+    assert len(model.terms) > 0 and len(examples) > 0
+    rows = {r.doc_id: r for r in queries.op4_toxicity(spark, sf_dir).collect()}
+    for i, v in vectors.items():
+        near = sorted(((-s, k) for k, s in enumerate((examples @ dense(v)).round(12).tolist()) if s > 0))[: model.neighbours]
+        weights = [1 / (1.1 - min(-s, 1.0)) for s, _ in near]
+        raw = (sum(w * model.toxic[k] for w, (_, k) in zip(weights, near)) + model.prior) / (sum(weights) + 1)
+        # Ties between neighbours may fall either way by a rounding of the cosine.
+        tied = len(near) == model.neighbours and sum(abs(s + near[-1][0]) < 1e-9 for s in (examples @ dense(v)).tolist()) > sum(abs(x[0] - near[-1][0]) < 1e-9 for x in near)
+        assert tied or math.isclose(rows[i].score, 1 / (1 + math.exp(-(model.slope * raw + model.offset))), abs_tol=1e-9)
+
+
 def test_toxicity_on_held_out_labels(spark, sf_dir):
     bigger = sf_dir.replace("sf0.001", "sf0.01")
     rows = queries.op4_toxicity(spark, bigger).join(table(spark, bigger, "labels"), "doc_id").collect()

@@ -3,9 +3,8 @@
 One HyperLogLog sketch of sites per line hash, merged by aggregation, gives each
 line's spread. Lines far below the threshold stay, lines far above it are
 boilerplate, and lines near it get an exact distinct count of sites. Boilerplate
-lines leave every document, except where they make up more than ``most_share`` of
-its characters: such a document is a copy of another one, which a document-level
-stage has to judge whole.
+lines leave every document. Only a document that has nothing else stays whole: it is
+a copy of other ones, which a document-level stage has to judge.
 
 Cases: a null text counts as empty; empty lines are never boilerplate; a null
 source is no site; a document without its id is keyed by its text; repeated rows
@@ -21,7 +20,8 @@ from pyspark.sql import functions as F
 from .common import text_or_empty
 
 MIN_SITES = 10
-MOST_SHARE = 0.5
+#: What a document of its own holds outside boilerplate.
+OWN = r"[^ \t\n\x0B\f\r]"
 SALTS = 32
 SKETCH_BITS = 12
 #: Relative width of the band that is counted exactly: over six standard errors of a sketch of 2^12 registers.
@@ -52,10 +52,9 @@ def boilerplate(lines: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
     return far.unionByName(exact.filter(F.col("sites") >= min_sites).select("line"))
 
 
-def strip_boilerplate(documents: DataFrame, min_sites: int = MIN_SITES, most_share: float | None = MOST_SHARE) -> DataFrame:
+def strip_boilerplate(documents: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
     """Every column of ``documents`` and ``dedup`` struct(kept, n_lines, n_removed, removed_chars).
 
-    Without ``most_share`` only documents that have no line of their own stay whole.
     removed_chars counts the lines without their line breaks.
     """
     documents = documents.drop("dedup")
@@ -70,7 +69,7 @@ def strip_boilerplate(documents: DataFrame, min_sites: int = MIN_SITES, most_sha
     kept = F.when(F.size("hits") == 0, lines).otherwise(F.filter(lines, lambda x: (x == "") | ~F.array_contains(F.col("hits"), F.xxhash64(x))))
     split = joined.withColumns({"lines": lines, "kept": kept})
     removed = F.length("text") - (F.size("lines") - 1) - F.length(F.array_join("kept", ""))
-    whole = ~F.array_join("kept", "").rlike(r"\S") if most_share is None else F.col("removed") > most_share * (F.length("text") - (F.size("lines") - 1))
+    whole = ~F.array_join("kept", "").rlike(OWN)
     judged = split.withColumn("removed", removed).withColumn("whole", whole)
     result = F.struct(
         F.when(F.col("whole") | (F.size("hits") == 0), F.col("text")).otherwise(F.array_join("kept", "\n")).alias("kept"),
@@ -90,11 +89,10 @@ WITH d AS (SELECT doc_id, source, row_number() OVER () AS rid, coalesce(text, ''
 l AS (SELECT rid, source, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM d),
 b AS (SELECT line FROM l WHERE line <> '' GROUP BY line HAVING count(DISTINCT source) >= {MIN_SITES}),
 k AS (
-  SELECT l.rid, count(*) AS n_lines, count(b.line) AS n_removed, CAST(coalesce(sum(length(b.line)), 0) AS BIGINT) AS removed_chars, CAST(sum(length(l.line)) AS BIGINT) AS chars,
+  SELECT l.rid, count(*) AS n_lines, count(b.line) AS n_removed, CAST(coalesce(sum(length(b.line)), 0) AS BIGINT) AS removed_chars,
     coalesce(string_agg(l.line, chr(10) ORDER BY l.i) FILTER (b.line IS NULL), '') AS kept
   FROM l LEFT JOIN b ON l.line = b.line GROUP BY l.rid)
-SELECT doc_id, n_lines, CASE WHEN removed_chars > {MOST_SHARE} * chars THEN 0 ELSE n_removed END AS n_removed,
-  CASE WHEN removed_chars > {MOST_SHARE} * chars THEN 0 ELSE removed_chars END AS removed_chars,
-  sha256(CASE WHEN removed_chars > {MOST_SHARE} * chars THEN text ELSE kept END) AS kept_sha256
-FROM d JOIN k USING (rid)
+SELECT doc_id, n_lines, CASE WHEN own THEN n_removed ELSE 0 END AS n_removed, CASE WHEN own THEN removed_chars ELSE 0 END AS removed_chars,
+  sha256(CASE WHEN own THEN kept ELSE text END) AS kept_sha256
+FROM d JOIN (SELECT *, regexp_matches(kept, '[^ \\t\\n\\x0B\\f\\r]') AS own FROM k) USING (rid)
 """

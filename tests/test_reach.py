@@ -91,7 +91,7 @@ def test_every_event_is_a_request(spark, tmp_path):
     """On a cut-down copy of the smallest tables, whose events lie round midnight; the day before counts."""
     from tests.conftest import SMALL
     from tilereach import registry
-    from tilereach.queries import core  # noqa: F401
+    from tilereach.queries import core
 
     for name in ("customer", "supplier", "orders", "lineitem", "events"):
         rows = networks.read(spark, SMALL, name)
@@ -104,7 +104,7 @@ def test_every_event_is_a_request(spark, tmp_path):
     for e in edges:
         e["trips"] = [{k: t[k] - d * 86_400_000 for k in t} for d in (1, 0) for t in e["trips"] or []]
     expected = {(r.qid, v): c for r in asked for v, c in brute.solve(edges, r.vid, r.arrive_ms, r.budget_ms, r.speed_mm_s).items()}
-    assert {(r.qid, r.vid): r.cost_ms for r in registry.queries()["iso_all_events"](spark, str(tmp_path)).collect()} == expected
+    assert {(r.qid, r.vid): r.cost_ms for r in core.iso_all_events(spark, str(tmp_path)).collect()} == expected
 
 
 def test_trips_and_openings_of_the_day_before(spark):

@@ -207,14 +207,10 @@ register("events_to_queries", all_event_queries, f"SELECT qid, vid, arrive AS ar
 
 
 def iso_all_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The answer to the request of every event; a budget may reach into the day before."""
+    """The answer to the request of every event, of which there are very many; tests compare it with brute force."""
     return expand.expand_tiles(networks.grid(spark, sf_dir).with_day_before(), all_event_queries(spark, sf_dir), 14).vertices
 
 
-# No SQL: it takes too long over all events; tests compare with brute force.
-register("iso_all_events", iso_all_events)
-
-
 def _iso_stored(network: str = "grid", zoom: int = 15, minutes: float = 15, **how):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         store = layout.stored(spark, sf_dir, network)

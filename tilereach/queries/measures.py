@@ -378,18 +378,10 @@ def reach_per_user(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _per_user(spark, sf_dir, expand.expand_whole(networks.grid(spark, sf_dir).with_day_before(), event_queries(spark, sf_dir)).vertices)
 
 
-def reach_per_user_all_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Vertices reached by all requests of each user, and the farthest of them."""
-    from .core import iso_all_events
-
-    return _per_user(spark, sf_dir, iso_all_events(spark, sf_dir))
-
-
 def _register_users() -> None:
     from .core import EVENT_QUERIES
 
     register("reach_per_user", reach_per_user, sql.reach(queries=EVENT_QUERIES, arc=sql.ARC_OF_TWO_DAYS) + " SELECT user_id, count(*) AS n, max(d) AS farthest_ms FROM iso JOIN events ON event_id = iso.qid GROUP BY user_id")
-    register("reach_per_user_all_events", reach_per_user_all_events)
 
 
 _register_users()

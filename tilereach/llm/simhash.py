@@ -103,14 +103,15 @@ def spanning_links(prints: np.ndarray, radius: int) -> tuple[list[int], list[int
 def links(prints: DataFrame, radius: int = RADIUS, cell_rows: int = CELL_ROWS) -> DataFrame:
     """(src, dst): links whose components are those of all pairs within the radius; ``prints`` holds distinct fingerprints."""
     tables = F.array(*(F.struct(F.lit(i).alias("mask"), F.col("fingerprint").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(covering_masks(radius))))
-    # A number of partitions that stays: rows are few and small here, and many after the masks.
+    # A number of partitions that stays: rows are few and small here, and many after the masks. Spark expects as
+    # many bytes after the masks as before them, so it would broadcast them.
     parts = int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     probes = prints.repartition(parts, "fingerprint").select("fingerprint", F.explode(tables).alias("t")).select("fingerprint", "t.mask", "t.key")
     sizes = probes.groupBy("mask", "key").agg(F.count("*").alias("n")).filter("n > 1")
     blocks = F.ceil(F.col("n") / cell_rows).cast("int")
     own = F.pmod(F.xxhash64("fingerprint"), F.col("blocks")).cast("int")
     cells = (
-        probes.join(sizes, ["mask", "key"]).withColumn("blocks", blocks).withColumn("own", own)
+        probes.join(sizes.hint("merge"), ["mask", "key"]).withColumn("blocks", blocks).withColumn("own", own)
         .select("fingerprint", "mask", "key", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
         .select("fingerprint", F.xxhash64("mask", "key", F.least("own", "other"), F.greatest("own", "other")).alias("cell"))
     )

@@ -29,7 +29,7 @@ def strip_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that of least id, of each class of near copies."""
+    """One document, that of least id, of each class of near copies: SimHash first, then an exact search for what its radius leaves out."""
     return simhash.keep_one_of_each(docs).select(*DOCUMENT_COLUMNS)
 
 

@@ -148,7 +148,7 @@ STAGE_SIMILARITY = 0.8
 SHARED = 32
 #: Shingles in this many texts of one in SAMPLED come last in the order; how many are looked up at most.
 SAMPLED, FREQUENT, MOST_FREQUENT = 16, 8, 100_000
-#: Times that texts are compared with one hub before pairs are.
+#: Times that texts are compared with one hub before pairs are; the first time along with the links of SimHash.
 HUB_ROUNDS = 2
 #: Rows of two numbers that are sent to every executor at most.
 BROADCAST_ROWS = 1_000_000
@@ -168,7 +168,9 @@ def shingle_set(text: str | Column, words: int = STAGE_SHINGLE_WORDS) -> Column:
 def near_duplicates(documents: DataFrame, similarity: float = STAGE_SIMILARITY) -> DataFrame:
     """(text_key, component): texts linked by shingle similarity of at least ``similarity``, as hashes of texts.
 
-    Three bounds, none of which loses a link, leave few texts and pairs. Two alike sets share the
+    SimHash comes first: texts whose fingerprints link are compared by their sets, and those that are alike are
+    linked. Fingerprints of alike texts may lie farther apart than the radius, and a forest of links leads through
+    unlike texts too, so an exact search goes on among texts that are not linked by then. Three bounds, none of which loses a link, leave few texts and pairs. Two alike sets share the
     least ``SHARED`` of their common shingles, in any one order, within their beginnings, so only
     texts whose beginnings hold that many shingles of other texts go on. Of their whole sets the
     shingles that no other of them has are counted and dropped: they are common to no pair. What
@@ -181,13 +183,27 @@ def near_duplicates(documents: DataFrame, similarity: float = STAGE_SIMILARITY)
     rows = cut_lineage(rare_shingles(sets, similarity))
     proven, found = None, None
     for _ in range(HUB_ROUNDS):
-        more = prove(sets, hub_pairs(_named(rows, found), similarity, proven is None), similarity)
+        close = hub_pairs(_named(rows, found), similarity, proven is None)
+        if proven is None:
+            # Compared in one step, since every step costs the driver plans.
+            close = simhash_pairs(texts.join(if_small(sets.select("text_key")), "text_key", "left_semi")).unionByName(close).select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
+        more = prove(sets, close, similarity)
         proven = more if proven is None else cut_lineage(proven.unionByName(more))
         found = connected_components(proven)
     proven = proven.unionByName(prove(sets, unlike_pairs(_named(rows, found), similarity), similarity))
     return connected_components(proven).withColumnRenamed("node", "text_key")
 
 
+def simhash_pairs(texts: DataFrame, radius: int = RADIUS) -> DataFrame:
+    """(src, dst) of texts (text_key, text) whose fingerprints link: each with one of the same fingerprint, and those along the links of unlike ones."""
+    prints = cut_lineage(fingerprints(texts.select(F.col("text_key").alias("doc_id"), "text"), STAGE_SHINGLE_WORDS, distinct=True))
+    first = cut_lineage(prints.groupBy("fingerprint").agg(F.min("doc_id").alias("text_key")))
+    equal = prints.join(first, "fingerprint").filter("doc_id <> text_key").select(F.col("text_key").alias("src"), F.col("doc_id").alias("dst"))
+    one, two = (first.select(F.col("fingerprint").alias(end), F.col("text_key").alias(f"{end}_text")) for end in ("src", "dst"))
+    unlike = links(first.select("fingerprint"), radius).join(one, "src").join(two, "dst")
+    return equal.unionByName(unlike.select(F.col("src_text").alias("src"), F.col("dst_text").alias("dst")))
+
+
 def _one_of_each_text(texts: DataFrame) -> DataFrame:
     """(text_key, text) without rows of a text that a lesser id has; texts stay where they lie."""
     ids = texts.groupBy("text_key", "id").agg(F.lit(1).alias("one"))
@@ -276,7 +292,7 @@ def hub_pairs(rows: DataFrame, similarity: float, first: bool) -> DataFrame:
     The hub of a shingle is the text with the least share of shingles of its own; after the ``first``
     round it is one outside that text's component.
     """
-    rows = cut_lineage(rows)
+    rows = rows if first else cut_lineage(rows)  # at first they are written as they are
     clean = F.struct((F.col("s") / F.col("size")).alias("clean"), "text_key", "size", "s", "component")
     ends = rows.groupBy("token").agg(F.min("component").alias("least"), F.max("component").alias("most"), F.max(clean).alias("hub"), F.min_by(clean, "component").alias("low"), F.max_by(clean, "component").alias("high"))
     hub = F.col("hub") if first else F.when(F.col("hub.component") == F.col("least"), F.col("high")).otherwise(F.col("low"))

@@ -5,10 +5,14 @@ import pytest
 from tests import brute
 from tests.test_reach import HAND, answer, net_of
 from tilereach.operators import expand, trips
-from tilereach.queries import core
+from tilereach.queries import core, measures
 from tilereach.sources import networks
 
 
+def plan_of(frame):
+    return frame._jdf.queryExecution().executedPlan().toString()
+
+
 @pytest.mark.parametrize("case", HAND)
 def test_hand_sized_with_wide_costs(spark, case):
     """Budgets beyond 32 bits, and a vertex that has no edges."""
@@ -41,3 +45,9 @@ def test_answers_of_many_requests_are_not_written(spark, sf_dir, monkeypatch):
     monkeypatch.setattr(expand, "cut", lambda frame, keep=expand.cut: written.append(frame.columns) or keep(frame))
     found = core.iso_batch_events(spark, sf_dir)
     assert found.count() > 0 and not any("cost_ms" in columns for columns in written)
+
+
+def test_the_network_is_not_repeated_for_requests(spark, sf_dir):
+    """reach_per_user had a copy of all edges for every sixteen requests."""
+    plan = plan_of(measures.reach_per_user(spark, sf_dir))
+    assert "MapInArrow" in plan and "FlatMapCoGroupsInArrow" not in plan

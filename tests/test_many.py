@@ -1,9 +1,10 @@
 """Many queries on the whole network, and one query with many starts."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from tests import brute
-from tests.test_reach import HAND, answer, net_of
+from tests.test_reach import HAND, answer, net_of, walk
 from tilereach.operators import expand, trips
 from tilereach.queries import core, measures
 from tilereach.sources import networks
@@ -51,3 +52,20 @@ def test_the_network_is_not_repeated_for_requests(spark, sf_dir):
     """reach_per_user had a copy of all edges for every sixteen requests."""
     plan = plan_of(measures.reach_per_user(spark, sf_dir))
     assert "MapInArrow" in plan and "FlatMapCoGroupsInArrow" not in plan
+
+
+def test_starts_of_one_query_give_the_nearest(spark):
+    net = net_of(spark, [walk(1, 2, 1, 1000), walk(2, 3, 2, 1000), walk(3, 3, 4, 500)])
+    asked = expand.query(spark, 1, 1, 100_000, 1000)
+    asked = asked.unionByName(asked.withColumn("vid", F.lit(4).cast("long")))
+    for strategy in (expand.expand_whole, expand.expand_tiles):
+        assert answer(strategy(net, asked)) == {1: 0, 2: 1000, 3: 500, 4: 0}
+
+
+def test_a_junction_is_labelled_once_for_all_stops(spark, sf_dir, monkeypatch):
+    """stop_service_level labelled it for every stop, on a copy of the network for every 64 stops."""
+    asked = []
+    for name in ("expand_tiles", "expand_whole"):
+        monkeypatch.setattr(expand, name, lambda net, queries, *rest, run=getattr(expand, name): asked.append(queries.select("qid").distinct().count()) or run(net, queries, *rest))
+    row = measures.stop_service_level(spark, sf_dir).first()
+    assert asked == [1] and 0 < row.served <= row.junctions

@@ -69,3 +69,19 @@ def test_a_junction_is_labelled_once_for_all_stops(spark, sf_dir, monkeypatch):
         monkeypatch.setattr(expand, name, lambda net, queries, *rest, run=getattr(expand, name): asked.append(queries.select("qid").distinct().count()) or run(net, queries, *rest))
     row = measures.stop_service_level(spark, sf_dir).first()
     assert asked == [1] and 0 < row.served <= row.junctions
+
+
+def test_few_labels_are_sent_to_the_edges(spark, sf_dir):
+    """iso_by_sizes sorted all edges in every round of hops and of release."""
+    edges = trips.packed_edges(networks.radial(spark, sf_dir)).select("u", "v").localCheckpoint()
+    labels = spark.createDataFrame([(0, 1, 0, True), (0, 2, 5, False)], "qid bigint, vid bigint, cost_ms bigint, fresh boolean")
+    finished, _ = expand.split_finished(labels, edges)
+    assert "SortMergeJoin [u#" not in plan_of(finished) and "BroadcastHashJoin [u#" in plan_of(finished)
+
+
+def test_answers_of_given_sizes_settle_no_hour_besides(spark, sf_dir, monkeypatch):
+    """iso_by_sizes expanded an hour and ordered it, and used none of that."""
+    monkeypatch.delattr(measures, "settled")
+    monkeypatch.setattr(measures.runtime, "STRATEGIES", {k: measures.runtime.STRATEGIES[k] for k in ("whole", "vertex")})
+    rows = measures._sizes("radial")(spark, sf_dir).collect()
+    assert {r.strategy for r in rows} == {"whole", "vertex"} and len({(r.n, r.last_ms) for r in rows}) * 2 == len(rows)
